@@ -2,10 +2,16 @@
 
 from __future__ import annotations
 
-from . import decontamination
+from . import decontamination, near_dedup
 
-_QUERIES = {"op2_decontamination": decontamination.op2_decontamination}
-_SQL = {"op2_decontamination": decontamination.OP2_SQL}
+_QUERIES = {
+    "op2_decontamination": decontamination.op2_decontamination,
+    "op7_near_dedup": near_dedup.op7_near_dedup,
+}
+_SQL = {
+    "op2_decontamination": decontamination.OP2_SQL,
+    "op7_near_dedup": near_dedup.OP7_SQL,
+}
 
 
 def queries() -> dict:
