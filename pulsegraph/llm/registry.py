@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
-from . import decontamination, near_dedup
+from . import decontamination, embedding_dedup, near_dedup, toxicity
 
 _QUERIES = {
+    "op4_toxicity": toxicity.op4_toxicity,
     "op2_decontamination": decontamination.op2_decontamination,
     "op7_near_dedup": near_dedup.op7_near_dedup,
+    "op10_embedding_dedup": embedding_dedup.op10_embedding_dedup,
 }
 _SQL = {
     "op2_decontamination": decontamination.OP2_SQL,
     "op7_near_dedup": near_dedup.OP7_SQL,
+    "op10_embedding_dedup": embedding_dedup.OP10_SQL,
 }
 
 
