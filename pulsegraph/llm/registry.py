@@ -2,15 +2,21 @@
 
 from __future__ import annotations
 
-from . import decontamination, embedding_dedup, near_dedup, toxicity
+from . import chat, decontamination, embedding_dedup, mixing, near_dedup, token_output, toxicity, url_filter
 
 _QUERIES = {
+    "op1_token_output": token_output.op1_token_output,
+    "op3_chat": chat.op3_chat,
+    "op6_url_filter": url_filter.op6_url_filter,
+    "op8_mixing": mixing.op8_mixing,
     "op4_toxicity": toxicity.op4_toxicity,
     "op2_decontamination": decontamination.op2_decontamination,
     "op7_near_dedup": near_dedup.op7_near_dedup,
     "op10_embedding_dedup": embedding_dedup.op10_embedding_dedup,
 }
 _SQL = {
+    "op3_chat": chat.OP3_SQL,
+    "op6_url_filter": url_filter.OP6_SQL,
     "op2_decontamination": decontamination.OP2_SQL,
     "op7_near_dedup": near_dedup.OP7_SQL,
     "op10_embedding_dedup": embedding_dedup.OP10_SQL,
