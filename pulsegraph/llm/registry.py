@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import chat, decontamination, embedding_dedup, mixing, near_dedup, token_output, toxicity, url_filter
+from . import chat, decontamination, embedding_dedup, line_dedup, mixing, near_dedup, token_output, toxicity, url_filter
 
 _QUERIES = {
     "op1_token_output": token_output.op1_token_output,
@@ -12,6 +12,7 @@ _QUERIES = {
     "op4_toxicity": toxicity.op4_toxicity,
     "op2_decontamination": decontamination.op2_decontamination,
     "op7_near_dedup": near_dedup.op7_near_dedup,
+    "op9_line_dedup": line_dedup.op9_line_dedup,
     "op10_embedding_dedup": embedding_dedup.op10_embedding_dedup,
 }
 _SQL = {
@@ -19,6 +20,7 @@ _SQL = {
     "op6_url_filter": url_filter.OP6_SQL,
     "op2_decontamination": decontamination.OP2_SQL,
     "op7_near_dedup": near_dedup.OP7_SQL,
+    "op9_line_dedup": line_dedup.OP9_SQL,
     "op10_embedding_dedup": embedding_dedup.OP10_SQL,
 }
 
