@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import chat, decontamination, embedding_dedup, line_dedup, mixing, near_dedup, token_output, toxicity, url_filter
+from . import chat, decontamination, embedding_dedup, line_dedup, mixing, near_dedup, pii, token_output, toxicity, url_filter
 
 _QUERIES = {
     "op1_token_output": token_output.op1_token_output,
     "op3_chat": chat.op3_chat,
+    "op5_pii": pii.op5_pii,
     "op6_url_filter": url_filter.op6_url_filter,
     "op8_mixing": mixing.op8_mixing,
     "op4_toxicity": toxicity.op4_toxicity,
