@@ -7,6 +7,7 @@ import shutil
 import tempfile
 import uuid
 
+from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -41,8 +42,16 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     return out
 
 
+def hold(df: DataFrame) -> DataFrame:
+    """Keep df on the executors' disks once it is computed, for tables that later steps read again. Its lineage stays, so
+    parts that go with an executor are computed again."""
+    return df.persist(StorageLevel.DISK_ONLY)
+
+
 def drop_scratch(df: DataFrame | None) -> None:
-    """Delete what materialize() wrote for df."""
+    """Let go of what materialize() wrote or hold() keeps for df."""
+    if df is not None and df.is_cached:
+        df.unpersist()
     path = getattr(df, "_scratch_path", None)
     if path:
         spark = df.sparkSession
@@ -50,6 +59,15 @@ def drop_scratch(df: DataFrame | None) -> None:
         target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
 
 
+#: rows of a few numbers that may be broadcast; longer tables are joined by shuffling
+BROADCAST_ROWS = 2_000_000
+
+
+def within_bound(keys: DataFrame) -> DataFrame:
+    """keys marked for broadcasting if they are counted to be few enough, else as they are."""
+    return F.broadcast(keys) if keys.count() <= BROADCAST_ROWS else keys
+
+
 def ascii_lower(text: Column) -> Column:
     return F.translate(text, ASCII_UPPER, ASCII_LOWER)
 

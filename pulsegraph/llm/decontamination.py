@@ -1,7 +1,7 @@
 """Benchmark decontamination with a distributed positional inverted index.
 
 The index is split by documents: a *segment* holds the postings of some megabytes of text, as one row with the document
-ids, their word counts, the term dictionary and the position lists. Positions count through a segment with one free place
+ids, text hashes, their word counts, the term dictionary and the position lists. Positions count through a segment with one free place
 after every document, so no phrase runs over a document's end. Segments are written to the shared folder. Term totals over
 all segments order each phrase's terms from the rarest to the most frequent one; every segment then intersects the
 offset-adjusted lists in that order. Nothing is keyed by a term or passage, so a passage that a third of all documents
@@ -18,14 +18,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ALNUM_WORDS, materialize, read_table, text_chunks
+from .common import ALNUM_WORDS, hold, materialize, read_table, text_chunks, within_bound
 
 WINDOW = 13
 SEGMENT_BYTES = 4 << 20
 #: phrases are sent to all tasks in blocks of at most so many words; more words make more blocks
 BLOCK_WORDS = 2_000_000
-SEGMENT_SCHEMA = "doc_ids array<bigint>, n_words array<int>, terms array<binary>, counts array<int>, postings array<int>"
-MATCH_SCHEMA = "doc_id bigint, n_words bigint, n_hit bigint, spans array<struct<start:int,end:int>>, items array<string>"
+SEGMENT_SCHEMA = "doc_ids array<bigint>, marks array<bigint>, n_words array<int>, terms array<binary>, counts array<int>, postings array<int>"
+MATCH_SCHEMA = "doc_id bigint, mark bigint, n_words bigint, n_hit bigint, spans array<struct<start:int,end:int>>, items array<string>"
 
 
 def words_of(text: bytes | None) -> list[bytes]:
@@ -41,7 +41,7 @@ def build_index(docs: DataFrame, vocabulary: set[bytes] | None = None, segment_b
         for chunk in text_chunks(batches, segment_bytes):
             terms = known if known is not None else {}
             ids, lengths = [], []
-            for text in chunk.column(1).to_pylist():
+            for text in chunk.column(2).to_pylist():
                 found = words_of(text)
                 if known is None:
                     for w in found:
@@ -56,14 +56,14 @@ def build_index(docs: DataFrame, vocabulary: set[bytes] | None = None, segment_b
             counts = np.bincount(ids[at], minlength=len(terms)) if len(terms) else np.zeros(0, np.int64)
             names = list(terms)
             used = np.flatnonzero(counts)
-            rows = [chunk.column(0).to_pylist(), lengths, [names[i] for i in used], counts[used].astype(np.int32), at]
-            kinds = [pa.int64(), pa.int32(), pa.binary(), pa.int32(), pa.int32()]
+            rows = [chunk.column(0), chunk.column(1), lengths, [names[i] for i in used], counts[used].astype(np.int32), at]
+            kinds = [pa.int64(), pa.int64(), pa.int32(), pa.binary(), pa.int32(), pa.int32()]
             columns = [
                 pa.ListArray.from_arrays(pa.array([0, len(v)], pa.int32()), pa.array(v, k)) for v, k in zip(rows, kinds, strict=True)
             ]
-            yield pa.RecordBatch.from_arrays(columns, names=["doc_ids", "n_words", "terms", "counts", "postings"])
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_ids", "marks", "n_words", "terms", "counts", "postings"])
 
-    rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("binary").alias("text"))
+    rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.xxhash64("text").alias("mark"), F.col("text").cast("binary").alias("text"))
     return rows.mapInArrow(segments, SEGMENT_SCHEMA)
 
 
@@ -80,7 +80,7 @@ class Segment:
     """One row of the index, ready for list intersections."""
 
     def __init__(self, row: dict):
-        self.doc_ids = row["doc_ids"]
+        self.doc_ids, self.marks = row["doc_ids"], row["marks"]
         self.lengths = np.asarray(row["n_words"], np.int64)
         self.starts = np.concatenate([[0], np.cumsum(self.lengths + 1)]).astype(np.int64)
         ends = np.cumsum(row["counts"])
@@ -133,7 +133,7 @@ def benchmark_windows(benchmark: DataFrame, width: int = WINDOW) -> list[tuple[t
 
 
 def find_contamination(docs: DataFrame, benchmark: DataFrame, width: int = WINDOW) -> DataFrame:
-    """Per row of docs: doc_id, n_words, n_hit (words inside any occurrence of a window), the merged spans of hit words
+    """Per row of docs: doc_id, mark (a hash of the text), n_words, n_hit (words inside any occurrence of a window), the merged spans of hit words
     and the items with occurring windows."""
     spark = docs.sparkSession
     windows = benchmark_windows(benchmark, width)
@@ -185,12 +185,13 @@ def matched(segment: Segment, queries) -> pa.RecordBatch:
     kept = [spans.get(d, []) for d in range(n)]
     columns = [
         pa.array(segment.doc_ids, pa.int64()),
+        pa.array(segment.marks, pa.int64()),
         pa.array(segment.lengths, pa.int64()),
         pa.array([sum(s["end"] - s["start"] for s in x) for x in kept], pa.int64()),
         pa.array(kept, pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))),
         pa.array([sorted(items.get(d, ())) for d in range(n)], pa.list_(pa.string())),
     ]
-    return pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_words", "n_hit", "spans", "items"])
+    return pa.RecordBatch.from_arrays(columns, names=["doc_id", "mark", "n_words", "n_hit", "spans", "items"])
 
 
 def search_index(index: DataFrame, queries: dict[str, tuple[str, str, int]]) -> DataFrame:
@@ -220,6 +221,14 @@ def is_contaminated(n_hit: str = "n_hit", n_words: str = "n_words"):
     return (F.col(n_hit) > 0) & (20 * F.col(n_hit) >= F.col(n_words))
 
 
+def clean_documents(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
+    """The rows of docs, with all their columns, that are not contaminated."""
+    bad = find_contamination(docs, benchmark).where(is_contaminated()).select(F.col("doc_id").alias("_bad_id"), F.col("mark").alias("_bad_mark")).distinct()
+    bad = within_bound(hold(bad))
+    same = docs["doc_id"].cast("bigint").eqNullSafe(F.col("_bad_id")) & (F.xxhash64(docs["text"]) == F.col("_bad_mark"))
+    return docs.join(bad, same, "left_anti")
+
+
 def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = find_contamination(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
     return found.select(

@@ -20,8 +20,6 @@ from __future__ import annotations
 
 import base64
 import hashlib
-from functools import lru_cache
-
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
@@ -50,7 +48,6 @@ def read_vocabulary(path: str = TOKENIZER) -> bytes:
     return data
 
 
-@lru_cache(maxsize=2)
 def encoder(vocabulary: bytes):
     import tiktoken
 

@@ -26,7 +26,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .boosting import BoostedTrees, isotonic
-from .common import materialize, read_table, text_chunks
+from .common import hold, read_table, text_chunks
 
 MAX_TRAINING_ROWS = 20_000
 MAX_LEXICON = 4_096
@@ -160,6 +160,7 @@ def learn_lexicons(rows: DataFrame) -> list[Lexicon]:
 
     sums = rows.mapInArrow(count, "fold int, kind int, term string, clean bigint, toxic bigint")
     sums = sums.groupBy("kind", "term").pivot("fold", list(range(FOLDS))).agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic"))
+    sums = hold(sums)
     size = {(r[0], r[1]): r[2] for r in rows.groupBy("fold", "toxic").count().collect()}
     out = []
     for left_out in [*range(FOLDS), None]:
@@ -204,7 +205,7 @@ class ToxicityModel:
 
 
 def fit_toxicity(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAINING_ROWS) -> ToxicityModel:
-    rows = materialize(training_rows(docs, labels, max_rows), "labelled")
+    rows = hold(training_rows(docs, labels, max_rows))
     lexicons = learn_lexicons(rows)
     fold, y, x = feature_rows(rows, lexicons)
     share = float(y.mean()) if len(y) else 0.0
@@ -232,6 +233,21 @@ def score_toxicity(docs: DataFrame, model: ToxicityModel) -> DataFrame:
     return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(score, "doc_id bigint, score double")
 
 
+def tolerable_documents(docs: DataFrame, model: ToxicityModel, limit: float = 0.5) -> DataFrame:
+    """The rows of docs, with all their columns, that score below limit."""
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+    at = docs.columns.index("text")
+
+    def judge(batches):
+        notes = Notes(shared.value.lexicon)
+        for batch in batches:
+            x = [features(t or "", notes) for t in batch.column(at).to_pylist()]
+            low = shared.value.scores(np.array(x, float).reshape(-1, len(FEATURES))) < limit
+            yield batch.filter(pa.array(low))
+
+    return docs.mapInArrow(judge, docs.schema)
+
+
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents")
     scored = score_toxicity(docs, fit_toxicity(docs, read_table(spark, sf_dir, "labels")))
