@@ -7,6 +7,7 @@ driver. Self loops and null ends are dropped; an empty table gives no rows.
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -47,3 +48,26 @@ def connected_components(edges: DataFrame, left: str, right: str) -> DataFrame:
         before = sums
     roots = now.select(F.col("v").alias("id"), F.col("v").alias("component")).distinct()
     return now.select(F.col("u").alias("id"), F.col("v").alias("component")).unionByName(roots)
+
+
+def spanning_edges(a: np.ndarray, b: np.ndarray, n: int) -> np.ndarray:
+    """Positions of edges of a spanning forest of n nodes, by rounds of hooking roots onto smaller roots."""
+    root = np.arange(n)
+    chosen = []
+    left = np.arange(len(a))
+    while len(left):
+        ra, rb = root[a[left]], root[b[left]]
+        differ = ra != rb
+        left, high, low = left[differ], np.maximum(ra, rb)[differ], np.minimum(ra, rb)[differ]
+        if not len(left):
+            break
+        order = np.lexsort((low, high))
+        first = order[np.concatenate([[True], high[order][1:] != high[order][:-1]])]
+        root[high[first]] = low[first]
+        chosen.append(left[first])
+        while True:
+            jumped = root[root]
+            if (jumped == root).all():
+                break
+            root = jumped
+    return np.concatenate(chosen) if chosen else np.zeros(0, np.int64)

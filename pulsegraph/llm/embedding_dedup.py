@@ -23,8 +23,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialize, read_table
-from .components import connected_components
+from .common import hold, read_table
+from .components import connected_components, spanning_edges
 
 THRESHOLD = 0.98
 BLOCK = 2048
@@ -65,29 +65,6 @@ def linked_pairs(x: np.ndarray, y: np.ndarray, same: bool, threshold: float):
     return a[kept], b[kept]
 
 
-def spanning_edges(a: np.ndarray, b: np.ndarray, n: int) -> np.ndarray:
-    """Positions of edges of a spanning forest of n nodes, by rounds of hooking roots onto smaller roots."""
-    root = np.arange(n)
-    chosen = []
-    left = np.arange(len(a))
-    while len(left):
-        ra, rb = root[a[left]], root[b[left]]
-        differ = ra != rb
-        left, high, low = left[differ], np.maximum(ra, rb)[differ], np.minimum(ra, rb)[differ]
-        if not len(left):
-            break
-        order = np.lexsort((low, high))
-        first = order[np.concatenate([[True], high[order][1:] != high[order][:-1]])]
-        root[high[first]] = low[first]
-        chosen.append(left[first])
-        while True:
-            jumped = root[root]
-            if (jumped == root).all():
-                break
-            root = jumped
-    return np.concatenate(chosen) if chosen else np.zeros(0, np.int64)
-
-
 def vector_classes(vectors: DataFrame) -> DataFrame:
     """One row per label and distinct usable vector: id (smallest vec_id), n, embedding."""
     finite = F.forall("embedding", lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < F.lit(float("inf"))))
@@ -101,7 +78,7 @@ def vector_classes(vectors: DataFrame) -> DataFrame:
 
 def embedding_duplicates(vectors: DataFrame, threshold: float = THRESHOLD, block: int = BLOCK) -> DataFrame:
     """One row per row of vectors: vec_id, n_links, component_id, kept."""
-    classes = materialize(vector_classes(vectors), "vectors")
+    classes = hold(vector_classes(vectors))
     room = classes.groupBy("label", F.size("embedding").alias("length")).agg(F.ceil(F.count(F.lit(1)) / F.lit(float(block))).cast("int").alias("blocks"))
     placed = (
         classes.withColumn("length", F.size("embedding"))
@@ -141,7 +118,7 @@ def embedding_duplicates(vectors: DataFrame, threshold: float = THRESHOLD, block
         return out if "edge" in out else out.assign(edge=pd.Series([], dtype=bool))
 
     schema = "id bigint, other bigint, edge boolean, links bigint"
-    found = materialize(placed.groupBy("label", "length", "low", "high").applyInPandas(tiles, schema), "tiles")
+    found = hold(placed.groupBy("label", "length", "low", "high").applyInPandas(tiles, schema))
     labels = connected_components(found.where("edge"), "id", "other")
     sums = found.where(~F.col("edge")).groupBy("id").agg(F.sum("links").alias("links"))
     named = (

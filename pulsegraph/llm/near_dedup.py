@@ -5,11 +5,12 @@ collections give c*(c-1)/2 tables of 2*rows hashes for the price of c*rows minha
 2) a pair of similarity 0.8 shares no key with probability 1.1e-4, one of 0.9 with 2e-8.
 
 Documents with equal shingle sets are one class from the start. A collection value that no other class has cannot make a
-shared key and is dropped before keys are formed. Inside a bucket no pairs are listed: every member is checked against the
-bucket's smallest member, links are confirmed on the full sets, and components are formed. Buckets whose members still lie
-in several components are searched on, member by member of all but the largest component against the members of other
-components, until every pair that could join two components has been checked. So components are exact for all pairs that
-share a key, while a bucket whose members are alike costs a number of checks linear in its size.
+shared key and is dropped before keys are formed. First every member of a bucket is checked against the bucket's smallest
+member, links are confirmed on the full sets, and components are formed. Only members of different components need checking
+after that. In buckets of at most SMALL members such pairs are listed, each once, if their sizes and sketches allow a link, and
+confirmed on the full sets. Large buckets that share members form families; members outside a family's largest component meet
+all others in tiles of bounded size, which compute exact intersections as matrix products and return the edges of a spanning
+forest, not pairs. So components are exact for all pairs that share a key.
 
 Defined cases: a null or blank text has an empty set and links with nothing; fewer words than a shingle form one shingle;
 rows with a null id link with nothing and keep a null component; equal rows get equal components; other columns are ignored.
@@ -18,24 +19,35 @@ rows with a null id link with nothing and keep a null component; equal rows get
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .common import BLANK_WORDS, drop_scratch, materialize, read_table, text_chunks
-from .components import connected_components
+from .common import BLANK_WORDS, hold, materialize, read_table, text_chunks, within_bound
+from .components import connected_components, spanning_edges
 
 SHINGLE = 5
 COLLECTIONS = 12
 ROWS = 2
 PERCENT = 80
+#: smallest hashes kept of a set to estimate similarities before full sets are fetched; a pair of similarity 0.8 has 51 of the
+#: 64 smallest of its union in common on average and fewer than LEAST_SHARED of 100 of them with probability 2e-6
+SKETCH = 64
+LEAST_SHARED = 57
+#: buckets of more members are searched in tiles of about so many documents and shingles a side
+SMALL = 64
+TILE_DOCS = 512
+TILE_SHINGLES = 400_000
+#: shingles with more pairs in a tile go through a matrix product, so many at a time; of the others so many places at a time
+DENSE_WORK = 1_000
+DENSE_COLUMNS = 4_096
+SPARSE_ROWS = 20_000
 CHUNK_BYTES = 4 << 20
 #: word hashes remembered by a Python worker
 CACHE_WORDS = 400_000
-#: ids (8 bytes each) that may be broadcast; more are joined by shuffling
-BROADCAST_IDS = 2_000_000
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -117,7 +129,7 @@ def signatures(docs: DataFrame, width: int = SHINGLE, collections: int = COLLECT
 
 
 def full_sets(docs: DataFrame, width: int) -> DataFrame:
-    """id, items: the whole shingle set of each document."""
+    """id, items (the whole shingle set of each document), sketch (its smallest 32-bit hashes)."""
 
     def build(batches):
         cache: dict[bytes, int] = {}
@@ -125,14 +137,18 @@ def full_sets(docs: DataFrame, width: int) -> DataFrame:
             sets = shingle_sets(chunk.column(1).to_pylist(), width, cache)
             offsets = np.concatenate([[0], np.cumsum([len(s) for s in sets])]).astype(np.int32)
             items = np.concatenate([*sets, np.zeros(0, np.uint64)]).view(np.int64)
-            yield pa.RecordBatch.from_arrays([chunk.column(0), pa.ListArray.from_arrays(pa.array(offsets), pa.array(items))], names=["id", "items"])
+            small = [np.unique((_mix(s + _GOLD) >> np.uint64(33)).astype(np.int32))[:SKETCH] for s in sets]
+            starts = np.concatenate([[0], np.cumsum([len(s) for s in small])]).astype(np.int32)
+            sketch = pa.ListArray.from_arrays(pa.array(starts), pa.array(np.concatenate([*small, np.zeros(0, np.int32)])))
+            yield pa.RecordBatch.from_arrays([chunk.column(0), pa.ListArray.from_arrays(pa.array(offsets), pa.array(items)), sketch], names=["id", "items", "sketch"])
 
     source = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("binary").alias("text"))
-    return source.mapInArrow(build, "id bigint, items array<bigint>")
+    return source.mapInArrow(build, "id bigint, items array<bigint>, sketch array<int>")
 
 
 def bucket_members(classes: DataFrame) -> DataFrame:
-    """key, id, size, center, center_size, n for the members of all buckets of two or more classes."""
+    """key, first and second (its collections), id, size, center, center_size, n for the members of all buckets of two or more
+    classes."""
     single = classes.select("id", F.posexplode("values").alias("place", "value"))
     shared = single.groupBy("place", "value").agg(F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
     alive = (
@@ -144,8 +160,8 @@ def bucket_members(classes: DataFrame) -> DataFrame:
     first = alive.join(classes.select("id", "size"), "id").select("id", "size", "held", F.posexplode("held").alias("p", "a"))
     keyed = first.select(
         "id", "size", "a", F.explode(F.slice("held", F.col("p") + 2, F.size("held"))).alias("b")
-    ).select("id", "size", F.xxhash64("a.place", "a.value", "b.place", "b.value").alias("key"))
-    keyed = materialize(keyed, "keys")
+    ).select("id", "size", F.col("a.place").alias("first"), F.col("b.place").alias("second"), F.xxhash64("a.place", "a.value", "b.place", "b.value").alias("key"))
+    keyed = hold(keyed)
     heads = (
         keyed.groupBy("key")
         .agg(F.min(F.struct("id", "size")).alias("head"), F.count(F.lit(1)).alias("n"))
@@ -159,6 +175,12 @@ def _sizes_allow(a: str, b: str, percent: int):
     return 100 * F.least(a, b) >= percent * F.greatest(a, b)
 
 
+def _may_link(a: str, b: str):
+    """Whether enough of the smallest hashes of two sets' union are in both sketches."""
+    first = F.slice(F.sort_array(F.array_union(a, b)), 1, SKETCH)
+    return 100 * F.size(F.array_intersect(first, F.array_intersect(a, b))) >= LEAST_SHARED * F.size(first)
+
+
 def confirmed(pairs: DataFrame, sets: DataFrame, percent: int = PERCENT) -> DataFrame:
     """The pairs (a, b) whose full sets have at least that similarity."""
     left = sets.select(F.col("id").alias("a"), F.col("items").alias("left_items"))
@@ -168,68 +190,137 @@ def confirmed(pairs: DataFrame, sets: DataFrame, percent: int = PERCENT) -> Data
     return pairs.join(left, "a").join(right, "b").where(100 * both >= percent * either).select("a", "b")
 
 
-def link_classes(members: DataFrame, sets: DataFrame, percent: int = PERCENT) -> DataFrame:
+def link_classes(members: DataFrame, classes: DataFrame, sets: DataFrame, percent: int = PERCENT) -> DataFrame:
     """(id, component) over the buckets; see the module's text."""
     stars = members.where((F.col("id") != F.col("center")) & _sizes_allow("size", "center_size", percent))
     edges = materialize(confirmed(stars.select(F.col("center").alias("a"), F.col("id").alias("b")).distinct(), sets, percent), "links")
     labels = materialize(connected_components(edges, "a", "b"), "labels")
-    open_rows = members.where("n > 2").select("key", "id", "size", "n", (F.col("id") == F.col("center")).alias("popped"))
-    step, last = 0, None
-    while True:
-        tagged = open_rows.join(labels, "id", "left").withColumn("label", F.coalesce("component", "id")).drop("component")
-        heads = (
-            tagged.groupBy("key", "label")
-            .agg(F.count(F.lit(1)).alias("c"))
-            .groupBy("key")
-            .agg(F.max(F.struct("c", "label")).getField("label").alias("largest"), F.count(F.lit(1)).alias("k"))
-            .where("k > 1")
-            .drop("k")
-        )
-        tagged = materialize(tagged.join(heads, "key"), "open")
-        drop_scratch(last)
-        order = W.partitionBy("key").orderBy(F.xxhash64("id"), "id")
-        share = F.greatest(F.lit(4 * 8**step), F.floor(F.lit(4096) / F.col("n")))
-        pops = (
-            tagged.where((F.col("label") != F.col("largest")) & ~F.col("popped"))
-            .withColumn("turn", F.row_number().over(order))
-            .where(F.col("turn") <= share)
-            .select("key", F.col("id").alias("pop"), F.col("label").alias("pop_label"), F.col("size").alias("pop_size"))
-        )
-        pops = materialize(pops, "pops")
-        if pops.isEmpty():
-            return labels
-        met = tagged.where(~F.col("popped")).join(pops, "key")
-        met = met.where((F.col("label") != F.col("pop_label")) & _sizes_allow("size", "pop_size", percent))
-        found = confirmed(met.select(F.least("id", "pop").alias("a"), F.greatest("id", "pop").alias("b")).distinct(), sets, percent)
-        more = materialize(found, "links")
-        if not more.isEmpty():
-            edges = edges.unionByName(more)
-            labels = materialize(connected_components(edges, "a", "b"), "labels")
-        done = pops.select("key", F.col("pop").alias("id"), F.lit(True).alias("now"))
-        open_rows = tagged.join(done, ["key", "id"], "left").select("key", "id", "size", "n", F.coalesce("now", "popped").alias("popped"))
-        last, step = tagged, step + 1
+    tagged = members.where("n > 2").join(labels, "id", "left").withColumn("label", F.coalesce("component", "id")).drop("component")
+    heads = tagged.groupBy("key", "label").agg(F.count(F.lit(1)).alias("c")).groupBy("key")
+    heads = heads.agg(F.max(F.struct("c", "label")).getField("label").alias("largest"), F.count(F.lit(1)).alias("k")).where("k > 1").drop("k")
+    tagged = materialize(tagged.join(heads, "key"), "open")
+    found = _small_bucket_pairs(tagged.where(F.col("n") <= SMALL), classes, sets, percent)
+    more = confirmed(found, sets, percent).unionByName(_family_links(tagged.where(F.col("n") > SMALL), sets, percent))
+    more = materialize(more, "links")
+    if more.isEmpty():
+        return labels
+    return connected_components(edges.unionByName(more), "a", "b")
+
+
+def _small_bucket_pairs(tagged: DataFrame, classes: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(a, b) of small buckets that lie in different components and may link, each in the bucket of their first two common
+    collections only."""
+    rows = tagged.join(classes.select("id", "values"), "id").join(sets.select("id", "sketch"), "id")
+    one = rows.where(F.col("label") != F.col("largest")).select(
+        "key", "first", "second", *[F.col(c).alias(f"x_{c}") for c in ("id", "size", "label", "values", "sketch")]
+    )
+    two = rows.select("key", "largest", *[F.col(c).alias(f"y_{c}") for c in ("id", "size", "label", "values", "sketch")])
+    places = F.sequence(F.lit(0), F.size("x_values") - 1)
+    common = F.filter(places, lambda k: F.get("x_values", k) == F.get("y_values", k))
+    apart = (F.col("x_label") != F.col("y_label")) & ((F.col("y_label") == F.col("largest")) | (F.col("x_id") < F.col("y_id")))
+    here = (F.get(common, F.lit(0)) == F.col("first")) & (F.get(common, F.lit(1)) == F.col("second"))
+    met = one.join(two, "key").where(apart & _sizes_allow("x_size", "y_size", percent) & here & _may_link("x_sketch", "y_sketch"))
+    return met.select(F.least("x_id", "y_id").alias("a"), F.greatest("x_id", "y_id").alias("b"))
+
+
+def _family_links(tagged: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(a, b) links of a spanning forest between the components in large buckets.
+
+    Large buckets that share members form a family. Its members outside the largest component meet all of its members in tiles
+    of bounded size; a tile computes the intersections of all its pairs as sums over shingles and returns spanning edges only.
+    """
+    family = connected_components(tagged.select("center", "id"), "center", "id").withColumnRenamed("component", "family")
+    docs = tagged.select("id", "label").distinct().join(family, "id").join(sets.select("id", "items"), "id")
+    docs = hold(docs.withColumn("size", F.size("items").cast("bigint")))
+    sums = docs.groupBy("family", "label").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("size"))
+    sums = sums.groupBy("family").agg(
+        F.max(F.struct("n", "label", "size")).alias("top"), F.sum("n").alias("n"), F.sum("size").alias("size"), F.count(F.lit(1)).alias("k")
+    )
+    blocks = lambda n, size: F.ceil(F.greatest(n / F.lit(float(TILE_DOCS)), size / F.lit(float(TILE_SHINGLES)), F.lit(1.0))).cast("int")
+    sums = sums.where("k > 1").select(
+        "family", F.col("top.label").alias("largest"),
+        blocks(F.col("n") - F.col("top.n"), F.col("size") - F.col("top.size")).alias("low"), blocks(F.col("n"), F.col("size")).alias("high"),
+    )
+    docs = docs.join(sums, "family")
+    part = lambda n: F.pmod(F.xxhash64("id"), F.col(n)).cast("int")
+    rows = docs.where(F.col("label") != F.col("largest")).select("family", part("low").alias("i"), F.explode(F.sequence(F.lit(0), F.col("high") - 1)).alias("j"), F.lit(0).alias("side"), "id", "label", "items")
+    cols = docs.select("family", F.explode(F.sequence(F.lit(0), F.col("low") - 1)).alias("i"), part("high").alias("j"), F.lit(1).alias("side"), "id", "label", "items")
+
+    def tile(group: pd.DataFrame) -> pd.DataFrame:
+        sides = [group[group["side"] == k] for k in (0, 1)]
+        ids, labels = [p["id"].to_numpy(np.int64) for p in sides], [p["label"].to_numpy(np.int64) for p in sides]
+        none = pd.DataFrame({"a": [], "b": []}).astype("int64")
+        if not len(ids[0]) or not len(ids[1]):
+            return none
+        held = [[np.asarray(x, np.int64) for x in p["items"]] for p in sides]
+        sizes = [np.array([len(x) for x in h]) for h in held]
+        both = shared_counts(*held)
+        either = sizes[0][:, None] + sizes[1][None, :] - both
+        a, b = np.nonzero((100 * both >= percent * either) & (labels[0][:, None] != labels[1][None, :]))
+        # one node per component, as members of one are linked already
+        names, at = np.unique(np.concatenate(labels), return_inverse=True)
+        kept = spanning_edges(at[: len(ids[0])][a], at[len(ids[0]) :][b], len(names))
+        return pd.DataFrame({"a": ids[0][a[kept]], "b": ids[1][b[kept]]}) if len(kept) else none
+
+    return rows.unionByName(cols).groupBy("family", "i", "j").applyInPandas(tile, "a bigint, b bigint")
+
+
+def shared_counts(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
+    """How many items every pair of a left and a right set shares. Items of many sets are counted by a matrix product, others
+    pair by pair."""
+    n, m = len(left), len(right)
+    rows = [np.repeat(np.arange(len(side)), [len(x) for x in side]) for side in (left, right)]
+    names, code = np.unique(np.concatenate([*left, *right]), return_inverse=True)
+    codes = [code[: len(rows[0])], code[len(rows[0]) :]]
+    counts = [np.bincount(c, minlength=len(names)) for c in codes]
+    work = counts[0] * counts[1]
+    out = np.zeros((n, m), np.int64)
+    often = np.flatnonzero(work > DENSE_WORK)
+    for k in range(0, len(often), DENSE_COLUMNS):
+        some = often[k : k + DENSE_COLUMNS]
+        place = np.full(len(names), -1)
+        place[some] = np.arange(len(some))
+        dense = []
+        for c, r, size in zip(codes, rows, (n, m), strict=True):
+            x = np.zeros((size, len(some)), np.float32)
+            at = place[c] >= 0
+            x[r[at], place[c[at]]] = 1.0
+            dense.append(x)
+        out += np.rint(dense[0] @ dense[1].T).astype(np.int64)
+    rare = (work > 0) & (work <= DENSE_WORK)
+    lists = []
+    for c, r in zip(codes, rows, strict=True):
+        at = np.flatnonzero(rare[c])
+        order = at[np.argsort(c[at], kind="stable")]
+        lists.append((c[order], r[order]))
+    (c0, r0), (c1, r1) = lists
+    begin, end = np.searchsorted(c1, c0, "left"), np.searchsorted(c1, c0, "right")
+    span = end - begin
+    for k in range(0, len(c0), SPARSE_ROWS):
+        s = span[k : k + SPARSE_ROWS]
+        a = np.repeat(r0[k : k + SPARSE_ROWS], s)
+        b = r1[np.repeat(begin[k : k + SPARSE_ROWS], s) + np.arange(s.sum()) - np.repeat(np.cumsum(s) - s, s)]
+        out += np.bincount(a * m + b, minlength=n * m).reshape(n, m)
+    return out
 
 
 def near_duplicates(
     docs: DataFrame, width: int = SHINGLE, percent: int = PERCENT, collections: int = COLLECTIONS, rows: int = ROWS
 ) -> DataFrame:
     """One row per row of docs: doc_id, n_shingles, component_id, kept."""
-    signed = materialize(signatures(docs, width, collections, rows), "signatures")
+    signed = hold(signatures(docs, width, collections, rows))
     same = ["n_shingles", "d1", "d2"]
-    classes = materialize(
+    classes = hold(
         signed.where(F.col("doc_id").isNotNull() & (F.col("n_shingles") > 0))
         .groupBy(*same)
         .agg(F.min("doc_id").alias("id"), F.first("values").alias("values"))
-        .withColumn("size", F.col("n_shingles")),
-        "classes",
+        .withColumn("size", F.col("n_shingles"))
     )
     members = bucket_members(classes)
     wanted = members.select(F.col("id").alias("doc_id")).distinct()
-    wanted = materialize(wanted, "wanted")
-    few = wanted.count() <= BROADCAST_IDS
-    chosen = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").join(F.broadcast(wanted) if few else wanted, "doc_id", "left_semi")
-    sets = materialize(full_sets(chosen, width), "sets")
-    labels = link_classes(members, sets, percent)
+    chosen = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").join(within_bound(hold(wanted)), "doc_id", "left_semi")
+    sets = hold(full_sets(chosen, width))
+    labels = link_classes(members, classes, sets, percent)
     named = classes.join(labels, "id", "left").select(*same, F.coalesce("component", "id").alias("component"))
     return signed.join(named, same, "left").select(
         "doc_id",
@@ -239,6 +330,20 @@ def near_duplicates(
     )
 
 
+def unique_documents(docs: DataFrame, width: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
+    """The rows of docs, with all their columns, of which one document of each group of near-duplicates stays; of rows with
+    one id the first by text stays, rows without an id all stay."""
+    found = near_duplicates(docs, width, percent)
+    kept = within_bound(hold(found.where(F.col("kept") & F.col("doc_id").isNotNull()).select(F.col("doc_id").alias("_kept")).distinct()))
+    staying = docs.join(kept, docs["doc_id"].cast("bigint") == F.col("_kept"), "left_semi")
+    if docs.where(F.col("doc_id").isNotNull()).groupBy("doc_id").count().where("count > 1").isEmpty():
+        once = staying
+    else:
+        first = staying.withColumn("_turn", F.row_number().over(W.partitionBy("doc_id").orderBy("text")))
+        once = first.where("_turn = 1").drop("_turn")
+    return once.unionByName(docs.where(F.col("doc_id").isNull()))
+
+
 def op7_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(read_table(spark, sf_dir, "documents"), width=2)
 
