@@ -17,6 +17,7 @@ its own; equal rows lie in one block and are taken alike; an empty table gives n
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import random
 
@@ -33,6 +34,7 @@ MAX_PASSES = 2
 SHARDS = 64
 SEED = 20_240
 MAX_BLOCKS = 4_096
+MAX_SWAPS = 4
 PLAN_ENTRIES = 1 << 18
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -69,7 +71,7 @@ def source_targets(sizes: list[int], weights=WEIGHTS, volume: float = VOLUME, mo
 
 def drawn_blocks(words: list[int], target: float, order: random.Random) -> list[int]:
     """Blocks, repeats included, whose words come nearest to target: whole passes, then blocks of a permuted order, then the
-    largest that still fit, and one more block if that ends closer."""
+    largest that still fit, one more block if that ends closer, and a few exchanges that end closer."""
     size = sum(words)
     drawn: list[int] = []
     if not size:
@@ -89,9 +91,24 @@ def drawn_blocks(words: list[int], target: float, order: random.Random) -> list[
         if 0 < words[k] <= gap:
             last.append(k)
             gap -= words[k]
-    spare = [(words[k], k) for k in set(rest) - set(last) if words[k]]
-    if spare and min(spare)[0] - gap < gap:
-        last.append(min(spare)[1])
+    spare = sorted((words[k], k) for k in set(rest) - set(last) if words[k])
+    if spare and spare[0][0] - gap < gap:
+        gap -= spare[0][0]
+        last.append(spare.pop(0)[1])
+    for _ in range(MAX_SWAPS):
+        # exchange a drawn block for a spare one if that ends closer
+        best = (abs(gap), None, None)
+        for place, k in enumerate(last):
+            at = bisect.bisect_left(spare, (words[k] + gap, -1))
+            for other in spare[max(0, at - 1) : at + 1]:
+                best = min(best, (abs(gap + words[k] - other[0]), place, other), key=lambda b: b[0])
+        if best[1] is None:
+            break
+        _, place, other = best
+        spare.remove(other)
+        bisect.insort(spare, (words[last[place]], last[place]))
+        gap += words[last[place]] - other[0]
+        last[place] = other[1]
     return drawn + last
 
 
