@@ -10,6 +10,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..functions.expressions import DAY_US, floor_div
+
 GAP_LOW, GAP_HIGH, STEP = 20, 40, 5
 
 
@@ -63,17 +65,20 @@ def topk_tiered(df: DataFrame, k: int, order: list[Column], by: list[str], floor
     return ranked.join(misses, by, "left_anti").unionByName(whole)
 
 
-def emit_changes(lists: DataFrame, at: str, key: str, by: list[str] | None = None) -> DataFrame:
-    """Of ranked lists over time (at, rank, key, ...) the lists that differ from the one before.
+def emit_changes(lists: DataFrame, at: str, key: str, bucket: int = DAY_US) -> DataFrame:
+    """Of ranked lists over time (at, rank, key, ...) the lists whose keys differ from the list before.
 
-    The lists are aggregated first, so the window sees one row a time point.
+    Lists are compared inside buckets of time; the first of a bucket is compared with the last of the bucket before it, from a
+    table of one row a bucket, so no task reads all time points.
     """
-    columns = [c for c in lists.columns if c not in (at, *(by or []))]
-    held = lists.groupBy(*(by or []), at).agg(F.array_sort(F.collect_list(F.struct("rank", *[c for c in columns if c != "rank"]))).alias("list"))
-    order = (W.partitionBy(*by) if by else W.partitionBy()).orderBy(at)
-    ids = F.transform("list", lambda x: x[key])
-    changed = held.withColumn("_before", F.lag(ids).over(order)).where(~F.col("_before").eqNullSafe(ids)).drop("_before")
-    return changed.select(*(by or []), at, F.inline("list"))
+    columns = [c for c in lists.columns if c not in (at, "rank")]
+    held = lists.groupBy(at).agg(F.array_sort(F.collect_list(F.struct("rank", *columns))).alias("list"))
+    held = held.select(at, "list", F.transform("list", lambda x: x[key]).alias("_ids"), floor_div(at, bucket).alias("_bucket"))
+    lasts = held.groupBy("_bucket").agg(F.max_by("_ids", at).alias("_last"))
+    lasts = lasts.select("_bucket", F.lag("_last").over(W.orderBy("_bucket")).alias("_last"))
+    inside = held.withColumn("_before", F.lag("_ids").over(W.partitionBy("_bucket").orderBy(at)))
+    changed = inside.join(lasts, "_bucket").where(~F.coalesce("_before", "_last").eqNullSafe(F.col("_ids")))
+    return changed.select(at, F.inline("list"))
 
 
 def rank_communities(sizes: DataFrame, topics: DataFrame, k: int) -> DataFrame:

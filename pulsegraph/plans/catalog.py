@@ -599,6 +599,24 @@ def _(s, d):
     return cut.run("degree")
 
 
+@query("maximal_cliques", f"{COMMUNITY_SQL}, {cliques_sql('induced', 'clq')} SELECT comment_id, count(*) AS n, CAST(max(len(m)) AS BIGINT) AS largest FROM clq a WHERE NOT EXISTS (SELECT 1 FROM clq b WHERE b.comment_id = a.comment_id AND len(b.m) = len(a.m) + 1 AND list_has_all(b.m, a.m)) GROUP BY 1")
+def _(s, d):
+    from ..functions.tables import register_table_functions
+
+    register_table_functions(s)
+    graphs = ties(s, d)[2].groupBy("comment_id").agg(F.collect_list(F.struct("src", "dst")).alias("edges"))
+    graphs.createOrReplaceTempView("comment_graphs")
+    return s.sql("SELECT comment_id, count(*) AS n, CAST(max(size(clique)) AS BIGINT) AS largest FROM comment_graphs, LATERAL maximal_cliques(edges) GROUP BY comment_id")
+
+
+@query("topk_aggregate", with_acc("recent", scores_sql([LAST_DAY]) + f"\nSELECT user_id, list(score ORDER BY score DESC)[:{K}] AS best FROM score JOIN posts USING (post_id) GROUP BY 1"))
+def _(s, d):
+    from ..functions.tables import top_scores
+
+    scores = A.activity_scores(accepted(s, d, "recent"), A.list_grid("us", [LAST_DAY], LIFE))
+    return scores.join(L.posts_events(s, d).select("post_id", "user_id"), "post_id").groupBy("user_id").agg(top_scores(K)(F.col("score")).alias("best"))
+
+
 # ---------------------------------------------------------------- merge
 @query("merge_ordered", f"WITH {L.streams_sql('recent')} SELECT us, 0 AS kind, post_id AS id FROM posts UNION ALL SELECT us, 1, comment_id FROM comments")
 def _(s, d):

@@ -6,6 +6,7 @@ micro-batches may be cut anywhere as long as files come in time order; merges an
 
 from __future__ import annotations
 
+import json
 from collections.abc import Callable
 
 import pandas as pd
@@ -19,6 +20,8 @@ from ..operators.ranking import activity_order, rank_communities, topk_unsorted
 from ..sources.tables import load, read_replay, shared_folder
 
 FILES = 5
+#: progress of the micro-batches run so far, for latency and state reports
+progress: list[dict] = []
 
 
 def replay_events(spark: SparkSession, sf_dir: str, files: int = FILES) -> str:
@@ -37,6 +40,7 @@ def _run(stream: DataFrame, mode: str, each: Callable[[DataFrame, int], None]) -
     folder = shared_folder(stream.sparkSession, "stream")
     query = stream.writeStream.outputMode(mode).option("checkpointLocation", folder).trigger(availableNow=True).foreachBatch(each).start()
     query.awaitTermination()
+    progress.extend(json.loads(p.json) if hasattr(p, "json") else p for p in query.recentProgress)
 
 
 def _latest(stream: DataFrame) -> DataFrame:
