@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .common import materialize, read_table
+from .common import hold, materialize, read_table
 
 MIN_WORDS = 50
 MAX_LINES = 8
@@ -74,7 +74,8 @@ def repeated_lines(lines: DataFrame, min_words: int = MIN_WORDS, max_lines: int
     windows = materialize(windows_of(lines, min_words, max_lines), "windows")
     prints = windows.select("print", *_DOC, "at").distinct().groupBy("print").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("print")
     kept = windows.join(prints, "print", "left_semi").select(*_DOC, "rank", "gram")
-    first = (
+    # held apart, so that both sides of the join are dealt anew and a gram of very many documents can be split
+    first = hold(
         kept.groupBy("gram")
         .agg(F.min(F.struct(*_DOC, "rank")).alias("first"), F.count(F.lit(1)).alias("n"))
         .where("n > 1")
