@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import shutil
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -89,6 +91,23 @@ ALNUM_WORDS = translation({*range(0x00, 0x30), *range(0x3A, 0x61), *range(0x7B,
 BLANK_WORDS = translation({0x20, *range(0x09, 0x0E)})
 
 
+def tidy(run):
+    """A function over Arrow batches that hands unused memory back when its task ends; Python workers live on."""
+
+    def wrapped(batches):
+        try:
+            yield from run(batches)
+        finally:
+            gc.collect()
+            pa.default_memory_pool().release_unused()
+
+    return wrapped
+
+
+#: words that a Python worker remembers in a cache before it starts anew
+CACHE_WORDS = 100_000
+
+
 def text_chunks(batches, limit: int):
     """Cut Arrow batches whose last column is the text into pieces of about limit bytes of text, one row at least."""
     for batch in batches:

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ALNUM_WORDS, hold, materialize, read_table, text_chunks, within_bound
+from .common import ALNUM_WORDS, hold, materialize, read_table, text_chunks, tidy, within_bound
 
 WINDOW = 13
 SEGMENT_BYTES = 4 << 20
@@ -64,7 +64,7 @@ def build_index(docs: DataFrame, vocabulary: set[bytes] | None = None, segment_b
             yield pa.RecordBatch.from_arrays(columns, names=["doc_ids", "marks", "n_words", "terms", "counts", "postings"])
 
     rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.xxhash64("text").alias("mark"), F.col("text").cast("binary").alias("text"))
-    return rows.mapInArrow(segments, SEGMENT_SCHEMA)
+    return rows.mapInArrow(tidy(segments), SEGMENT_SCHEMA)
 
 
 def term_counts(index: DataFrame) -> DataFrame:
@@ -79,13 +79,15 @@ def term_counts(index: DataFrame) -> DataFrame:
 class Segment:
     """One row of the index, ready for list intersections."""
 
-    def __init__(self, row: dict):
-        self.doc_ids, self.marks = row["doc_ids"], row["marks"]
-        self.lengths = np.asarray(row["n_words"], np.int64)
+    def __init__(self, batch: pa.RecordBatch, row: int):
+        held = {name: batch.column(k)[row].values for k, name in enumerate(batch.schema.names)}
+        self.doc_ids, self.marks = held["doc_ids"], held["marks"]
+        self.lengths = held["n_words"].to_numpy().astype(np.int64)
         self.starts = np.concatenate([[0], np.cumsum(self.lengths + 1)]).astype(np.int64)
-        ends = np.cumsum(row["counts"])
-        flat = np.asarray(row["postings"], np.int64)
-        self.lists = {t: flat[e - c : e] for t, c, e in zip(row["terms"], row["counts"], ends, strict=True)}
+        counts = held["counts"].to_numpy()
+        ends = np.cumsum(counts)
+        flat = held["postings"].to_numpy().astype(np.int64)
+        self.lists = {t: flat[e - c : e] for t, c, e in zip(held["terms"].to_pylist(), counts.tolist(), ends.tolist(), strict=True)}
 
     def phrase(self, ordered: list[tuple[bytes, int]]) -> np.ndarray:
         """Start positions at which every (term, offset) stands, given from the rarest term on."""
@@ -121,6 +123,12 @@ class Segment:
         return np.searchsorted(self.starts, positions, "right") - 1
 
 
+def segments_of(batches):
+    for batch in batches:
+        for row in range(batch.num_rows):
+            yield Segment(batch, row)
+
+
 def benchmark_windows(benchmark: DataFrame, width: int = WINDOW) -> list[tuple[tuple[bytes, ...], list[str]]]:
     """Distinct windows of the stated query set, with the items that have them."""
     windows: dict[tuple[bytes, ...], dict[str, None]] = {}
@@ -155,11 +163,10 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, width: int = WINDO
     sent = [spark.sparkContext.broadcast(b) for b in blocks]
 
     def match(batches):
-        for batch in batches:
-            for row in batch.to_pylist():
-                yield matched(Segment(row), (q for b in sent for q in b.value))
+        for segment in segments_of(batches):
+            yield matched(segment, (q for b in sent for q in b.value))
 
-    return index.mapInArrow(match, MATCH_SCHEMA)
+    return index.mapInArrow(tidy(match), MATCH_SCHEMA)
 
 
 def matched(segment: Segment, queries) -> pa.RecordBatch:
@@ -184,8 +191,8 @@ def matched(segment: Segment, queries) -> pa.RecordBatch:
     n = len(segment.doc_ids)
     kept = [spans.get(d, []) for d in range(n)]
     columns = [
-        pa.array(segment.doc_ids, pa.int64()),
-        pa.array(segment.marks, pa.int64()),
+        segment.doc_ids,
+        segment.marks,
         pa.array(segment.lengths, pa.int64()),
         pa.array([sum(s["end"] - s["start"] for s in x) for x in kept], pa.int64()),
         pa.array(kept, pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))),
@@ -201,20 +208,19 @@ def search_index(index: DataFrame, queries: dict[str, tuple[str, str, int]]) ->
     totals = {bytes(r["term"]): r["n"] for r in term_counts(index).join(F.broadcast(wanted), "term", "left_semi").collect()}
 
     def run(batches):
-        for batch in batches:
-            for row in batch.to_pylist():
-                segment, out = Segment(row), []
-                for name, kind, words, slop in plan:
-                    if not words:
-                        continue
-                    ranked = sorted(((w, k) for k, w in enumerate(words)), key=lambda x: totals.get(x[0], 0))
-                    found = segment.phrase(ranked) if kind == "phrase" else segment.near(words, slop)
-                    for p, d in zip(found.tolist(), segment.document(found).tolist(), strict=True):
-                        out.append({"query": name, "doc_id": segment.doc_ids[d], "position": p - int(segment.starts[d])})
-                schema = pa.schema([("query", pa.string()), ("doc_id", pa.int64()), ("position", pa.int64())])
-                yield pa.RecordBatch.from_pylist(out, schema=schema)
-
-    return index.mapInArrow(run, "query string, doc_id bigint, position bigint")
+        for segment in segments_of(batches):
+            out = []
+            for name, kind, words, slop in plan:
+                if not words:
+                    continue
+                ranked = sorted(((w, k) for k, w in enumerate(words)), key=lambda x: totals.get(x[0], 0))
+                found = segment.phrase(ranked) if kind == "phrase" else segment.near(words, slop)
+                for p, d in zip(found.tolist(), segment.document(found).tolist(), strict=True):
+                    out.append({"query": name, "doc_id": segment.doc_ids[d].as_py(), "position": p - int(segment.starts[d])})
+            schema = pa.schema([("query", pa.string()), ("doc_id", pa.int64()), ("position", pa.int64())])
+            yield pa.RecordBatch.from_pylist(out, schema=schema)
+
+    return index.mapInArrow(tidy(run), "query string, doc_id bigint, position bigint")
 
 
 def is_contaminated(n_hit: str = "n_hit", n_words: str = "n_words"):

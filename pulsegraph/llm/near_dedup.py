@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .common import BLANK_WORDS, hold, materialize, read_table, text_chunks, within_bound
+from .common import BLANK_WORDS, CACHE_WORDS, hold, materialize, read_table, text_chunks, tidy, within_bound
 from .components import connected_components, spanning_edges
 
 SHINGLE = 5
@@ -46,8 +46,6 @@ DENSE_WORK = 1_000
 DENSE_COLUMNS = 4_096
 SPARSE_ROWS = 20_000
 CHUNK_BYTES = 4 << 20
-#: word hashes remembered by a Python worker
-CACHE_WORDS = 400_000
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -125,7 +123,7 @@ def signatures(docs: DataFrame, width: int = SHINGLE, collections: int = COLLECT
             )
 
     source = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("binary").alias("text"))
-    return source.mapInArrow(sign, "doc_id bigint, n_shingles bigint, d1 bigint, d2 bigint, values array<bigint>")
+    return source.mapInArrow(tidy(sign), "doc_id bigint, n_shingles bigint, d1 bigint, d2 bigint, values array<bigint>")
 
 
 def full_sets(docs: DataFrame, width: int) -> DataFrame:
@@ -143,7 +141,7 @@ def full_sets(docs: DataFrame, width: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([chunk.column(0), pa.ListArray.from_arrays(pa.array(offsets), pa.array(items)), sketch], names=["id", "items", "sketch"])
 
     source = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("binary").alias("text"))
-    return source.mapInArrow(build, "id bigint, items array<bigint>, sketch array<int>")
+    return source.mapInArrow(tidy(build), "id bigint, items array<bigint>, sketch array<int>")
 
 
 def bucket_members(classes: DataFrame) -> DataFrame:
@@ -241,7 +239,7 @@ def _family_links(tagged: DataFrame, sets: DataFrame, percent: int) -> DataFrame
         "family", F.col("top.label").alias("largest"),
         blocks(F.col("n") - F.col("top.n"), F.col("size") - F.col("top.size")).alias("low"), blocks(F.col("n"), F.col("size")).alias("high"),
     )
-    docs = docs.join(sums, "family")
+    docs = docs.join(within_bound(hold(sums)), "family")
     part = lambda n: F.pmod(F.xxhash64("id"), F.col(n)).cast("int")
     rows = docs.where(F.col("label") != F.col("largest")).select("family", part("low").alias("i"), F.explode(F.sequence(F.lit(0), F.col("high") - 1)).alias("j"), F.lit(0).alias("side"), "id", "label", "items")
     cols = docs.select("family", F.explode(F.sequence(F.lit(0), F.col("low") - 1)).alias("i"), part("high").alias("j"), F.lit(1).alias("side"), "id", "label", "items")

@@ -26,7 +26,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialize, read_table, text_chunks
+from .common import materialize, read_table, text_chunks, tidy
 
 TOKENIZER = "/opt/tokenizers/byte_bpe_multi_50k.tiktoken"
 # Fixed value: the pattern that cuts texts into pieces for byte-level BPE vocabularies of this family.
@@ -101,7 +101,7 @@ def tokenized(docs: DataFrame, vocabulary: bytes) -> DataFrame:
 
     ordered = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text", F.xxhash64("text").alias("tie"))
     ordered = ordered.repartitionByRange("doc_id", "tie").sortWithinPartitions("doc_id", "tie", "text").select("doc_id", "text")
-    return ordered.mapInArrow(encode, "part int, start bigint, doc_id bigint, n_tokens bigint, ids binary")
+    return ordered.mapInArrow(tidy(encode), "part int, start bigint, doc_id bigint, n_tokens bigint, ids binary")
 
 
 def token_sequences(
@@ -151,9 +151,9 @@ def token_sequences(
         if held:
             yield pa.RecordBatch.from_pylist([sequence_row(held, length, shard_sequences)], schema=SEQUENCE_ARROW)
 
-    cut = tokens.mapInArrow(pieces, "shard int, slot bigint, sequence bigint, begin int, doc_id bigint, piece binary")
+    cut = tokens.mapInArrow(tidy(pieces), "shard int, slot bigint, sequence bigint, begin int, doc_id bigint, piece binary")
     dealt = cut.repartitionById(shards, F.col("shard")).sortWithinPartitions("slot", "begin")
-    return dealt.mapInArrow(joined, SEQUENCE_SCHEMA)
+    return dealt.mapInArrow(tidy(joined), SEQUENCE_SCHEMA)
 
 
 SEQUENCE_SCHEMA = (

@@ -17,16 +17,18 @@ doc_id is scored and not held out; other columns are ignored.
 
 from __future__ import annotations
 
+import pickle
 import re
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from pyspark.cloudpickle import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .boosting import BoostedTrees, isotonic
-from .common import hold, read_table, text_chunks
+from .common import CACHE_WORDS, hold, read_table, text_chunks, tidy
 
 MAX_TRAINING_ROWS = 20_000
 MAX_LEXICON = 4_096
@@ -35,7 +37,6 @@ PREFIX = 4
 MIN_SUPPORT = 3
 MIN_LOG_ODDS = 2.5
 CHUNK_BYTES = 4 << 20
-CACHE_WORDS = 400_000
 
 # Second-person words.
 SECOND_PERSON = frozenset(
@@ -158,7 +159,7 @@ def learn_lexicons(rows: DataFrame) -> list[Lexicon]:
         names, kinds = ("fold", "kind", "term", "clean", "toxic"), (pa.int32(), pa.int32(), pa.string(), pa.int64(), pa.int64())
         yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in parts], t) for k, t in enumerate(kinds)], names=names)
 
-    sums = rows.mapInArrow(count, "fold int, kind int, term string, clean bigint, toxic bigint")
+    sums = rows.mapInArrow(tidy(count), "fold int, kind int, term string, clean bigint, toxic bigint")
     sums = sums.groupBy("kind", "term").pivot("fold", list(range(FOLDS))).agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic"))
     sums = hold(sums)
     size = {(r[0], r[1]): r[2] for r in rows.groupBy("fold", "toxic").count().collect()}
@@ -185,7 +186,7 @@ def feature_rows(rows: DataFrame, lexicons: list[Lexicon]) -> tuple[np.ndarray,
             found = [features(t, notes[f]) for f, t in zip(folds, texts, strict=True)]
             yield pa.RecordBatch.from_arrays([chunk.column(0), chunk.column(1), pa.array(found, pa.list_(pa.float64()))], names=["fold", "toxic", "x"])
 
-    got = rows.mapInArrow(describe, "fold int, toxic int, x array<double>").collect()
+    got = rows.mapInArrow(tidy(describe), "fold int, toxic int, x array<double>").collect()
     got.sort(key=lambda r: (r["fold"], r["toxic"], r["x"]))
     return np.array([r[0] for r in got]), np.array([r[1] for r in got], float), np.array([r[2] for r in got], float).reshape(-1, len(FEATURES))
 
@@ -219,33 +220,39 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAININ
     return ToxicityModel(share, lexicons[-1], BoostedTrees().fit(x, y), *isotonic(raw, y))
 
 
+def _sent(docs: DataFrame, model: ToxicityModel):
+    """The model as a broadcast of bytes that bring their classes along; its size is bounded by lexicons and trees."""
+    return docs.sparkSession.sparkContext.broadcast(cloudpickle.dumps(model))
+
+
 def score_toxicity(docs: DataFrame, model: ToxicityModel) -> DataFrame:
     """doc_id and score of every row of docs."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    shared = _sent(docs, model)
 
     def score(batches):
-        model = shared.value
+        model = pickle.loads(shared.value)
         notes = Notes(model.lexicon)
         for chunk in text_chunks(batches, CHUNK_BYTES):
             x = np.array([features(t or "", notes) for t in chunk.column(1).to_pylist()], float).reshape(-1, len(FEATURES))
             yield pa.RecordBatch.from_arrays([chunk.column(0), pa.array(model.scores(x))], names=["doc_id", "score"])
 
-    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(score, "doc_id bigint, score double")
+    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(tidy(score), "doc_id bigint, score double")
 
 
 def tolerable_documents(docs: DataFrame, model: ToxicityModel, limit: float = 0.5) -> DataFrame:
     """The rows of docs, with all their columns, that score below limit."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    shared = _sent(docs, model)
     at = docs.columns.index("text")
 
     def judge(batches):
-        notes = Notes(shared.value.lexicon)
+        model = pickle.loads(shared.value)
+        notes = Notes(model.lexicon)
         for batch in batches:
             x = [features(t or "", notes) for t in batch.column(at).to_pylist()]
-            low = shared.value.scores(np.array(x, float).reshape(-1, len(FEATURES))) < limit
+            low = model.scores(np.array(x, float).reshape(-1, len(FEATURES))) < limit
             yield batch.filter(pa.array(low))
 
-    return docs.mapInArrow(judge, docs.schema)
+    return docs.mapInArrow(tidy(judge), docs.schema)
 
 
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
