@@ -6,10 +6,12 @@ clique over edges up to then. Small comment graphs are searched inside a task, l
 
 from __future__ import annotations
 
-import pandas as pd
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.tables import stored
 from .cliques import CliqueStats, Options, adjacency, max_clique, timeline
 from .ranking import rank_communities
 from .vertex import clique_levels, grow_clique_vertex
@@ -46,14 +48,48 @@ def _start_sizes(likes: DataFrame, sizes: DataFrame) -> DataFrame:
     return likes.select("comment_id").distinct().join(sizes, "comment_id", "left").select("comment_id", F.coalesce("size", F.lit(1)).cast("bigint").alias("size"))
 
 
+def per_comment(induced: DataFrame, work, schema: str) -> DataFrame:
+    """Rows that work(comment_id, edges) yields for the edges (us, src, dst) of each comment, in time order.
+
+    Comments are placed by hash and sorted, so a task streams over its comments and holds the edges of one at a time.
+    """
+    names = [c.split()[0] for c in schema.split(", ")]
+
+    def run(batches):
+        held, current = [], None
+        for batch in batches:
+            ids, us, src, dst = (c.to_numpy() for c in batch.columns)
+            if not len(ids):
+                continue
+            cuts = np.concatenate([[0], np.flatnonzero(ids[1:] != ids[:-1]) + 1, [len(ids)]])
+            rows = []
+            for k, j in zip(cuts[:-1], cuts[1:], strict=True):
+                if current is not None and ids[k] != current:
+                    rows.extend(work(current, held))
+                    held = []
+                current = int(ids[k])
+                held.extend(zip(us[k:j].tolist(), src[k:j].tolist(), dst[k:j].tolist(), strict=True))
+            if rows:
+                yield as_batch(rows)
+        if current is not None:
+            yield as_batch(list(work(current, held)))
+
+    def as_batch(rows: list[tuple]) -> pa.RecordBatch:
+        columns = list(zip(*rows, strict=True)) or [[] for _ in names]
+        return pa.RecordBatch.from_arrays([pa.array(c, pa.string() if text else pa.int64()) for c, text in zip(columns, texts, strict=True)], names=names)
+
+    texts = [c.split()[1] == "string" for c in schema.split(", ")]
+    edges = induced.select("comment_id", "us", "src", "dst")
+    return edges.repartition("comment_id").sortWithinPartitions("comment_id", "us", "src", "dst").mapInArrow(run, schema)
+
+
 def clique_timeline(likes: DataFrame, induced: DataFrame, options: Options = Options(), seed: str = "edge") -> DataFrame:
     """comment_id, us, size on growth: size 1 from the first like, then the incremental search over edges in time order."""
 
-    def grow(group: pd.DataFrame) -> pd.DataFrame:
-        rows = timeline(list(group[["us", "src", "dst"]].itertuples(index=False, name=None)), options, seed)
-        return pd.DataFrame({"comment_id": [int(group["comment_id"].iloc[0])] * len(rows), "us": [r[0] for r in rows], "size": [r[1] for r in rows]}).astype("int64")
+    def grow(comment: int, edges: list[tuple]):
+        return [(comment, us, size) for us, size in timeline(edges, options, seed)]
 
-    grown = induced.select("comment_id", "us", "src", "dst").groupBy("comment_id").applyInPandas(grow, "comment_id bigint, us bigint, size bigint")
+    grown = per_comment(induced, grow, "comment_id bigint, us bigint, size bigint")
     first = likes.groupBy("comment_id").agg(F.min("us").alias("us")).select("comment_id", "us", F.lit(1).cast("bigint").alias("size"))
     # a first edge at the very time of the first like gives one row, the larger
     return first.unionByName(grown).groupBy("comment_id", "us").agg(F.max("size").alias("size"))
@@ -66,11 +102,11 @@ def clique_sizes_local(likes: DataFrame, induced: DataFrame, options: Options =
 def clique_sizes_full(likes: DataFrame, induced: DataFrame) -> DataFrame:
     """Baseline: the largest clique of every comment's graph from scratch."""
 
-    def whole(group: pd.DataFrame) -> pd.DataFrame:
-        size = max_clique(adjacency(zip(group["src"].tolist(), group["dst"].tolist(), strict=True)))
-        return pd.DataFrame({"comment_id": [int(group["comment_id"].iloc[0])], "size": [size]}).astype("int64")
+    def whole(comment: int, edges: list[tuple]):
+        return [(comment, max_clique(adjacency((a, b) for _, a, b in edges)))]
 
-    found = induced.select("comment_id", "src", "dst").groupBy("comment_id").applyInPandas(whole, "comment_id bigint, size bigint")
+    timed = induced if "us" in induced.columns else induced.withColumn("us", F.lit(0).cast("bigint"))
+    found = per_comment(timed, whole, "comment_id bigint, size bigint")
     return _start_sizes(likes, found)
 
 
@@ -90,17 +126,14 @@ def clique_sizes_vertex(likes: DataFrame, induced: DataFrame) -> DataFrame:
 def search_stats(induced: DataFrame, variants: dict[str, Options]) -> DataFrame:
     """variant, expanded, by_degree, by_size, by_adjacency: what the prunes save, summed over comments."""
 
-    def count(group: pd.DataFrame) -> pd.DataFrame:
-        edges = list(group[["us", "src", "dst"]].itertuples(index=False, name=None))
-        out = []
+    def count(_: int, edges: list[tuple]):
         for name, options in variants.items():
             stats = CliqueStats()
             timeline(edges, options, stats=stats)
-            out.append((name, stats.expanded, stats.by_degree, stats.by_size, stats.by_adjacency))
-        return pd.DataFrame(out, columns=["variant", "expanded", "by_degree", "by_size", "by_adjacency"])
+            yield name, stats.expanded, stats.by_degree, stats.by_size, stats.by_adjacency
 
     schema = "variant string, expanded bigint, by_degree bigint, by_size bigint, by_adjacency bigint"
-    per = induced.select("comment_id", "us", "src", "dst").groupBy("comment_id").applyInPandas(count, schema)
+    per = per_comment(induced, count, schema)
     return per.groupBy("variant").agg(*[F.sum(c).alias(c) for c in ("expanded", "by_degree", "by_size", "by_adjacency")])
 
 
@@ -125,14 +158,15 @@ def expire_comments(likes: DataFrame, born: DataFrame, at_us: int, ttl_us: int |
 def largest_communities(likes: DataFrame, friendships: DataFrame, topics: DataFrame, k: int, local_edges: int = LOCAL_EDGES) -> DataFrame:
     """rank, comment_id, size. Comments whose graph has at most local_edges edges are searched in a task, larger ones over the
     cluster; comments that cannot reach the k-th largest proven size (each has a size of 1, or 2 with an edge) are dropped."""
-    induced = induced_edges(likes, friendships)
-    sizes = graph_sizes(likes, induced).join(topics.select("comment_id"), "comment_id", "left_semi")
-    small, large = sizes.where(F.col("n_edges") <= local_edges), sizes.where(F.col("n_edges") > local_edges)
-    near = clique_sizes_full(likes.join(small, "comment_id", "left_semi"), induced.join(small, "comment_id", "left_semi"))
-    if large.limit(1).count():
+    induced = stored(induced_edges(likes, friendships), "induced")
+    wide = graph_sizes(likes, induced).where(F.col("n_edges") > local_edges).join(topics.select("comment_id"), "comment_id", "left_semi")
+    wide = stored(wide, "wide")
+    near = clique_sizes_full(likes.join(wide, "comment_id", "left_anti"), induced.join(wide, "comment_id", "left_anti"))
+    near = stored(near.join(topics.select("comment_id"), "comment_id", "left_semi"), "sizes")
+    if not wide.isEmpty():
         proven = near.orderBy(F.col("size").desc()).limit(k).agg(F.min("size").alias("s"), F.count(F.lit(1)).alias("n")).first()
         floor = int(proven["s"]) if proven["n"] == k else 0
-        able = large.where(F.col("bound") >= floor)
+        able = wide.where(F.col("bound") >= floor)
         far = clique_sizes_levels(likes.join(able, "comment_id", "left_semi"), induced.join(able, "comment_id", "left_semi"), floor)
         near = near.unionByName(far)
     return rank_communities(near, topics, k)
