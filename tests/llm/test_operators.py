@@ -563,3 +563,34 @@ def test_modes_of_digest(spark):
     assert got["turns_sha256"] == hashlib.sha256(f"user\n{said}\nassistant\n{said}\n".encode()).hexdigest()
     assert (got["n_turns"], got["loss_chars"], got["loss_sha256"]) == (2, len(said), hashlib.sha256(said.encode()).hexdigest())
     assert json.dumps(got["formatted_chars"])
+
+
+@pytest.mark.parametrize("name", ["documents", "pages", "conversations", "embeddings", "benchmark", "labels"])
+def test_queries_take_empty_tables(spark, tmp_path, name):
+    """All queries with one table empty at a time."""
+    from pulsegraph.llm import registry
+
+    for t in ("documents", "pages", "conversations", "embeddings", "benchmark", "labels"):
+        df = spark.read.parquet(f"{SF}/{t}.parquet").limit(30)
+        (df.where("false") if t == name else df).write.parquet(f"{tmp_path}/{t}.parquet")
+    own = {"op3_chat": "conversations", "op6_url_filter": "pages", "op10_embedding_dedup": "embeddings"}
+    for query, fn in registry.queries().items():
+        reads = own.get(query, "documents")
+        if name == reads or (name == "benchmark" and "decontamination" in query) or (name == "labels" and query in ("op4_toxicity", "op6_url_filter")):
+            n = fn(spark, str(tmp_path)).count()
+            assert n == (1 if query == "op3_chat" else 0) if name == reads else n > 0, query
+
+
+def test_queries_take_nulls_everywhere(spark, tmp_path):
+    """A row of nulls in every table changes no other row's result."""
+    from pulsegraph.llm import registry
+
+    for t in ("documents", "pages", "conversations", "embeddings", "benchmark", "labels"):
+        df = spark.read.parquet(f"{SF}/{t}.parquet").limit(40)
+        nulls = spark.createDataFrame([tuple(None for _ in df.columns)] * 2, df.schema)
+        df.unionByName(nulls).write.parquet(f"{tmp_path}/{t}.parquet")
+    for query, fn in registry.queries().items():
+        n = fn(spark, str(tmp_path)).count()
+        assert n > 0, query
+        if query in ("op2_decontamination", "op4_toxicity", "op5_pii", "op6_url_filter", "op7_near_dedup", "op8_mixing", "op9_line_dedup", "op10_embedding_dedup"):
+            assert n == 42, query

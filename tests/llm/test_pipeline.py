@@ -71,3 +71,17 @@ def test_tokens_decode_to_the_mix(made):
         else:
             part.append(t)
     assert texts == Counter(t for _, t in pairs(made["mixing"]))
+
+
+@pytest.mark.parametrize("full", [True, False])
+def test_stages_take_odd_rows_and_empty_tables(spark, full):
+    from .test_operators import ODD, documents
+
+    docs = documents(spark, ODD if full else [])
+    for name, stage in P.STAGES:
+        docs = stage(spark, docs, "/root/testdata/sf0.001").cache()
+        if name == "token_output":
+            assert (docs.count() > 0) == full
+        else:
+            assert docs.columns == documents(spark, []).columns
+            assert (docs.count() > 0) == full
