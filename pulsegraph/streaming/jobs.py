@@ -36,8 +36,9 @@ def replay_events(spark: SparkSession, sf_dir: str, files: int = FILES) -> str:
     return path
 
 
-def _run(stream: DataFrame, mode: str, each: Callable[[DataFrame, int], None]) -> None:
-    folder = shared_folder(stream.sparkSession, "stream")
+def _run(stream: DataFrame, mode: str, each: Callable[[DataFrame, int], None], folder: str | None = None) -> None:
+    """Consume what is there; with the folder of an earlier run the query goes on where that one stopped."""
+    folder = folder or shared_folder(stream.sparkSession, "stream")
     query = stream.writeStream.outputMode(mode).option("checkpointLocation", folder).trigger(availableNow=True).foreachBatch(each).start()
     query.awaitTermination()
     progress.extend(json.loads(p.json) if hasattr(p, "json") else p for p in query.recentProgress)
@@ -50,10 +51,18 @@ def _latest(stream: DataFrame) -> DataFrame:
     return stream.sparkSession.read.parquet(out)
 
 
-def _appended(stream: DataFrame, mode: str = "append") -> DataFrame:
-    out = shared_folder(stream.sparkSession, "result")
-    _run(stream, mode, lambda df, n: df.withColumn("_batch", F.lit(n)).write.mode("overwrite").parquet(f"{out}/batch={n}"))
-    return stream.sparkSession.read.parquet(out).drop("_batch", "batch")
+def _appended(stream: DataFrame, mode: str = "append", out: str | None = None, folder: str | None = None) -> DataFrame:
+    """Rows appended by all micro-batches; a batch that is run again replaces its own rows."""
+    out = out or shared_folder(stream.sparkSession, "result")
+    _run(stream, mode, lambda df, n: df.write.mode("overwrite").parquet(f"{out}/batch={n}"), folder)
+    return stream.sparkSession.read.parquet(out).drop("batch")
+
+
+def closed_windows(spark: SparkSession, path: str, length: str = "1 day", delay: str = "1 hour", out: str | None = None, folder: str | None = None) -> DataFrame:
+    """Windows once the watermark has passed them; events that come later than the delay are dropped and counted in progress."""
+    events = read_replay(spark, path).withWatermark("ts", delay)
+    counts = events.groupBy(F.window("ts", length).alias("w")).agg(F.count(F.lit(1)).alias("n"))
+    return _appended(counts.select(F.unix_micros("w.start").alias("window_us"), "n"), out=out, folder=folder)
 
 
 def tumbling_counts(spark: SparkSession, path: str, length: str = "1 day") -> DataFrame:
