@@ -1,5 +1,8 @@
 """Streams: any cutting into micro-batches, restarts, late and repeated files, sinks."""
 
+import os
+import time
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -36,6 +39,8 @@ def test_restart_goes_on(spark, tmp_path):
     for some in (parts[:3], parts[3:]):
         for p in some:
             (source / p.name).write_bytes(p.read_bytes())
+            now = time.time() + parts.index(p)  # file streams read in the order of these times
+            os.utime(source / p.name, (now, now))
         got = jobs.closed_windows(spark, str(source), out=out, folder=folder)
         seen.append({r["window_us"]: r["n"] for r in got.collect()})
     want = batch_days(spark)
