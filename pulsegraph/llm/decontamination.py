@@ -13,6 +13,8 @@ id reads as "null"; an empty benchmark hits nothing; an empty table gives no row
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -25,7 +27,8 @@ SEGMENT_BYTES = 4 << 20
 #: phrases are sent to all tasks in blocks of at most so many words; more words make more blocks
 BLOCK_WORDS = 2_000_000
 SEGMENT_SCHEMA = "doc_ids array<bigint>, marks array<bigint>, n_words array<int>, terms array<binary>, counts array<int>, postings array<int>"
-MATCH_SCHEMA = "doc_id bigint, mark bigint, n_words bigint, n_hit bigint, spans array<struct<start:int,end:int>>, items array<string>"
+RESULT = ["doc_id", "mark", "n_words", "n_hit", "spans", "items"]
+MATCH_SCHEMA = "segment bigint, ordinal int, doc_id bigint, mark bigint, n_words bigint, n_hit bigint, spans array<struct<start:int,end:int>>, items array<string>"
 
 
 def words_of(text: bytes | None) -> list[bytes]:
@@ -80,7 +83,9 @@ class Segment:
     """One row of the index, ready for list intersections."""
 
     def __init__(self, batch: pa.RecordBatch, row: int):
-        held = {name: batch.column(k)[row].values for k, name in enumerate(batch.schema.names)}
+        names = batch.schema.names
+        self.id = batch.column(names.index("segment"))[row].as_py() if "segment" in names else 0
+        held = {name: batch.column(k)[row].values for k, name in enumerate(names) if name != "segment"}
         self.doc_ids, self.marks = held["doc_ids"], held["marks"]
         self.lengths = held["n_words"].to_numpy().astype(np.int64)
         self.starts = np.concatenate([[0], np.cumsum(self.lengths + 1)]).astype(np.int64)
@@ -146,7 +151,7 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, width: int = WINDO
     spark = docs.sparkSession
     windows = benchmark_windows(benchmark, width)
     vocabulary = {w for words, _ in windows for w in words}
-    index = materialize(build_index(docs, vocabulary), "postings")
+    index = materialize(build_index(docs, vocabulary).withColumn("segment", F.monotonically_increasing_id()), "postings")
     totals = {bytes(r["term"]): r["n"] for r in term_counts(index).collect()} if windows else {}
     queries = []
     for words, items in windows:
@@ -160,13 +165,38 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, width: int = WINDO
             size = 0
         blocks[-1].append(q)
         size += q[1]
-    sent = [spark.sparkContext.broadcast(b) for b in blocks]
 
-    def match(batches):
-        for segment in segments_of(batches):
-            yield matched(segment, (q for b in sent for q in b.value))
+    def match(block: list) -> DataFrame:
+        sent = spark.sparkContext.broadcast(block)
+
+        def run(batches):
+            for segment in segments_of(batches):
+                yield matched(segment, sent.value)
+
+        return index.mapInArrow(tidy(run), MATCH_SCHEMA)
+
+    if len(blocks) == 1:
+        return match(blocks[0]).select(*RESULT)
+    # one pass a block, so that no task holds more than one; a document's rows of all blocks are united
+    passes = [materialize(match(b), "matches") for b in blocks]
+    spot = ["segment", "ordinal", "doc_id", "mark", "n_words"]
+    rows = reduce(DataFrame.unionByName, passes).groupBy(*spot)
+    rows = rows.agg(F.array_sort(F.flatten(F.collect_list("spans"))).alias("spans"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
+    rows = rows.withColumn("spans", united("spans"))
+    length = F.aggregate("spans", F.lit(0).cast("bigint"), lambda a, x: a + x["end"] - x["start"])
+    return rows.withColumn("n_hit", length).select(*RESULT)
+
+
+def united(spans: str):
+    """Sorted spans with those that touch or overlap joined."""
+    kind = "array<struct<start:int,end:int>>"
+
+    def add(done, x):
+        last = F.try_element_at(done, F.lit(-1))
+        longer = F.concat(F.slice(done, 1, F.greatest(F.size(done) - 1, F.lit(0))), F.array(F.struct(last["start"].alias("start"), F.greatest(last["end"], x["end"]).alias("end"))))
+        return F.when((F.size(done) > 0) & (F.try_element_at(done, F.lit(-1))["end"] >= x["start"]), longer.cast(kind)).otherwise(F.concat(done, F.array(x)).cast(kind))
 
-    return index.mapInArrow(tidy(match), MATCH_SCHEMA)
+    return F.aggregate(spans, F.array().cast(kind), add)
 
 
 def matched(segment: Segment, queries) -> pa.RecordBatch:
@@ -191,6 +221,8 @@ def matched(segment: Segment, queries) -> pa.RecordBatch:
     n = len(segment.doc_ids)
     kept = [spans.get(d, []) for d in range(n)]
     columns = [
+        pa.array(np.full(n, segment.id, np.int64)),
+        pa.array(np.arange(n, dtype=np.int32)),
         segment.doc_ids,
         segment.marks,
         pa.array(segment.lengths, pa.int64()),
@@ -198,7 +230,7 @@ def matched(segment: Segment, queries) -> pa.RecordBatch:
         pa.array(kept, pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))),
         pa.array([sorted(items.get(d, ())) for d in range(n)], pa.list_(pa.string())),
     ]
-    return pa.RecordBatch.from_arrays(columns, names=["doc_id", "mark", "n_words", "n_hit", "spans", "items"])
+    return pa.RecordBatch.from_arrays(columns, names=["segment", "ordinal", *RESULT])
 
 
 def search_index(index: DataFrame, queries: dict[str, tuple[str, str, int]]) -> DataFrame:

@@ -130,7 +130,9 @@ def test_contamination_equals_brute_force(spark, odd):
         assert sum(s["end"] - s["start"] for s in r["spans"]) == r["n_hit"]
 
 
-def test_random_passages_are_found(spark):
+@pytest.mark.parametrize("block", [2_000_000, 150])
+def test_random_passages_are_found(spark, monkeypatch, block):
+    monkeypatch.setattr(decontamination, "BLOCK_WORDS", block)
     rnd = random.Random(5)
     vocabulary = [f"t{k}" for k in range(40)]
     text = lambda n: " ".join(rnd.choice(vocabulary) for _ in range(n))
