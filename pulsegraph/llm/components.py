@@ -11,7 +11,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import drop_scratch, materialize
+from .common import drop_scratch, hold, materialize, within_bound
 
 
 def _checksum(edges: DataFrame) -> tuple:
@@ -20,16 +20,19 @@ def _checksum(edges: DataFrame) -> tuple:
     )
 
 
-def _large_star(edges: DataFrame) -> DataFrame:
+def _large_star(edges: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """The step's edges, and the held minima that they are made with. Minima are held apart from the edges they are joined to:
+    few are broadcast, many are dealt anew, and then a hub's edges can be split."""
     both = edges.select("u", "v").unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
-    return both.where(F.col("v") > F.col("u")).join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+    least = hold(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")))
+    up = both.where(F.col("v") > F.col("u")).join(within_bound(least), "u")
+    return up.select(F.col("v").alias("u"), F.col("m").alias("v")).distinct(), least
 
 
-def _small_star(edges: DataFrame) -> DataFrame:
-    least = edges.groupBy("u").agg(F.min("v").alias("m"))
-    moved = edges.join(least, "u").where(F.col("v") != F.col("m")).select(F.col("v").alias("u"), F.col("m").alias("v"))
-    return moved.unionByName(least.select("u", F.col("m").alias("v"))).distinct()
+def _small_star(edges: DataFrame) -> tuple[DataFrame, DataFrame]:
+    least = hold(edges.groupBy("u").agg(F.min("v").alias("m")))
+    moved = edges.join(within_bound(least), "u").where(F.col("v") != F.col("m")).select(F.col("v").alias("u"), F.col("m").alias("v"))
+    return moved.unionByName(least.select("u", F.col("m").alias("v"))).distinct(), least
 
 
 def connected_components(edges: DataFrame, left: str, right: str) -> DataFrame:
@@ -39,9 +42,13 @@ def connected_components(edges: DataFrame, left: str, right: str) -> DataFrame:
     now = materialize(now, "edges")
     before = _checksum(now)
     while before[0]:
-        after = materialize(_small_star(_large_star(now)), "edges")
+        large, first = _large_star(now)
+        large = hold(large)
+        small, second = _small_star(large)
+        after = materialize(small, "edges")
         sums = _checksum(after)
-        drop_scratch(now)
+        for old in (now, first, large, second):
+            drop_scratch(old)
         now = after
         if sums == before:
             break
