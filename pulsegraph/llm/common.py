@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import gc
 import shutil
 import tempfile
@@ -100,10 +101,20 @@ def tidy(run):
         finally:
             gc.collect()
             pa.default_memory_pool().release_unused()
+            trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # not every C library has it
+            if trim:
+                trim(0)
 
     return wrapped
 
 
+def slices(batches, rows: int):
+    """Arrow batches in pieces of few rows, so that what is made of them stays small."""
+    for batch in batches:
+        for begin in range(0, batch.num_rows, rows):
+            yield batch.slice(begin, rows)
+
+
 #: words that a Python worker remembers in a cache before it starts anew
 CACHE_WORDS = 100_000
 

@@ -26,7 +26,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialize, read_table, text_chunks, tidy
+from .common import materialize, read_table, slices, text_chunks, tidy
 
 TOKENIZER = "/opt/tokenizers/byte_bpe_multi_50k.tiktoken"
 # Fixed value: the pattern that cuts texts into pieces for byte-level BPE vocabularies of this family.
@@ -36,7 +36,8 @@ LENGTH = 1_024
 SHARD_SEQUENCES = 8_192
 KEY = 0x5EED
 ROUNDS = 6
-CHUNK_BYTES = 2 << 20
+CHUNK_BYTES = 1 << 20
+ROWS_AT_ONCE = 500
 MAX_VOCABULARY_BYTES = 16 << 20
 
 
@@ -118,7 +119,7 @@ def token_sequences(
     shards = max(1, -(-n_sequences // shard_sequences))
 
     def pieces(batches):
-        for batch in batches:
+        for batch in slices(batches, ROWS_AT_ONCE):
             part, start, doc, size, ids = (c.to_pylist() for c in batch.columns)
             rows = []
             for p, s, d, n, data in zip(part, start, doc, size, ids, strict=True):
@@ -139,7 +140,7 @@ def token_sequences(
 
     def joined(batches):
         held: list[dict] = []
-        for batch in batches:
+        for batch in slices(batches, ROWS_AT_ONCE):
             done = []
             for row in batch.to_pylist():
                 if held and held[0]["slot"] != row["slot"]:
