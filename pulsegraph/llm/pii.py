@@ -2,8 +2,9 @@
 
 Base patterns give seed entities. The words before a seed induce lexical patterns; patterns and the identifier-like tokens that
 stand in the same contexts form a graph, on which confidence moves back and forth: a pattern's share of instances that are
-entities of its kind, and an instance's chance of being one given all of its patterns. After a few rounds the instances that
-confident patterns discover, and whose form suits the kind, are added as further spans. Base spans always stay.
+entities of its kind, and an instance's chance of being one given all of its patterns. Instances that confident patterns
+discover, and whose form suits the kind, become seeds themselves and induce further patterns; rounds go on until none is added.
+They are added as further spans. Base spans always stay.
 
 Positions come from the pieces between matches, which Java's regular expressions return in step with the matches, so no text
 has to be marked. Patterns are written without nested backtracking and start only where a run begins, so long runs of one
@@ -140,34 +141,49 @@ def token_instances(found: DataFrame) -> DataFrame:
     return rows.select("row", "start", "end", "value", F.explode("patterns").alias("pattern"), "seed").where(F.length("pattern") > 2)
 
 
-def score_graph(instances: DataFrame, rounds: int = ROUNDS, min_seeds: int = MIN_SEEDS) -> DataFrame:
-    """value, kind, score of instances that are no seeds, by the confidence of the patterns they stand in."""
-    edges = instances.groupBy("pattern", "value").agg(F.max("seed").alias("seed"))
-    edges = materialize(edges, "edges")
+def score_graph(instances: DataFrame, rounds: int = ROUNDS, min_seeds: int = MIN_SEEDS, min_confidence: float = MIN_CONFIDENCE) -> DataFrame:
+    """value, kind, score of instances that are no seeds, by the confidence of the patterns they stand in. Instances that reach
+    min_confidence are seeds of their kind from the next round on and can make further patterns eligible; the loop ends when
+    as many rounds as given have added none."""
+    edges = materialize(instances.groupBy("pattern", "value").agg(F.max("seed").alias("seed")), "edges")
     size = edges.groupBy("pattern").agg(F.count(F.lit(1)).alias("n"))
-    # only patterns with enough seeds of a kind can become confident; they alone are kept for the rounds
-    seeded = edges.where(F.col("seed").isNotNull()).groupBy("pattern", F.col("seed").alias("kind")).agg(F.count(F.lit(1)).alias("seeds"))
-    seeded = seeded.where(F.col("seeds") >= min_seeds).join(size, "pattern")
-    seeded = materialize(seeded, "patterns")
+    based = edges.where(F.col("seed").isNotNull()).groupBy("pattern", F.col("seed").alias("kind")).agg(F.count(F.lit(1)).alias("seeds"))
+    free = edges.where(F.col("seed").isNull()).select("pattern", "value")
     fits = F.lit(False)
     for kind in KINDS:
         fits = fits | ((F.col("kind") == kind) & F.col("value").rlike(FORMS[kind]))
-    known = edges.where(F.col("seed").isNull()).join(seeded.select("pattern", "kind"), "pattern").where(fits).select("pattern", "value", "kind")
-    known = materialize(known, "instances")
-    scores = None
-    for _ in range(rounds):
+    seeded = known = scores = None
+    sure = quiet = 0
+    while scores is None or quiet < rounds:
+        if not quiet:
+            # only patterns with enough seeds of a kind can become confident; they are derived anew when seeds were added
+            lifted = based.withColumn("added", F.lit(0).cast("bigint"))
+            if scores is not None:
+                added = free.join(scores.where(F.col("score") >= min_confidence), "value").groupBy("pattern", "kind").agg(F.count(F.lit(1)).alias("added"))
+                lifted = lifted.unionByName(added.withColumn("seeds", F.lit(0).cast("bigint")))
+                lifted = lifted.groupBy("pattern", "kind").agg(F.sum("seeds").alias("seeds"), F.sum("added").alias("added"))
+            eligible = lifted.where(F.col("seeds") + F.col("added") >= min_seeds).select("pattern", "kind", "seeds")
+            old = (seeded, known)
+            seeded = materialize(eligible.join(size, "pattern"), "patterns")
+            known = materialize(free.join(seeded.select("pattern", "kind"), "pattern").where(fits).select("pattern", "value", "kind"), "instances")
+            for table in old:
+                drop_scratch(table)
         if scores is None:
             gained = seeded.withColumn("found", F.lit(0.0))
         else:
-            sums = known.join(scores, ["value", "kind"]).groupBy("pattern", "kind").agg(F.sum("score").alias("found"))
+            weighed = scores.withColumn("score", F.when(F.col("score") >= min_confidence, 1.0).otherwise(F.col("score")))
+            sums = known.join(weighed, ["value", "kind"]).groupBy("pattern", "kind").agg(F.sum("score").alias("found"))
             gained = seeded.join(sums, ["pattern", "kind"], "left").withColumn("found", F.coalesce("found", F.lit(0.0)))
         confidence = gained.select("pattern", "kind", ((F.col("seeds") + F.col("found")) / (F.col("n") + 1.0)).alias("confidence"))
-        # 1 - product of (1 - confidence) over the instance's patterns
+        # 1 - product of (1 - confidence) over the instance's patterns; rounded, as sums of doubles depend on their order
         missed = F.sum(F.log(F.greatest(F.lit(1e-9), 1 - F.col("confidence"))))
-        after = known.join(confidence, ["pattern", "kind"]).groupBy("value", "kind").agg((1 - F.exp(missed)).alias("score"))
+        after = known.join(confidence, ["pattern", "kind"]).groupBy("value", "kind").agg(F.round(1 - F.exp(missed), 9).alias("score"))
         after = materialize(after, "scores")
         drop_scratch(scores)
         scores = after
+        now = scores.where(F.col("score") >= min_confidence).count()
+        quiet = 0 if now > sure else quiet + 1
+        sure = max(sure, now)
     return scores
 
 
@@ -175,7 +191,7 @@ def find_pii(docs: DataFrame, min_confidence: float = MIN_CONFIDENCE) -> DataFra
     """One row per row of docs: doc_id, base spans by kind, and all spans (kind, start, end) with the discovered ones."""
     found = materialize(find_base(docs), "base")
     instances = materialize(token_instances(found), "tokens")
-    good = score_graph(instances).where(F.col("score") >= min_confidence)
+    good = score_graph(instances, min_confidence=min_confidence).where(F.col("score") >= min_confidence)
     best = good.groupBy("value").agg(F.max(F.struct("score", "kind"))["kind"].alias("kind"))
     new = instances.where(F.col("seed").isNull()).select("row", "start", "end", "value").distinct().join(best, "value")
     order = F.array_position(F.array(*[F.lit(k) for k in KINDS]), F.col("kind")).cast("int")

@@ -275,6 +275,19 @@ def test_contexts_find_unseen_identifiers(spark):
     assert all(len(got[k]) == 1 for k in range(12))
 
 
+def test_discovered_identifiers_induce_patterns(spark):
+    """Two hops: values found after the seeded context make a second one confident, and its values a third; no base seed is there."""
+    texts = [f"please write to mail: user{k}@site{k}.example.com now" for k in range(12)]
+    texts += [f"{context} chief{k}@intranet now" for k in range(8) for context in ("please write to mail:", "else escalate via")]
+    texts += [f"{context} deputy{k}@inner now" for k in range(4) for context in ("else escalate via", "or page duty")]
+    texts += ["or page duty night@ward now", "we met night@ward2 in town"]
+    got = {r["doc_id"]: r["spans"] for r in pii.find_pii(documents(spark, list(enumerate(texts)))).collect()}
+    for k, text in enumerate(texts[:-1]):
+        value = next(w for w in text.split() if "@" in w)
+        assert [tuple(s) for s in got[k]] == [(1, text.index(value), text.index(value) + len(value), "email")], text
+    assert not got[len(texts) - 1]
+
+
 def test_pii_of_nothing(spark, empty):
     assert pii.find_pii(empty).count() == 0
 
