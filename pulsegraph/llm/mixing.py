@@ -1,15 +1,16 @@
 """Mixing sources to target weights with a multivariate-hypergeometric splitting tree.
 
-Every source is cut into the same number of blocks by a hash of doc_id; the sizes of blocks are summed in one aggregation.
-A plan made from these sums gives each source its target, counts how many whole passes and which blocks of a permuted order
-reach it, and so an exact quota of blocks. A binary tree over the output shards then splits the vector of quotas: at every
-node the left half's share of each source is one draw from the multivariate hypergeometric distribution, so the shards'
-contents are distributed as if all blocks had been shuffled together. The shards draw disjoint runs of each source's permuted
-blocks and are shuffled locally. Rows meet the plan by (source, block): a source with a third of all rows is spread over all
-of its blocks.
-
-The plan has at most max(PLAN_ENTRIES, number of sources) entries and is made on the driver from as many sums; the rows stay
-in DataFrame operations. Everything depends on the rows and the seed only, so a rerun gives the same mix.
+Every source is cut into blocks by a hash of doc_id: half of the plan's entries are dealt evenly, the others by the sources'
+shares of rows. The sizes of blocks are summed in one aggregation. A plan made from these sums gives each source its target,
+counts how many whole passes and which blocks of a permuted order reach it, and so an exact quota of blocks. Where whole blocks
+end too far from a target, one more block is taken in part: its documents in the order of a second hash while each of them
+brings the running sum nearer. A binary tree over the output shards then splits the vector of quotas: at every node the left
+half's share of each source is one draw from the multivariate hypergeometric distribution, so the shards' contents are
+distributed as if all blocks had been shuffled together. The shards draw disjoint runs of each source's permuted blocks and are
+shuffled locally. Rows meet the plan by (source, block): a source with a third of all rows is spread over all of its blocks.
+
+The plan has at most PLAN_ENTRIES entries and one more a source, and is made on the driver from as many sums; the rows stay in
+DataFrame operations. Everything depends on the rows and the seed only, so a rerun gives the same mix.
 
 Defined cases: null text has size 0; a null source is a source of its own, last in order; a null doc_id is hashed as a value of
 its own; equal rows lie in one block and are taken alike; an empty table gives no rows; other columns are kept or ignored.
@@ -24,6 +25,7 @@ import random
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import Window as W
 
 from .common import materialize, read_table
 
@@ -43,8 +45,20 @@ def word_count(text: str = "text") -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("bigint")
 
 
-def block_of(blocks: int, doc_id: str = "doc_id") -> Column:
-    return F.pmod(F.xxhash64(F.col(doc_id).cast("bigint"), F.lit(SEED)), F.lit(blocks)).cast("int")
+def block_of(blocks: Column, doc_id: str = "doc_id") -> Column:
+    return F.pmod(F.xxhash64(F.col(doc_id).cast("bigint"), F.lit(SEED)), blocks).cast("int")
+
+
+def place_of(doc_id: str = "doc_id") -> Column:
+    """A document's place inside its block, by a hash that does not depend on the block's."""
+    return F.xxhash64(F.lit(SEED), F.col(doc_id).cast("bigint"))
+
+
+def block_counts(rows: list[int]) -> list[int]:
+    """Blocks of each source by its number of rows; together at most PLAN_ENTRIES, or one more a source."""
+    whole = max(1, sum(rows))
+    even = PLAN_ENTRIES // 2 // max(1, len(rows))
+    return [max(1, min(MAX_BLOCKS, even + PLAN_ENTRIES // 2 * n // whole)) for n in rows]
 
 
 def source_targets(sizes: list[int], weights=WEIGHTS, volume: float = VOLUME, most: float = MAX_PASSES) -> list[float]:
@@ -65,23 +79,25 @@ def source_targets(sizes: list[int], weights=WEIGHTS, volume: float = VOLUME, mo
         for k in full:
             target[k] = float(most * sizes[k])
             left -= target[k]
-        free = [k for k in free if k not in set(full)]
+        gone = set(full)
+        free = [k for k in free if k not in gone]
     return target
 
 
-def drawn_blocks(words: list[int], target: float, order: random.Random) -> list[int]:
-    """Blocks, repeats included, whose words come nearest to target: whole passes, then blocks of a permuted order, then the
-    largest that still fit, one more block if that ends closer, and a few exchanges that end closer."""
+def drawn_blocks(words: list[int], longest: list[int], target: float, order: random.Random) -> tuple[list[int], float]:
+    """Blocks, repeats included, whose words come nearest to target, and the words to take of the last one (0: all): whole
+    passes, then blocks of a permuted order, then the largest that still fit, one more block if that ends closer, and a few
+    exchanges that end closer. If all this ends further off than half a longest document, a part of a block is taken instead."""
     size = sum(words)
     drawn: list[int] = []
     if not size:
-        return drawn
+        return drawn, 0.0
     passes = min(MAX_PASSES, int(target // size))
     for _ in range(passes):
         drawn += order.sample(range(len(words)), len(words))
     gap = target - passes * size
     if passes == MAX_PASSES or gap <= 0:
-        return drawn
+        return drawn, 0.0
     rest = order.sample(range(len(words)), len(words))
     last: list[int] = []
     while rest and words[rest[0]] <= gap:
@@ -92,6 +108,9 @@ def drawn_blocks(words: list[int], target: float, order: random.Random) -> list[
             last.append(k)
             gap -= words[k]
     spare = sorted((words[k], k) for k in set(rest) - set(last) if words[k])
+    # every spare block holds more than the gap here
+    fitting, short = list(last), gap
+    part = min(((longest[k], held, k) for held, k in spare), default=None)
     if spare and spare[0][0] - gap < gap:
         gap -= spare[0][0]
         last.append(spare.pop(0)[1])
@@ -109,7 +128,9 @@ def drawn_blocks(words: list[int], target: float, order: random.Random) -> list[
         bisect.insort(spare, (words[last[place]], last[place]))
         gap += words[last[place]] - other[0]
         last[place] = other[1]
-    return drawn + last
+    if part and short > 0 and abs(gap) > part[0] / 2:
+        return [*drawn, *fitting, part[2]], short
+    return drawn + last, 0.0
 
 
 def split_quotas(quotas: np.ndarray, shards: int, draw: np.random.Generator) -> list[np.ndarray]:
@@ -122,34 +143,58 @@ def split_quotas(quotas: np.ndarray, shards: int, draw: np.random.Generator) ->
     return split_quotas(part, left, draw) + split_quotas(quotas - part, shards - left, draw)
 
 
-def mixing_plan(docs: DataFrame, shards: int = SHARDS, seed: int = SEED) -> tuple[DataFrame, DataFrame, int]:
-    """(sources, entries, blocks): source, source_size, target; and source, block, shards (one entry per drawing)."""
+def mixing_plan(docs: DataFrame, shards: int = SHARDS, seed: int = SEED) -> tuple[DataFrame, DataFrame, tuple[int, int]]:
+    """(sources, entries, counts): source, source_size, target, blocks; source, block, shards (one entry per drawing), part (the
+    shard of a drawing that ends inside the block, or null) and cut (the last place that this one takes); rows of both."""
     spark = docs.sparkSession
-    count = docs.select("source").distinct().count()
-    blocks = max(1, min(MAX_BLOCKS, PLAN_ENTRIES // max(1, count)))
-    sized = docs.select("source", block_of(blocks).alias("block"), "size")
-    sums = sized.groupBy("source", "block").agg(F.sum("size").alias("words")).collect()
-    names = sorted({r["source"] for r in sums if r["source"] is not None}) + [None] * any(r["source"] is None for r in sums)
-    words = {name: [0] * blocks for name in names}
+    rows = {r["source"]: r["n"] for r in docs.groupBy("source").agg(F.count(F.lit(1)).alias("n")).collect()}
+    names = sorted(n for n in rows if n is not None) + [None] * (None in rows)
+    blocks = dict(zip(names, block_counts([rows[n] for n in names]), strict=True))
+    dealt = spark.createDataFrame(list(blocks.items()), "source string, blocks int")
+    sized = _joined(docs.withColumn("_source", F.col("source")), dealt, ["source"], len(names), "inner")
+    sized = sized.select("source", block_of(F.col("_plan_blocks")).alias("block"), place_of().alias("place"), "size")
+    sums = sized.groupBy("source", "block").agg(F.sum("size").alias("words"), F.max("size").alias("longest")).collect()
+    words = {name: [0] * blocks[name] for name in names}
+    longest = {name: [0] * blocks[name] for name in names}
     for r in sums:
         words[r["source"]][r["block"]] = int(r["words"])
+        longest[r["source"]][r["block"]] = int(r["longest"])
     sizes = [sum(words[n]) for n in names]
     targets = source_targets(sizes)
-    drawn = []
+    drawn, parts = [], {}
     for name, target in zip(names, targets, strict=True):
         key = hashlib.sha256(f"{seed}:{'' if name is None else 's' + name}".encode()).digest()
-        drawn.append(drawn_blocks(words[name], target, random.Random(key)))
+        taken, short = drawn_blocks(words[name], longest[name], target, random.Random(key))
+        drawn.append(taken)
+        if short:
+            parts[name] = (taken[-1], short)
     leaves = split_quotas(np.array([len(d) for d in drawn], np.int64), shards, np.random.Generator(np.random.PCG64(seed))) if names else []
-    entries: dict[tuple, list[int]] = {}
+    cuts = _cuts(sized, parts)
+    entries: dict[tuple, tuple[list[int], int | None, int | None]] = {}
     for s, name in enumerate(names):
-        at = 0
-        for shard, counts in enumerate(leaves):
-            for block in drawn[s][at : at + int(counts[s])]:
-                entries.setdefault((name, block), []).append(shard)
-            at += int(counts[s])
-    sources = spark.createDataFrame(list(zip(names, sizes, targets, strict=True)), "source string, source_size bigint, target double")
-    plan = spark.createDataFrame([(n, b, x) for (n, b), x in entries.items()], "source string, block int, shards array<int>")
-    return sources, plan, blocks
+        dealt_to = [shard for shard, counts in enumerate(leaves) for _ in range(int(counts[s]))]
+        for k, (block, shard) in enumerate(zip(drawn[s], dealt_to, strict=True)):
+            whole, part, cut = entries.get((name, block), ([], None, None))
+            if name in parts and k == len(drawn[s]) - 1:
+                part, cut = shard, cuts.get(name)
+            else:
+                whole.append(shard)
+            entries[name, block] = (whole, part, cut)
+    sources = spark.createDataFrame(list(zip(names, sizes, targets, blocks.values(), strict=True)), "source string, source_size bigint, target double, blocks int")
+    plan = spark.createDataFrame([(n, b, *x) for (n, b), x in entries.items()], "source string, block int, shards array<int>, part int, cut bigint")
+    return sources, plan, (len(names), len(entries))
+
+
+def _cuts(sized: DataFrame, parts: dict[str | None, tuple[int, float]]) -> dict[str | None, int]:
+    """The last place to take of each block in parts: running sums by place, as long as each place brings them nearer."""
+    if not parts:
+        return {}
+    wanted = sized.sparkSession.createDataFrame([(n, b, x) for n, (b, x) in parts.items()], "source string, block int, short double")
+    rows = _joined(sized.withColumn("_source", F.col("source")).withColumn("_block", F.col("block")), wanted, ["source", "block"], len(parts), "inner")
+    places = rows.groupBy("source", "place").agg(F.sum("size").alias("own"), F.first("_plan_short").alias("short"))
+    running = F.sum("own").over(W.partitionBy("source").orderBy("place"))
+    near = places.withColumn("sum", running).where(F.col("sum") - F.col("own") / 2 <= F.col("short"))
+    return {r["source"]: r["cut"] for r in near.groupBy("source").agg(F.max("place").alias("cut")).collect()}
 
 
 def _joined(rows: DataFrame, other: DataFrame, keys: list[str], size: int, how: str) -> DataFrame:
@@ -161,27 +206,32 @@ def _joined(rows: DataFrame, other: DataFrame, keys: list[str], size: int, how:
     return rows.join(F.broadcast(renamed) if size <= PLAN_ENTRIES else renamed, same, how)
 
 
+def _with_shards(rows: DataFrame, plan: tuple[DataFrame, DataFrame, tuple[int, int]]) -> DataFrame:
+    """rows with _plan_source_size, _plan_target and _drawn, the shards drawn for each of them."""
+    sources, entries, (n_sources, n_entries) = plan
+    rows = _joined(rows.withColumn("_source", F.col("source")), sources, ["source"], n_sources, "left")
+    rows = rows.withColumnRenamed("_plan_source", "_plan_name").withColumn("_block", block_of(F.col("_plan_blocks")))
+    rows = _joined(rows, entries, ["source", "block"], n_entries, "left")
+    none = F.array().cast("array<int>")
+    part = F.when(place_of() <= F.col("_plan_cut"), F.array("_plan_part")).otherwise(none)
+    return rows.withColumn("_drawn", F.concat(F.coalesce("_plan_shards", none), part))
+
+
 def mix(docs: DataFrame, shards: int = SHARDS, seed: int = SEED) -> DataFrame:
     """One row per row of docs(doc_id, source, text): doc_id, size, source_size, target, taken and the shards drawn for it."""
     sized = materialize(docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "source", word_count().alias("size")), "sizes")
-    sources, plan, blocks = mixing_plan(sized, shards, seed)
-    rows = sized.withColumn("_source", F.col("source")).withColumn("_block", block_of(blocks))
-    rows = _joined(rows, plan, ["source", "block"], plan.count(), "left")
-    rows = _joined(rows, sources.withColumnRenamed("source_size", "whole"), ["source"], sources.count(), "left")
-    drawn = F.coalesce(F.col("_plan_shards"), F.array().cast("array<int>"))
+    rows = _with_shards(sized, mixing_plan(sized, shards, seed))
     return rows.select(
-        "doc_id", "source", "size", F.col("_plan_whole").alias("source_size"), F.col("_plan_target").alias("target"),
-        (F.size(drawn) * F.col("size")).cast("bigint").alias("taken"), drawn.alias("shards"),
+        "doc_id", "source", "size", F.col("_plan_source_size").alias("source_size"), F.col("_plan_target").alias("target"),
+        (F.size("_drawn") * F.col("size")).cast("bigint").alias("taken"), F.col("_drawn").alias("shards"),
     )
 
 
 def mixed_documents(docs: DataFrame, shards: int = SHARDS, seed: int = SEED) -> DataFrame:
     """The rows of docs as often as the mix takes them, with all their columns, dealt to shards and shuffled inside each."""
-    sized = docs.select("doc_id", "source", word_count().alias("size"))
-    _, plan, blocks = mixing_plan(sized, shards, seed)
-    rows = docs.withColumn("_source", F.col("source")).withColumn("_block", block_of(blocks))
-    rows = _joined(rows, plan, ["source", "block"], plan.count(), "inner")
-    rows = rows.select(*[rows[c] for c in docs.columns], F.posexplode("_plan_shards").alias("_mix_copy", "_mix_shard"))
+    sized = materialize(docs.select("doc_id", "source", word_count().alias("size")), "sizes")
+    rows = _with_shards(docs, mixing_plan(sized, shards, seed))
+    rows = rows.select(*[docs[c] for c in docs.columns], F.posexplode("_drawn").alias("_mix_copy", "_mix_shard"))
     order = F.xxhash64(F.lit(seed), "_mix_shard", "_mix_copy", F.col("doc_id").cast("bigint"))
     return rows.repartition(shards, "_mix_shard").sortWithinPartitions("_mix_shard", order).select(*docs.columns)
 

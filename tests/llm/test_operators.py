@@ -431,6 +431,22 @@ def test_mix_is_near_its_targets(spark):
     assert sorted(map(repr, rows)) == sorted(map(repr, mixing.mix(docs.repartition(9)).collect()))
 
 
+def test_mix_of_many_sources(spark, monkeypatch):
+    """A large source beside many small ones: with few entries for each, all still end within a document of their target."""
+    monkeypatch.setattr(mixing, "PLAN_ENTRIES", 64)
+    rows = [(k, "hot" if k % 3 == 0 else f"s{k % 200:03}", "w " * (20 + k % 7)) for k in range(6_000)]
+    docs = spark.createDataFrame(rows, "doc_id long, source string, text string")
+    mixed = mixing.mix(docs).collect()
+    taken, target = Counter(), {}
+    for r in mixed:
+        taken[r["source"]] += r["taken"]
+        target[r["source"]] = r["target"]
+        assert len(r["shards"]) <= 2 and r["taken"] == len(r["shards"]) * r["size"]
+    assert len(target) > 64 and all(abs(taken[s] - target[s]) <= 13 for s in target)
+    drawn = Counter(r["doc_id"] for r in mixing.mixed_documents(docs).collect())
+    assert drawn == Counter({r["doc_id"]: len(r["shards"]) for r in mixed if r["shards"]})
+
+
 def test_mix_of_odd_rows(spark, odd, empty):
     rows = mixing.mix(odd).collect()
     assert len(rows) == len(ODD) and {r["source"] for r in rows} == {None, "s0", "s1", "s2"}
