@@ -101,10 +101,40 @@ def repeated_lines(lines: DataFrame, min_words: int = MIN_WORDS, max_lines: int
     return runs.withColumn("good", F.max("starts").over(whole)).where("good").select(*_DOC, "pos").distinct()
 
 
-def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, max_lines: int = MAX_LINES) -> DataFrame:
-    """The rows of docs(doc_id, text, ...) with later repeated runs cut out of text, and n_lines, removed (line numbers from 0)."""
+def _shortest_runs(lines: DataFrame, ahead: bool, min_words: int, max_lines: int) -> DataFrame:
+    """doc_id, mark, rank, gram, more: the shortest run from each line on (ahead) or up to it, and how many lines follow rank."""
+    order, step = W.partitionBy(*_DOC).orderBy("rank"), F.lead if ahead else F.lag
+    near = [(step("line", k).over(order).alias(f"l{k}"), step("words", k).over(order).alias(f"w{k}")) for k in range(max_lines)]
+    wide = lines.select(*_DOC, "rank", *[c for pair in near for c in pair])
+    gram = more = F.lit(None)
+    for k in reversed(range(max_lines)):
+        words = reduce(lambda a, b: a + b, [F.col(f"w{j}") for j in range(k + 1)])
+        here = words >= min_words if k < max_lines - 1 else words.isNotNull()
+        gram = F.when(here, F.xxhash64(F.lit(ahead), F.lit(k), *[F.col(f"l{j}") for j in range(k + 1)])).otherwise(gram)
+        more = F.when(here, F.lit(k if ahead else 0)).otherwise(more)
+    return wide.select(*_DOC, "rank", gram.alias("gram"), more.alias("more")).where(F.col("gram").isNotNull())
+
+
+def lines_seen_before(lines: DataFrame, min_words: int = MIN_WORDS, max_lines: int = MAX_LINES) -> DataFrame:
+    """doc_id, mark, pos of the lines of all runs that qualify and stand anywhere before. Such a run is covered by the shortest
+    runs from its lines on, and what is left at its end by the shortest runs up to each line, as all of these stand before too;
+    so no pairs of documents are needed."""
+    runs = materialize(_shortest_runs(lines, True, min_words, max_lines).unionByName(_shortest_runs(lines, False, min_words, max_lines)), "runs")
+    # held apart for the same reason as above
+    first = hold(
+        runs.groupBy("gram").agg(F.min(F.struct(*_DOC, "rank")).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").select("gram", "first")
+    )
+    later = runs.join(first, "gram").where(~F.struct(*_DOC, "rank").eqNullSafe(F.col("first")))
+    later = later.select(F.col("doc_id").alias("b_id"), F.col("mark").alias("b_mark"), F.explode(F.sequence("rank", F.col("rank") + F.col("more"))).alias("b_rank")).distinct()
+    same = F.col("doc_id").eqNullSafe(F.col("b_id")) & (F.col("mark") == F.col("b_mark")) & (F.col("rank") == F.col("b_rank"))
+    return lines.join(later, same, "left_semi").select(*_DOC, "pos")
+
+
+def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, max_lines: int = MAX_LINES, variants: bool = False) -> DataFrame:
+    """The rows of docs(doc_id, text, ...) with later repeated runs cut out of text, and n_lines, removed (line numbers from 0).
+    With variants, runs are held against all that stands before and not against the first occurrences of their grams only."""
     lines = materialize(text_lines(docs), "lines")
-    cut = repeated_lines(lines, min_words, max_lines).groupBy(*_DOC).agg(F.array_sort(F.collect_list("pos")).alias("_cut"))
+    cut = (lines_seen_before if variants else repeated_lines)(lines, min_words, max_lines).groupBy(*_DOC).agg(F.array_sort(F.collect_list("pos")).alias("_cut"))
     cut = cut.select(F.col("doc_id").alias("_cut_id"), F.col("mark").alias("_cut_mark"), "_cut")
     rows = docs.withColumn("_mark", _mark()).join(cut, docs["doc_id"].cast("bigint").eqNullSafe(F.col("_cut_id")) & (F.col("_mark") == F.col("_cut_mark")), "left")
     split = F.split(docs["text"], "\n", -1)

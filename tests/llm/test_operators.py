@@ -505,6 +505,44 @@ def test_line_dedup_equals_brute_force(spark):
     assert any(w[0] for w in want.values())
 
 
+def brute_seen_before(pairs):
+    """Line numbers to cut by document, every window against all earlier places with its content, extended line by line."""
+    rows = []
+    for i, t in pairs:
+        lines = [(k, x.strip(" \t\n\x0b\f\r"), len(re.findall(r"[^\x20\x09-\x0D]+", x))) for k, x in enumerate((t or "").split("\n"))]
+        rows.append((i, [x for x in lines if x[2]]))
+    places, cut = {}, {i: set() for i, _ in pairs}
+    for n, (i, b) in enumerate(rows):
+        for k in range(len(b)):
+            ends = [j for j in range(k, min(k + 8, len(b))) if sum(x[2] for x in b[k : j + 1]) >= 50 or j == k + 7]
+            if not ends:
+                continue
+            seen = places.setdefault(tuple(x[1] for x in b[k : ends[0] + 1]), [])
+            for m, p in seen:
+                a, hi = rows[m][1], 0
+                while k + hi < len(b) and p + hi < len(a) and a[p + hi][1] == b[k + hi][1]:
+                    hi += 1
+                lo = 0
+                while k > lo and p > lo and a[p - lo - 1][1] == b[k - lo - 1][1]:
+                    lo += 1
+                cut[i].update(x[0] for x in b[k - lo : k + hi])
+            seen.append((n, k))
+    return {i: sorted(c) for i, c in cut.items()}
+
+
+def test_variants_of_passages_equal_brute_force(spark):
+    rnd = random.Random(5)
+    lines = [" ".join(f"l{k}w{j}" for j in range(rnd.choice([1, 3, 20, 60]))) for k in range(25)]
+    pairs = [(k, "\n".join(rnd.choice(["", "  ", *lines]) for _ in range(rnd.randrange(30)))) for k in range(60)]
+    passage = " ".join(f"p{k}" for k in range(60))
+    pairs += [(300, f"{passage}\nother"), *[(301 + k, f"{passage}\na b c d e\nown{k}") for k in range(3)], (310, "short\n" * 30), (311, None)]
+    got = {r["doc_id"]: list(r["removed"]) for r in line_dedup.dedup_lines(documents(spark, pairs), variants=True).collect()}
+    want = brute_seen_before(pairs)
+    assert got == want and want[301] == [0] and want[302] == want[303] == [0, 1]
+    old = brute_lines(pairs)
+    assert all(set(old[i, t][0]) <= set(want[i]) for i, t in pairs) and old[302, dict(pairs)[302]][0] == [0]
+
+
 def test_line_dedup_of_odd_rows(spark, odd, empty):
     got = line_dedup.dedup_lines(odd)
     assert got.count() == len(ODD) and got.columns == [*odd.columns, "n_lines", "removed"]
