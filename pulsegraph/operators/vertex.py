@@ -7,6 +7,7 @@ folder, which cuts the lineage; one count per round tells whether to go on.
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Callable
 from dataclasses import dataclass, field
 
@@ -31,9 +32,15 @@ def symmetric(edges: DataFrame, keys: list[str] = ()) -> DataFrame:
     return a.unionByName(plain.select(*keys, F.col("dst").alias("u"), F.col("src").alias("v"))).distinct()
 
 
+def rounds_up_to(most: int | None):
+    """Rounds without an end, or an error once most of them have not brought the values to rest."""
+    yield from itertools.count() if most is None else range(most)
+    raise RuntimeError(f"values still change after {most} rounds; raise max_rounds")
+
+
 def run_vertex_program(
     vertices: DataFrame, edges: DataFrame, initial: Column, gather: Column, combine: Callable[[str], Column], apply: Column, changed: Column,
-    max_rounds: int = 100, stats: VertexRunStats | None = None,
+    max_rounds: int | None = None, stats: VertexRunStats | None = None,
 ) -> DataFrame:
     """(id, value) after rounds of messages from vertices whose value changed.
 
@@ -43,7 +50,7 @@ def run_vertex_program(
     adj = symmetric(edges)
     state = stored(vertices.select("id", initial.alias("value")), "state")
     active = state
-    for _ in range(max_rounds):
+    for _ in rounds_up_to(max_rounds):
         sent = active.withColumnRenamed("id", "u").join(adj, "u").select(F.col("v").alias("id"), gather.alias("message"))
         received = sent.groupBy("id").agg(combine("message").alias("message"))
         moved = state.join(received, "id").withColumn("new", apply).where(changed).select("id", F.col("new").alias("value"))
@@ -83,14 +90,14 @@ def components(vertices: DataFrame, edges: DataFrame) -> DataFrame:
             return state
 
 
-def core_numbers(vertices: DataFrame, edges: DataFrame, max_rounds: int = 1000) -> DataFrame:
+def core_numbers(vertices: DataFrame, edges: DataFrame, max_rounds: int | None = None) -> DataFrame:
     """Core numbers: every vertex takes the largest h such that h neighbours have at least h, until nothing changes.
 
     Neighbours' values are counted by value before they are ordered, so a hub's task reads one row a value.
     """
     adj = symmetric(edges)
     state = stored(degrees(vertices, edges), "cores")
-    for _ in range(max_rounds):
+    for _ in rounds_up_to(max_rounds):
         values = adj.join(state.withColumnRenamed("id", "v"), "v").groupBy(F.col("u").alias("id"), "value").agg(F.count(F.lit(1)).alias("n"))
         above = W.partitionBy("id").orderBy(F.col("value").desc()).rowsBetween(W.unboundedPreceding, 0)
         best = values.withColumn("m", F.least("value", F.sum("n").over(above))).groupBy("id").agg(F.max("m").alias("h"))
@@ -191,7 +198,7 @@ def clique_levels(edges: DataFrame, keys: list[str], floor: int = 0, max_rows: i
         level = grown
 
 
-def grow_clique_vertex(edges: DataFrame, seeds: DataFrame, keys: list[str], max_rounds: int = 200, stats: VertexRunStats | None = None) -> DataFrame:
+def grow_clique_vertex(edges: DataFrame, seeds: DataFrame, keys: list[str], max_rounds: int | None = None, stats: VertexRunStats | None = None) -> DataFrame:
     """keys, x, size: the largest clique that holds x, for many seeds (keys, x) at once, by the vertex program.
 
     Every vertex u keeps cliques that hold x and u, at first {x} at x. A round unites the cliques of changed neighbours at u,
@@ -206,7 +213,7 @@ def grow_clique_vertex(edges: DataFrame, seeds: DataFrame, keys: list[str], max_
     spot = [*keys, "x", "u", "clique"]
     delta = stored(seeds.select(*keys, "x", F.col("x").alias("u"), F.array("x").alias("clique")).distinct(), "delta")
     known = delta
-    for _ in range(max_rounds):
+    for _ in rounds_up_to(max_rounds):
         sent = delta.withColumnRenamed("u", "v").join(adj, [*keys, "v"]).select(*spot)
         here = sent.join(ego, [*keys, "x", "u"], "left_semi").dropDuplicates(spot).join(nbrs, [*keys, "u"])
         fit = here.where(~F.array_contains("clique", F.col("u")) & (F.size(F.array_intersect("clique", "nbrs")) == F.size("clique")))

@@ -185,6 +185,17 @@ def test_graph_model_versions(spark):
     assert model.run("max_clique").first()["value"] == 2
 
 
+def test_unfinished_rounds_are_no_result(spark):
+    vertices = spark.createDataFrame([(k,) for k in range(7)], "id long")
+    path = spark.createDataFrame([(k, k + 1) for k in range(6)], "src long, dst long")
+    with pytest.raises(RuntimeError, match="2 rounds"):
+        V.core_numbers(vertices, path, max_rounds=2)
+    labels = (F.col("id"), F.col("value"), F.min, F.least("value", "message"), F.col("new") < F.col("value"))
+    with pytest.raises(RuntimeError, match="2 rounds"):
+        V.run_vertex_program(vertices, path, *labels, max_rounds=2)
+    assert {r["value"] for r in V.run_vertex_program(vertices, path, *labels).collect()} == {0}
+
+
 def test_core_numbers_equal_peeling(spark):
     rnd = random.Random(8)
     edges = random_edges(rnd, 25, 70)
