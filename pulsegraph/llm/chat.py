@@ -43,21 +43,33 @@ def unescape(text: str) -> str:
     return re.sub(r"\\(.)", r"\1", text, flags=re.DOTALL)
 
 
-def fold(messages: list[list], kind: str, turn, role: str, text: str) -> None:
-    """Apply one event to a list of [turn, role, text]."""
-    at = next((k for k in range(len(messages) - 1, -1, -1) if messages[k][0] == turn), None)
-    if kind == "message" or (kind == "delta" and at is None):
-        messages.append([turn, role, text])
-    elif kind == "delta":
-        messages[at][2] += text
-    elif kind in ("edit", "regenerate"):
-        if at is not None:
-            messages[at][2] = text
-    elif kind == "delete":
-        if at is not None:
-            del messages[at]
-    else:
-        raise ValueError(f"unknown event {kind!r}")
+class Transcript:
+    """The messages that a conversation's events lead to. A turn's latest message is found by the turn's own list of places, and
+    pieces of a text are joined at the end, so an event costs the same however long the conversation is."""
+
+    def __init__(self):
+        self.rows: list[list | None] = []  # [turn, role, pieces of text]; None where one was deleted
+        self.places: dict[int | None, list[int]] = {}
+
+    def apply(self, kind: str, turn, role: str, text: str) -> None:
+        places = self.places.setdefault(turn, [])
+        if kind == "message" or (kind == "delta" and not places):
+            places.append(len(self.rows))
+            self.rows.append([turn, role, [text]])
+        elif kind == "delta":
+            self.rows[places[-1]][2].append(text)
+        elif kind in ("edit", "regenerate"):
+            if places:
+                self.rows[places[-1]][2] = [text]
+        elif kind == "delete":
+            if places:
+                self.rows[places.pop()] = None
+        else:
+            raise ValueError(f"unknown event {kind!r}")
+
+    def messages(self) -> list[list]:
+        """[turn, role, text] of what is left, in order."""
+        return [[turn, role, "".join(pieces)] for turn, role, pieces in filter(None, self.rows)]
 
 
 def render(messages: list[list], learned: str = LEARNED_ROLE) -> tuple[str, list[tuple[int, int]]]:
@@ -95,10 +107,10 @@ def format_conversations(events: DataFrame, learned: str = LEARNED_ROLE) -> Data
     """conv_id, formatted, loss_spans from events(conv_id, seq, kind, turn, role, text)."""
 
     def run(batches):
-        held, current, started, done = [], None, False, []
+        held, current, started, done = Transcript(), None, False, []
 
         def finished():
-            text, spans = render(held, learned)
+            text, spans = render(held.messages(), learned)
             return {"conv_id": current, "formatted": text, "loss_spans": [{"start": a, "end": b} for a, b in spans]}
 
         for batch in batches:
@@ -109,8 +121,8 @@ def format_conversations(events: DataFrame, learned: str = LEARNED_ROLE) -> Data
                         if len(done) >= _ROWS_AT_ONCE:
                             yield pa.RecordBatch.from_pylist(done, schema=_FORMATTED)
                             done = []
-                    held, current, started = [], conv, True
-                fold(held, kind, turn, role, text)
+                    held, current, started = Transcript(), conv, True
+                held.apply(kind, turn, role, text)
         if started:
             done.append(finished())
         yield pa.RecordBatch.from_pylist(done, schema=_FORMATTED)

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import atexit
 import ctypes
+import functools
 import gc
 import shutil
 import tempfile
@@ -25,16 +26,54 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def scratch_dir(spark: SparkSession) -> str:
-    """The shared folder of spark.checkpoint.dir; a folder of our own only where that is unset."""
-    base = spark.conf.get("spark.checkpoint.dir", None)
+    """The shared folder of spark.checkpoint.dir, else the context's checkpoint folder. Where neither is set a folder of our own
+    is used, in local mode only: machines of a cluster would not see each other's files."""
+    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if base:
         return f"{base.rstrip('/')}/pulsegraph"
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
     if not _local_dirs:
         _local_dirs.append(tempfile.mkdtemp(prefix="pulsegraph-"))
         atexit.register(shutil.rmtree, _local_dirs[0], True)
     return f"file://{_local_dirs[0]}"
 
 
+#: what hold() and materialize() made inside the calls of owning functions that are running
+_scopes: list[list[DataFrame]] = []
+
+
+def _noted(df: DataFrame) -> DataFrame:
+    if _scopes:
+        _scopes[-1].append(df)
+    return df
+
+
+def owning(fn):
+    """fn, with all tables that it holds or writes listed in its result, so that release() can free them after use."""
+
+    @functools.wraps(fn)
+    def run(*args, **named):
+        _scopes.append([])
+        try:
+            out = fn(*args, **named)
+        finally:
+            made = _scopes.pop()
+            if _scopes:
+                _scopes[-1].extend(made)
+        out._made = made
+        return out
+
+    return run
+
+
+def release(df: DataFrame) -> None:
+    """Free the disk that the result of an owning function rests on; df can't be read any more."""
+    for table in getattr(df, "_made", ()):
+        drop_scratch(table)
+    df._made = []
+
+
 def materialize(df: DataFrame, label: str) -> DataFrame:
     """Write df to the shared folder and read it back: lineage ends there and a lost executor loses nothing."""
     spark = df.sparkSession
@@ -42,13 +81,13 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._scratch_path = path  # lets drop_scratch() free rounds that are no longer read
-    return out
+    return _noted(out)
 
 
 def hold(df: DataFrame) -> DataFrame:
     """Keep df on the executors' disks once it is computed, for tables that later steps read again. Its lineage stays, so
     parts that go with an executor are computed again."""
-    return df.persist(StorageLevel.DISK_ONLY)
+    return _noted(df.persist(StorageLevel.DISK_ONLY))
 
 
 def drop_scratch(df: DataFrame | None) -> None:
@@ -57,6 +96,7 @@ def drop_scratch(df: DataFrame | None) -> None:
         df.unpersist()
     path = getattr(df, "_scratch_path", None)
     if path:
+        df._scratch_path = None
         spark = df.sparkSession
         target = spark._jvm.org.apache.hadoop.fs.Path(path)
         target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
@@ -71,6 +111,11 @@ def within_bound(keys: DataFrame) -> DataFrame:
     return F.broadcast(keys) if keys.count() <= BROADCAST_ROWS else keys
 
 
+def packed(docs: DataFrame) -> Column:
+    """All columns of docs as one struct, so that no column of a caller can clash with one that an operator adds."""
+    return F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
+
+
 def ascii_lower(text: Column) -> Column:
     return F.translate(text, ASCII_UPPER, ASCII_LOWER)
 
@@ -119,10 +164,10 @@ def slices(batches, rows: int):
 CACHE_WORDS = 100_000
 
 
-def text_chunks(batches, limit: int):
-    """Cut Arrow batches whose last column is the text into pieces of about limit bytes of text, one row at least."""
+def text_chunks(batches, limit: int, column: int = -1):
+    """Cut Arrow batches into pieces of about limit bytes of text (the last column, or the one given), one row at least."""
     for batch in batches:
-        texts = batch.column(batch.num_columns - 1)
+        texts = batch.column(column % batch.num_columns)
         begin = size = 0
         for row in range(batch.num_rows):
             length = len(texts[row].as_buffer() or b"") if texts[row].is_valid else 0
