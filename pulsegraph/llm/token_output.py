@@ -3,13 +3,13 @@
 Documents in the order of doc_id form one stream of token ids, an end mark after each document; sequence s is the stream's
 s-th run of `length` ids. A keyed Feistel network over the next even power of two, walked until it falls below the number of
 sequences, is a permutation of 0..N-1 and gives every sequence its slot in training order without a sort or a table of
-random numbers. Slots are dense, so the shard of a slot is known by division: rows are dealt by shard and no sample is
-needed. All sequences take `length` times 2 bytes, so slot and byte offset follow from each other and a reader can stop and
-go on at any slot.
+random numbers. Slots are dense, so the shard of a slot is known by division: runs of shards are dealt to at most MAX_PARTS
+partitions, sorted there, and no sample is needed. All sequences take `length` times 2 bytes, so slot and byte offset follow from
+each other and a reader can stop and go on at any slot.
 
-Passes: documents are range-partitioned by doc_id and tokenised once, with counts that start at each partition; the token
-counts of partitions, one row each, give the partitions' places in the stream; pieces of documents travel to their slot's
-shard and are joined there.
+Passes: documents are range-partitioned by doc_id (rows that are equal in all are split as well) and tokenised once, with counts
+that start at each partition; the token counts of partitions, one row each, give the partitions' places in the stream; pieces of
+documents travel to their slot's shard and are joined there.
 
 Defined cases: null and empty texts give an end mark only; equal rows are written as often as they occur, null ids first;
 the last sequence is filled up with end marks and its n_tokens says where the stream ends; an empty table gives no rows;
@@ -20,13 +20,15 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import json
+
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialize, read_table, slices, text_chunks, tidy
+from .common import materialize, owning, read_table, slices, text_chunks, tidy
 
 TOKENIZER = "/opt/tokenizers/byte_bpe_multi_50k.tiktoken"
 # Fixed value: the pattern that cuts texts into pieces for byte-level BPE vocabularies of this family.
@@ -38,6 +40,8 @@ KEY = 0x5EED
 ROUNDS = 6
 CHUNK_BYTES = 1 << 20
 ROWS_AT_ONCE = 500
+#: partitions that shards are dealt to; with more shards than that each partition takes a run of them
+MAX_PARTS = 50_000
 MAX_VOCABULARY_BYTES = 16 << 20
 
 
@@ -100,11 +104,13 @@ def tokenized(docs: DataFrame, vocabulary: bytes) -> DataFrame:
                 names=["part", "start", "doc_id", "n_tokens", "ids"],
             )
 
-    ordered = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text", F.xxhash64("text").alias("tie"))
-    ordered = ordered.repartitionByRange("doc_id", "tie").sortWithinPartitions("doc_id", "tie", "text").select("doc_id", "text")
+    # the last key splits rows that are equal in id and text, whose order does not matter
+    ordered = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text", F.xxhash64("text").alias("tie"), F.monotonically_increasing_id().alias("nth"))
+    ordered = ordered.repartitionByRange("doc_id", "tie", "nth").sortWithinPartitions("doc_id", "tie", "text").select("doc_id", "text")
     return ordered.mapInArrow(tidy(encode), "part int, start bigint, doc_id bigint, n_tokens bigint, ids binary")
 
 
+@owning
 def token_sequences(
     docs: DataFrame, length: int = LENGTH, shard_sequences: int = SHARD_SEQUENCES, key: int = KEY, tokenizer: str = TOKENIZER
 ) -> DataFrame:
@@ -117,6 +123,7 @@ def token_sequences(
         total += ends[part]
     n_sequences = -(-total // length)
     shards = max(1, -(-n_sequences // shard_sequences))
+    parts = min(shards, MAX_PARTS)
 
     def pieces(batches):
         for batch in slices(batches, ROWS_AT_ONCE):
@@ -133,9 +140,9 @@ def token_sequences(
             sequence = np.array(columns[0], np.int64)
             slot = feistel(sequence, n_sequences, key) if len(sequence) else sequence
             yield pa.RecordBatch.from_arrays(
-                [pa.array((slot // shard_sequences).astype(np.int32)), pa.array(slot), pa.array(sequence), pa.array(columns[1], pa.int32()),
+                [pa.array((slot // shard_sequences * parts // shards).astype(np.int32)), pa.array(slot), pa.array(sequence), pa.array(columns[1], pa.int32()),
                  pa.array(columns[2], pa.int64()), pa.array(columns[3], pa.binary())],
-                names=["shard", "slot", "sequence", "begin", "doc_id", "piece"],
+                names=["part", "slot", "sequence", "begin", "doc_id", "piece"],
             )
 
     def joined(batches):
@@ -152,8 +159,8 @@ def token_sequences(
         if held:
             yield pa.RecordBatch.from_pylist([sequence_row(held, length, shard_sequences)], schema=SEQUENCE_ARROW)
 
-    cut = tokens.mapInArrow(tidy(pieces), "shard int, slot bigint, sequence bigint, begin int, doc_id bigint, piece binary")
-    dealt = cut.repartitionById(shards, F.col("shard")).sortWithinPartitions("slot", "begin")
+    cut = tokens.mapInArrow(tidy(pieces), "part int, slot bigint, sequence bigint, begin int, doc_id bigint, piece binary")
+    dealt = cut.repartitionById(parts, F.col("part")).sortWithinPartitions("slot", "begin")
     return dealt.mapInArrow(tidy(joined), SEQUENCE_SCHEMA)
 
 
@@ -188,11 +195,16 @@ def sequence_row(held: list[dict], length: int, shard_sequences: int) -> dict:
     }
 
 
-def write_shards(sequences: DataFrame, folder: str, length: int = LENGTH) -> DataFrame:
+_MANIFEST = pa.schema([("shard", pa.int32()), ("file", pa.string()), ("n_sequences", pa.int64()), ("bytes", pa.int64()), ("sha256", pa.string())])
+
+
+def write_shards(sequences: DataFrame, folder: str) -> DataFrame:
     """Write each shard to folder (any address that pyarrow.fs knows and all executors reach) and return the manifest.
 
-    A shard is written under another name and moved when complete; one that is there with the right size stays, so a run
-    that broke off goes on with what is missing.
+    Rows are dealt by shard here, however they come, and one shard at a time is held in memory. Its digest is known before
+    anything is written: a shard stays as it is if its note (a small file beside it, written last) has the same digest and the
+    file has the right size, so a run that broke off goes on with what is missing, and data or keys that changed are written
+    anew. Files are written under another name and moved when complete. Shards of an earlier, longer run are not in the manifest.
     """
 
     def write(batches):
@@ -200,48 +212,59 @@ def write_shards(sequences: DataFrame, folder: str, length: int = LENGTH) -> Dat
 
         store, root = fs.FileSystem.from_uri(folder)
         store.create_dir(root, recursive=True)
-        out, name, count, digest, shard = None, None, 0, None, None
-
-        def finish():
-            out.close()
-            final = f"{root}/shard-{shard:08d}.bin"
-            there = store.get_file_info(final)
-            if there.is_file and there.size == count * length * 2:
-                store.delete_file(name)
-            else:
-                store.move(name, final)
-            return {"shard": shard, "file": final, "n_sequences": count, "bytes": count * length * 2, "sha256": digest.hexdigest()}
+        attempt = TaskContext.get().taskAttemptId()
+
+        def put(name: str, data: bytes) -> None:
+            with store.open_output_stream(f"{root}/.{name}.{attempt}") as out:
+                out.write(data)
+            store.move(f"{root}/.{name}.{attempt}", f"{root}/{name}")
+
+        def finish(shard: int, held: list[bytes]) -> dict:
+            data, name = b"".join(held), f"shard-{shard:08d}"
+            entry = {"shard": shard, "file": f"{root}/{name}.bin", "n_sequences": len(held), "bytes": len(data), "sha256": hashlib.sha256(data).hexdigest()}
+            there, noted = store.get_file_info([f"{root}/{name}.bin", f"{root}/{name}.json"])
+            if noted.is_file:
+                with store.open_input_stream(noted.path) as f:
+                    said = f.read().decode(errors="replace")
+                if there.is_file and there.size == len(data) and said == json.dumps(entry):
+                    return entry
+                store.delete_file(noted.path)
+            put(f"{name}.bin", data)
+            put(f"{name}.json", json.dumps(entry).encode())
+            return entry
+
+        shard, held, done = None, [], []
+        for batch in slices(batches, ROWS_AT_ONCE):
+            for number, tokens in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                if number != shard:
+                    if held:
+                        done.append(finish(shard, held))
+                    shard, held = number, []
+                held.append(tokens)
+        if held:
+            done.append(finish(shard, held))
+        yield pa.RecordBatch.from_pylist(done, schema=_MANIFEST)
 
-        done = []
-        for batch in batches:
-            for row in batch.to_pylist():
-                if row["shard"] != shard:
-                    if out:
-                        done.append(finish())
-                    shard, count, digest = row["shard"], 0, hashlib.sha256()
-                    name = f"{root}/.shard-{shard:08d}.{TaskContext.get().taskAttemptId()}"
-                    out = store.open_output_stream(name)
-                out.write(row["tokens"])
-                digest.update(row["tokens"])
-                count += 1
-        if out:
-            done.append(finish())
-        schema = pa.schema([("shard", pa.int32()), ("file", pa.string()), ("n_sequences", pa.int64()), ("bytes", pa.int64()), ("sha256", pa.string())])
-        yield pa.RecordBatch.from_pylist(done, schema=schema)
-
-    return sequences.select("shard", "tokens").mapInArrow(write, "shard int, file string, n_sequences bigint, bytes bigint, sha256 string")
+    dealt = sequences.select("shard", "slot", "tokens").repartition("shard").sortWithinPartitions("shard", "slot")
+    return dealt.select("shard", "tokens").mapInArrow(tidy(write), "shard int, file string, n_sequences bigint, bytes bigint, sha256 string")
 
 
 def read_slots(folder: str, first: int, count: int, length: int = LENGTH, shard_sequences: int = SHARD_SEQUENCES):
-    """Token ids of the slots from first on, for a reader that starts or goes on anywhere."""
+    """Token ids of the slots from first on, for a reader that starts or goes on anywhere; each shard is opened once."""
     from pyarrow import fs
 
     store, root = fs.FileSystem.from_uri(folder)
-    for slot in range(first, first + count):
-        with store.open_input_file(f"{root}/shard-{slot // shard_sequences:08d}.bin") as f:
-            f.seek(slot % shard_sequences * length * 2)
-            yield np.frombuffer(f.read(length * 2), "<u2")
-
-
+    stride = length * 2
+    while count > 0:
+        shard, place = divmod(first, shard_sequences)
+        here = min(count, shard_sequences - place)
+        with store.open_input_file(f"{root}/shard-{shard:08d}.bin") as f:
+            f.seek(place * stride)
+            for _ in range(here):
+                yield np.frombuffer(f.read(stride), "<u2")
+        first, count = first + here, count - here
+
+
+@owning
 def op1_token_output(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_sequences(read_table(spark, sf_dir, "documents"))

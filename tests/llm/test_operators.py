@@ -88,7 +88,7 @@ def test_token_sequences_of_nothing(spark, empty):
 def test_shards_are_written_read_and_resumed(spark, odd, tmp_path):
     seqs = token_output.token_sequences(odd, length=64, shard_sequences=50).cache()
     folder = f"file://{tmp_path}/shards"
-    done = token_output.write_shards(seqs, folder, length=64).collect()
+    done = token_output.write_shards(seqs, folder).collect()
     want = {r["slot"]: r["tokens"] for r in seqs.collect()}
     assert sum(r["n_sequences"] for r in done) == len(want)
     got = list(token_output.read_slots(folder, 45, 10, length=64, shard_sequences=50))
@@ -96,10 +96,58 @@ def test_shards_are_written_read_and_resumed(spark, odd, tmp_path):
     first = tmp_path / "shards" / "shard-00000000.bin"
     before = first.stat().st_mtime_ns
     (tmp_path / "shards" / "shard-00000001.bin").unlink()
-    again = token_output.write_shards(seqs, folder, length=64).collect()
+    again = token_output.write_shards(seqs, folder).collect()
     assert first.stat().st_mtime_ns == before and sorted(again) == sorted(done)
 
 
+def test_shards_follow_changed_data_and_split_input(spark, odd, tmp_path):
+    """Another key, other data and rows in any partitions: what is written is what the manifest says."""
+    folder = f"file://{tmp_path}/shards"
+    digests = []
+    for key, docs in ((1, odd), (2, odd), (2, odd.where("doc_id is null or doc_id < 8")), (2, odd)):
+        seqs = token_output.token_sequences(docs, length=64, shard_sequences=50, key=key)
+        done = token_output.write_shards(seqs.repartition(7).cache(), folder).collect()
+        digests.append({r["shard"]: r["sha256"] for r in done})
+        by_shard = {}
+        for r in sorted(seqs.collect(), key=lambda r: r["slot"]):
+            by_shard[r["shard"]] = by_shard.get(r["shard"], b"") + bytes(r["tokens"])
+        assert len(by_shard) > 2 and {k: hashlib.sha256(v).hexdigest() for k, v in by_shard.items()} == digests[-1]
+        for r in done:
+            assert (tmp_path / "shards" / f"shard-{r['shard']:08d}.bin").read_bytes() == by_shard[r["shard"]]
+    assert digests[1] == digests[3] and digests[0] != digests[1] != digests[2]
+    assert not [p for p in (tmp_path / "shards").iterdir() if p.name.startswith(".shard")]
+
+
+def plain_slot(value, size, key, rounds):
+    """The network with plain integers, walked until it lands below size."""
+    half = max(1, (max(size - 1, 1).bit_length() + 1) // 2)
+    low = 2**64 - 1
+    while True:
+        left, right = value >> half, value % 2**half
+        for r in range(rounds):
+            x = right ^ int.from_bytes(hashlib.sha256(f"{key}:{r}".encode()).digest()[:8], "little")
+            x = x * 0x9E3779B97F4A7C15 & low
+            x = (x ^ x >> 29) * 0xBF58476D1CE4E5B9 & low
+            left, right = right, left ^ (x ^ x >> 32) % 2**half
+        value = left << half | right
+        if value < size:
+            return value
+
+
+def test_token_query_equals_brute_force(spark):
+    docs = sorted(spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text").collect())
+    enc = token_output.encoder(token_output.read_vocabulary())
+    stream = [t for d in docs for t in [*enc.encode_ordinary(d["text"] or ""), token_output.END]]
+    size = -(-len(stream) // 1024)
+    want = {}
+    for s in range(size):
+        ids = stream[s * 1024 : (s + 1) * 1024]
+        slot = plain_slot(s, size, token_output.KEY, token_output.ROUNDS)
+        want[slot] = (slot // 8192, slot % 8192 * 2048, s, len(ids), np.array(ids + [token_output.END] * (1024 - len(ids)), "<u2").tobytes())
+    got = token_output.op1_token_output(spark, SF).collect()
+    assert {r["slot"]: (r["shard"], r["byte_offset"], r["sequence"], r["n_tokens"], bytes(r["tokens"])) for r in got} == want and len(got) == size
+
+
 # ------------------------------------------------------------------ 2
 def brute_contamination(pairs, items):
     words = lambda t: re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
