@@ -20,12 +20,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ALNUM_WORDS, hold, materialize, read_table, text_chunks, tidy, within_bound
+from .common import ALNUM_WORDS, hold, materialize, owning, packed, read_table, text_chunks, tidy, within_bound
 
 WINDOW = 13
 SEGMENT_BYTES = 4 << 20
 #: phrases are sent to all tasks in blocks of at most so many words; more words make more blocks
 BLOCK_WORDS = 2_000_000
+#: words of windows that the driver holds; a larger query set is an error, to be given in several runs
+MAX_QUERY_WORDS = 50_000_000
 SEGMENT_SCHEMA = "doc_ids array<bigint>, marks array<bigint>, n_words array<int>, terms array<binary>, counts array<int>, postings array<int>"
 RESULT = ["doc_id", "mark", "n_words", "n_hit", "spans", "items"]
 MATCH_SCHEMA = "segment bigint, ordinal int, doc_id bigint, mark bigint, n_words bigint, n_hit bigint, spans array<struct<start:int,end:int>>, items array<string>"
@@ -134,17 +136,32 @@ def segments_of(batches):
             yield Segment(batch, row)
 
 
-def benchmark_windows(benchmark: DataFrame, width: int = WINDOW) -> list[tuple[tuple[bytes, ...], list[str]]]:
-    """Distinct windows of the stated query set, with the items that have them."""
+def benchmark_windows(benchmark: DataFrame, width: int = WINDOW, most: int = MAX_QUERY_WORDS) -> list[tuple[tuple[bytes, ...], list[str]]]:
+    """Distinct windows of the stated query set, with the items that have them; an error if they hold more than most words."""
     windows: dict[tuple[bytes, ...], dict[str, None]] = {}
+    held = 0
     rows = benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("null")), F.col("text").cast("binary"))
     for item, text in rows.toLocalIterator():
         found = words_of(bytes(text) if text is not None else None)
         for begin in range(max(1, len(found) - width + 1)) if found else ():
-            windows.setdefault(tuple(found[begin : begin + width]), {})[item] = None
+            window = tuple(found[begin : begin + width])
+            if window not in windows:
+                held += len(window)
+                if held > most:
+                    raise ValueError(f"windows of more than {most} words; search for the benchmark in parts")
+            windows.setdefault(window, {})[item] = None
     return [(w, list(items)) for w, items in windows.items()]
 
 
+def by_rarest_term(queries: list) -> dict[bytes, list]:
+    """Queries (ordered terms, length, items) by the first of their terms, from the rarest term on."""
+    out: dict[bytes, list] = {}
+    for q in queries:
+        out.setdefault(q[0][0][0], []).append(q)
+    return out
+
+
+@owning
 def find_contamination(docs: DataFrame, benchmark: DataFrame, width: int = WINDOW) -> DataFrame:
     """Per row of docs: doc_id, mark (a hash of the text), n_words, n_hit (words inside any occurrence of a window), the merged spans of hit words
     and the items with occurring windows."""
@@ -167,7 +184,7 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, width: int = WINDO
         size += q[1]
 
     def match(block: list) -> DataFrame:
-        sent = spark.sparkContext.broadcast(block)
+        sent = spark.sparkContext.broadcast(by_rarest_term(block))
 
         def run(batches):
             for segment in segments_of(batches):
@@ -199,18 +216,21 @@ def united(spans: str):
     return F.aggregate(spans, F.array().cast(kind), add)
 
 
-def matched(segment: Segment, queries) -> pa.RecordBatch:
+def matched(segment: Segment, queries: dict[bytes, list]) -> pa.RecordBatch:
     edges = np.zeros(segment.starts[-1] + 1, np.int32)
     items: dict[int, set[str]] = {}
-    for ordered, length, names in queries:
-        if ordered[0][0] not in segment.lists:
+    # only windows whose rarest term the segment has are looked at: a lookup for each of the shorter list of terms
+    few, many = sorted((segment.lists, queries), key=len)
+    for term in few:
+        if term not in many:
             continue
-        starts = segment.phrase(ordered)
-        if len(starts):
-            np.add.at(edges, starts, 1)
-            np.add.at(edges, starts + length, -1)
-            for doc in set(segment.document(starts).tolist()):
-                items.setdefault(doc, set()).update(names)
+        for ordered, length, names in queries[term]:
+            starts = segment.phrase(ordered)
+            if len(starts):
+                np.add.at(edges, starts, 1)
+                np.add.at(edges, starts + length, -1)
+                for doc in set(segment.document(starts).tolist()):
+                    items.setdefault(doc, set()).update(names)
     hit = np.cumsum(edges) > 0
     change = np.flatnonzero(np.diff(np.concatenate([[False], hit, [False]]).astype(np.int8)))
     spans: dict[int, list[dict]] = {}
@@ -236,8 +256,11 @@ def matched(segment: Segment, queries) -> pa.RecordBatch:
 def search_index(index: DataFrame, queries: dict[str, tuple[str, str, int]]) -> DataFrame:
     """Phrase and proximity search: name -> (kind, text, slop), kind "phrase" or "near". Rows: query, doc_id, position."""
     plan = [(name, kind, words_of(text.encode()), slop) for name, (kind, text, slop) in queries.items()]
-    wanted = index.sparkSession.createDataFrame([(w,) for w in {w for p in plan for w in p[2]}] or [(b"",)], "term binary")
-    totals = {bytes(r["term"]): r["n"] for r in term_counts(index).join(F.broadcast(wanted), "term", "left_semi").collect()}
+    terms = {w for p in plan for w in p[2]}
+    if len(terms) > MAX_QUERY_WORDS:
+        raise ValueError(f"queries of more than {MAX_QUERY_WORDS} terms; search in parts")
+    wanted = index.sparkSession.createDataFrame([(w,) for w in terms] or [(b"",)], "term binary")
+    totals = {bytes(r["term"]): r["n"] for r in term_counts(index).join(within_bound(wanted), "term", "left_semi").collect()}
 
     def run(batches):
         for segment in segments_of(batches):
@@ -259,14 +282,17 @@ def is_contaminated(n_hit: str = "n_hit", n_words: str = "n_words"):
     return (F.col(n_hit) > 0) & (20 * F.col(n_hit) >= F.col(n_words))
 
 
+@owning
 def clean_documents(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """The rows of docs, with all their columns, that are not contaminated."""
-    bad = find_contamination(docs, benchmark).where(is_contaminated()).select(F.col("doc_id").alias("_bad_id"), F.col("mark").alias("_bad_mark")).distinct()
-    bad = within_bound(hold(bad))
-    same = docs["doc_id"].cast("bigint").eqNullSafe(F.col("_bad_id")) & (F.xxhash64(docs["text"]) == F.col("_bad_mark"))
-    return docs.join(bad, same, "left_anti")
+    """The rows of docs, with all their columns, whatever their names, that are not contaminated. Null and blank texts stay, equal
+    rows go or stay together, an empty benchmark drops nothing, an empty table gives no rows."""
+    bad = find_contamination(docs, benchmark).where(is_contaminated()).select(F.col("doc_id").alias("bad_id"), F.col("mark").alias("bad_mark")).distinct()
+    rows = docs.select(packed(docs), F.col("doc_id").cast("bigint").alias("doc_id"), F.xxhash64("text").alias("mark"))
+    same = F.col("doc_id").eqNullSafe(F.col("bad_id")) & (F.col("mark") == F.col("bad_mark"))
+    return rows.join(within_bound(hold(bad)), same, "left_anti").select("row.*")
 
 
+@owning
 def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = find_contamination(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
     return found.select(
