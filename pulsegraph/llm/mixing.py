@@ -9,11 +9,15 @@ half's share of each source is one draw from the multivariate hypergeometric dis
 distributed as if all blocks had been shuffled together. The shards draw disjoint runs of each source's permuted blocks and are
 shuffled locally. Rows meet the plan by (source, block): a source with a third of all rows is spread over all of its blocks.
 
-The plan has at most PLAN_ENTRIES entries and one more a source, and is made on the driver from as many sums; the rows stay in
-DataFrame operations. Everything depends on the rows and the seed only, so a rerun gives the same mix.
+There are as many shards as words to write ask for, SHARD_WORDS each, up to MAX_SHARDS; a shard of more words is written in parts
+by a hash of its rows, each shuffled by itself, so that no task writes much more than SHARD_WORDS until MAX_PARTS tasks are
+reached. The plan has at most PLAN_ENTRIES entries and one more a source, for at most MAX_SOURCES sources (more are an error), and
+is made on the driver from as many sums; the rows stay in DataFrame operations. Everything depends on the rows and the seed only,
+so a rerun gives the same mix.
 
 Defined cases: null text has size 0; a null source is a source of its own, last in order; a null doc_id is hashed as a value of
-its own; equal rows lie in one block and are taken alike; an empty table gives no rows; other columns are kept or ignored.
+its own; rows of equal doc_id and text lie in one block and are taken alike; an empty table gives no rows; other columns are kept
+or ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -27,17 +31,20 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .common import materialize, read_table
+from .common import materialize, owning, packed, read_table
 
 # Weights of the sources in code-point order, repeating; the share of all words; the most passes over a source.
 WEIGHTS = (5, 2, 1)
 VOLUME = 1.5
 MAX_PASSES = 2
-SHARDS = 64
 SEED = 20_240
 MAX_BLOCKS = 4_096
 MAX_SWAPS = 4
 PLAN_ENTRIES = 1 << 18
+MAX_SOURCES = 1 << 20
+SHARD_WORDS = 1 << 22
+MAX_SHARDS = 4_096
+MAX_PARTS = 1 << 16
 WORD = r"[^\x20\x09-\x0D]+"
 
 
@@ -45,13 +52,18 @@ def word_count(text: str = "text") -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("bigint")
 
 
-def block_of(blocks: Column, doc_id: str = "doc_id") -> Column:
-    return F.pmod(F.xxhash64(F.col(doc_id).cast("bigint"), F.lit(SEED)), blocks).cast("int")
+def block_of(blocks: Column) -> Column:
+    return F.pmod(F.xxhash64("doc_id", "mark", F.lit(SEED)), blocks).cast("int")
 
 
-def place_of(doc_id: str = "doc_id") -> Column:
+def place_of() -> Column:
     """A document's place inside its block, by a hash that does not depend on the block's."""
-    return F.xxhash64(F.lit(SEED), F.col(doc_id).cast("bigint"))
+    return F.xxhash64(F.lit(SEED), "doc_id", "mark")
+
+
+def _keyed(docs: DataFrame, *more: Column) -> DataFrame:
+    """What a row meets the plan by: doc_id, mark (a hash of the text) and source, with more columns of the caller's choice."""
+    return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.xxhash64("text").alias("mark"), F.col("source").cast("string").alias("source"), *more)
 
 
 def block_counts(rows: list[int]) -> list[int]:
@@ -133,27 +145,59 @@ def drawn_blocks(words: list[int], longest: list[int], target: float, order: ran
     return drawn + last, 0.0
 
 
-def split_quotas(quotas: np.ndarray, shards: int, draw: np.random.Generator) -> list[np.ndarray]:
-    """Block counts by source for each shard, from the tree's root down."""
+def quota_leaves(quotas: np.ndarray, shards: int, draw: np.random.Generator, names: np.ndarray | None = None):
+    """The tree from its root down: (sources, block counts) of one shard after the other. Nodes hold the sources only that have
+    blocks left, so all leaves together are no longer than the quotas' sum."""
+    names = np.arange(len(quotas)) if names is None else names
+    some = quotas > 0
+    names, quotas = names[some], quotas[some]
     if shards == 1:
-        return [quotas]
+        yield names, quotas
+        return
     left = shards // 2
     take = int(quotas.sum()) * left // shards
     part = draw.multivariate_hypergeometric(quotas, take, method="marginals") if take else np.zeros_like(quotas)
-    return split_quotas(part, left, draw) + split_quotas(quotas - part, shards - left, draw)
+    yield from quota_leaves(part, left, draw, names)
+    yield from quota_leaves(quotas - part, shards - left, draw, names)
+
+
+def split_quotas(quotas: np.ndarray, shards: int, draw: np.random.Generator) -> list[np.ndarray]:
+    """Block counts by source for each shard."""
+    out = []
+    for names, counts in quota_leaves(quotas, shards, draw):
+        out.append(np.zeros_like(quotas))
+        out[-1][names] = counts
+    return out
+
+
+def shard_parts(words: list[float], room: int = SHARD_WORDS, most: int = MAX_PARTS) -> list[tuple[int, int]]:
+    """(first part, number of parts) of each shard of so many words; the room of a part grows where there would be too many."""
+    while True:
+        parts = [max(1, -(-int(w) // room)) for w in words]
+        if sum(parts) <= max(most, len(words)):
+            break
+        room *= 2
+    return [(sum_before, n) for sum_before, n in zip(np.concatenate([[0], np.cumsum(parts)[:-1]]).astype(int).tolist(), parts, strict=True)] if parts else []
+
+
+_TO = "struct<shard:int,base:int,parts:int>"
 
 
-def mixing_plan(docs: DataFrame, shards: int = SHARDS, seed: int = SEED) -> tuple[DataFrame, DataFrame, tuple[int, int]]:
+def mixing_plan(sized: DataFrame, shards: int | None = None, seed: int = SEED) -> tuple[DataFrame, DataFrame, tuple[int, int, int]]:
     """(sources, entries, counts): source, source_size, target, blocks; source, block, shards (one entry per drawing), part (the
-    shard of a drawing that ends inside the block, or null) and cut (the last place that this one takes); rows of both."""
-    spark = docs.sparkSession
-    rows = {r["source"]: r["n"] for r in docs.groupBy("source").agg(F.count(F.lit(1)).alias("n")).collect()}
+    shard of a drawing that ends inside the block, or null) and cut (the last place that this one takes); rows of both, and the
+    number of parts that all shards are written in. A shard comes as (shard, base, parts)."""
+    spark = sized.sparkSession
+    found = sized.groupBy("source").agg(F.count(F.lit(1)).alias("n")).limit(MAX_SOURCES + 1).collect()
+    if len(found) > MAX_SOURCES:
+        raise ValueError(f"more than {MAX_SOURCES} sources; mix by coarser ones")
+    rows = {r["source"]: r["n"] for r in found}
     names = sorted(n for n in rows if n is not None) + [None] * (None in rows)
     blocks = dict(zip(names, block_counts([rows[n] for n in names]), strict=True))
     dealt = spark.createDataFrame(list(blocks.items()), "source string, blocks int")
-    sized = _joined(docs.withColumn("_source", F.col("source")), dealt, ["source"], len(names), "inner")
-    sized = sized.select("source", block_of(F.col("_plan_blocks")).alias("block"), place_of().alias("place"), "size")
-    sums = sized.groupBy("source", "block").agg(F.sum("size").alias("words"), F.max("size").alias("longest")).collect()
+    placed = _joined(sized, dealt, ["source"], len(names), "inner")
+    placed = placed.select("source", block_of(F.col("plan_blocks")).alias("block"), place_of().alias("place"), "size")
+    sums = placed.groupBy("source", "block").agg(F.sum("size").alias("words"), F.max("size").alias("longest")).collect()
     words = {name: [0] * blocks[name] for name in names}
     longest = {name: [0] * blocks[name] for name in names}
     for r in sums:
@@ -168,74 +212,92 @@ def mixing_plan(docs: DataFrame, shards: int = SHARDS, seed: int = SEED) -> tupl
         drawn.append(taken)
         if short:
             parts[name] = (taken[-1], short)
-    leaves = split_quotas(np.array([len(d) for d in drawn], np.int64), shards, np.random.Generator(np.random.PCG64(seed))) if names else []
-    cuts = _cuts(sized, parts)
-    entries: dict[tuple, tuple[list[int], int | None, int | None]] = {}
+    cuts = _cuts(placed, parts)
+    held = [[parts[name][1] if name in parts and k == len(d) - 1 else words[name][b] for k, b in enumerate(d)] for name, d in zip(names, drawn, strict=True)]
+    if shards is None:
+        shards = max(1, min(MAX_SHARDS, -(-int(sum(map(sum, held))) // SHARD_WORDS)))
+    dealt_to: list[list[int]] = [[] for _ in names]
+    for shard, (some, counts) in enumerate(quota_leaves(np.array([len(d) for d in drawn], np.int64), shards, np.random.Generator(np.random.PCG64(seed)))):
+        for s, n in zip(some.tolist(), counts.tolist(), strict=True):
+            dealt_to[s] += [shard] * n
+    load = [0.0] * shards
+    for d, h in zip(dealt_to, held, strict=True):
+        for shard, w in zip(d, h, strict=True):
+            load[shard] += w
+    room = shard_parts(load)
+    entries: dict[tuple, tuple[list, tuple | None, int | None]] = {}
     for s, name in enumerate(names):
-        dealt_to = [shard for shard, counts in enumerate(leaves) for _ in range(int(counts[s]))]
-        for k, (block, shard) in enumerate(zip(drawn[s], dealt_to, strict=True)):
+        for k, (block, shard) in enumerate(zip(drawn[s], dealt_to[s], strict=True)):
             whole, part, cut = entries.get((name, block), ([], None, None))
+            to = (shard, *room[shard])
             if name in parts and k == len(drawn[s]) - 1:
-                part, cut = shard, cuts.get(name)
+                part, cut = to, cuts.get(name)
             else:
-                whole.append(shard)
+                whole.append(to)
             entries[name, block] = (whole, part, cut)
     sources = spark.createDataFrame(list(zip(names, sizes, targets, blocks.values(), strict=True)), "source string, source_size bigint, target double, blocks int")
-    plan = spark.createDataFrame([(n, b, *x) for (n, b), x in entries.items()], "source string, block int, shards array<int>, part int, cut bigint")
-    return sources, plan, (len(names), len(entries))
+    plan = spark.createDataFrame([(n, b, *x) for (n, b), x in entries.items()], f"source string, block int, shards array<{_TO}>, part {_TO}, cut bigint")
+    return sources, plan, (len(names), len(entries), sum(n for _, n in room))
 
 
-def _cuts(sized: DataFrame, parts: dict[str | None, tuple[int, float]]) -> dict[str | None, int]:
+def _cuts(placed: DataFrame, parts: dict[str | None, tuple[int, float]]) -> dict[str | None, int]:
     """The last place to take of each block in parts: running sums by place, as long as each place brings them nearer."""
     if not parts:
         return {}
-    wanted = sized.sparkSession.createDataFrame([(n, b, x) for n, (b, x) in parts.items()], "source string, block int, short double")
-    rows = _joined(sized.withColumn("_source", F.col("source")).withColumn("_block", F.col("block")), wanted, ["source", "block"], len(parts), "inner")
-    places = rows.groupBy("source", "place").agg(F.sum("size").alias("own"), F.first("_plan_short").alias("short"))
+    wanted = placed.sparkSession.createDataFrame([(n, b, x) for n, (b, x) in parts.items()], "source string, block int, short double")
+    rows = _joined(placed, wanted, ["source", "block"], len(parts), "inner")
+    places = rows.groupBy("source", "place").agg(F.sum("size").alias("own"), F.first("plan_short").alias("short"))
     running = F.sum("own").over(W.partitionBy("source").orderBy("place"))
     near = places.withColumn("sum", running).where(F.col("sum") - F.col("own") / 2 <= F.col("short"))
     return {r["source"]: r["cut"] for r in near.groupBy("source").agg(F.max("place").alias("cut")).collect()}
 
 
 def _joined(rows: DataFrame, other: DataFrame, keys: list[str], size: int, how: str) -> DataFrame:
-    """A null-safe join with a table of the plan; broadcast only within the plan's bound."""
-    renamed = other.select(*[F.col(c).alias(f"_plan_{c}") for c in other.columns])
+    """A null-safe join with a table of the plan, whose columns are called plan_...; broadcast only within the plan's bound."""
+    renamed = other.select(*[F.col(c).alias(f"plan_{c}") for c in other.columns])
     same = F.lit(True)
     for k in keys:
-        same = same & rows[f"_{k}"].eqNullSafe(renamed[f"_plan_{k}"])
+        same = same & F.col(k).eqNullSafe(F.col(f"plan_{k}"))
     return rows.join(F.broadcast(renamed) if size <= PLAN_ENTRIES else renamed, same, how)
 
 
-def _with_shards(rows: DataFrame, plan: tuple[DataFrame, DataFrame, tuple[int, int]]) -> DataFrame:
-    """rows with _plan_source_size, _plan_target and _drawn, the shards drawn for each of them."""
-    sources, entries, (n_sources, n_entries) = plan
-    rows = _joined(rows.withColumn("_source", F.col("source")), sources, ["source"], n_sources, "left")
-    rows = rows.withColumnRenamed("_plan_source", "_plan_name").withColumn("_block", block_of(F.col("_plan_blocks")))
-    rows = _joined(rows, entries, ["source", "block"], n_entries, "left")
-    none = F.array().cast("array<int>")
-    part = F.when(place_of() <= F.col("_plan_cut"), F.array("_plan_part")).otherwise(none)
-    return rows.withColumn("_drawn", F.concat(F.coalesce("_plan_shards", none), part))
+def _with_shards(rows: DataFrame, plan: tuple[DataFrame, DataFrame, tuple[int, int, int]]) -> DataFrame:
+    """rows of _keyed() with source_size, target and drawn, the shards drawn for each of them."""
+    sources, entries, (n_sources, n_entries, _) = plan
+    own = rows.columns
+    found = _joined(rows, sources, ["source"], n_sources, "left")
+    found = found.select(*own, F.col("plan_source_size").alias("source_size"), F.col("plan_target").alias("target"), block_of(F.col("plan_blocks")).alias("block"))
+    found = _joined(found, entries, ["source", "block"], n_entries, "left")
+    none = F.array().cast(f"array<{_TO}>")
+    part = F.when(place_of() <= F.col("plan_cut"), F.array("plan_part")).otherwise(none)
+    return found.select(*own, "source_size", "target", F.concat(F.coalesce("plan_shards", none), part).alias("drawn"))
 
 
-def mix(docs: DataFrame, shards: int = SHARDS, seed: int = SEED) -> DataFrame:
-    """One row per row of docs(doc_id, source, text): doc_id, size, source_size, target, taken and the shards drawn for it."""
-    sized = materialize(docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "source", word_count().alias("size")), "sizes")
+@owning
+def mix(docs: DataFrame, shards: int | None = None, seed: int = SEED) -> DataFrame:
+    """One row per row of docs(doc_id, source, text): doc_id, source, size, source_size, target, taken and the shards drawn for it."""
+    sized = materialize(_keyed(docs, word_count().alias("size")), "sizes")
     rows = _with_shards(sized, mixing_plan(sized, shards, seed))
     return rows.select(
-        "doc_id", "source", "size", F.col("_plan_source_size").alias("source_size"), F.col("_plan_target").alias("target"),
-        (F.size("_drawn") * F.col("size")).cast("bigint").alias("taken"), F.col("_drawn").alias("shards"),
-    )
+        "doc_id", "source", "size", "source_size", "target", (F.size("drawn") * F.col("size")).cast("bigint").alias("taken"), F.transform("drawn", lambda x: x["shard"]).alias("shards")
+    )
 
 
-def mixed_documents(docs: DataFrame, shards: int = SHARDS, seed: int = SEED) -> DataFrame:
-    """The rows of docs as often as the mix takes them, with all their columns, dealt to shards and shuffled inside each."""
-    sized = materialize(docs.select("doc_id", "source", word_count().alias("size")), "sizes")
-    rows = _with_shards(docs, mixing_plan(sized, shards, seed))
-    rows = rows.select(*[docs[c] for c in docs.columns], F.posexplode("_drawn").alias("_mix_copy", "_mix_shard"))
-    order = F.xxhash64(F.lit(seed), "_mix_shard", "_mix_copy", F.col("doc_id").cast("bigint"))
-    return rows.repartition(shards, "_mix_shard").sortWithinPartitions("_mix_shard", order).select(*docs.columns)
+@owning
+def mixed_documents(docs: DataFrame, shards: int | None = None, seed: int = SEED) -> DataFrame:
+    """The rows of docs as often as the mix takes them, with all their columns, whatever their names, dealt to shards (one part of
+    a shard a partition) and shuffled inside each. Null, empty and repeated rows as in the module's text; rows that come in one
+    order by their hash and id are equal in id, so ties are rows of one id."""
+    sized = materialize(_keyed(docs, word_count().alias("size")), "sizes")
+    plan = mixing_plan(sized, shards, seed)
+    rows = _with_shards(_keyed(docs, packed(docs)), plan).select("row", "doc_id", "mark", F.posexplode("drawn").alias("copy", "to"))
+    part = F.col("to.base") + F.pmod(F.xxhash64("mark", "doc_id", "copy", F.lit(seed)), F.col("to.parts")).cast("int")
+    order = F.xxhash64(F.lit(seed), "to.shard", "copy", "doc_id", "mark")
+    dealt = rows.select("row", part.alias("part"), order.alias("order"), "doc_id", "mark").repartitionById(max(1, plan[2][2]), F.col("part"))
+    return dealt.sortWithinPartitions("part", "order", "doc_id", "mark").select("row.*")
 
 
+@owning
 def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     mixed = mix(read_table(spark, sf_dir, "documents"))
     return mixed.select("doc_id", "size", "source_size", "target", "taken", "source", F.size("shards").alias("copies"), "shards")
