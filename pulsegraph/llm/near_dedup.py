@@ -10,7 +10,8 @@ member, links are confirmed on the full sets, and components are formed. Only me
 after that. In buckets of at most SMALL members such pairs are listed, each once, if their sizes and sketches allow a link, and
 confirmed on the full sets. Large buckets that share members form families; members outside a family's largest component meet
 all others in tiles of bounded size, which compute exact intersections as matrix products and return the edges of a spanning
-forest, not pairs. So components are exact for all pairs that share a key.
+forest, not pairs; families of a single tile are put together until they have about as many rows as a full one. So components
+are exact for all pairs that share a key.
 
 Defined cases: a null or blank text has an empty set and links with nothing; fewer words than a shingle form one shingle;
 rows with a null id link with nothing and keep a null component; equal rows get equal components; other columns are ignored.
@@ -26,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .common import BLANK_WORDS, CACHE_WORDS, hold, materialize, read_table, text_chunks, tidy, within_bound
+from .common import BLANK_WORDS, CACHE_WORDS, hold, materialize, owning, packed, read_table, text_chunks, tidy, within_bound
 from .components import connected_components, spanning_edges
 
 SHINGLE = 5
@@ -239,28 +240,40 @@ def _family_links(tagged: DataFrame, sets: DataFrame, percent: int) -> DataFrame
         "family", F.col("top.label").alias("largest"),
         blocks(F.col("n") - F.col("top.n"), F.col("size") - F.col("top.size")).alias("low"), blocks(F.col("n"), F.col("size")).alias("high"),
     )
-    docs = docs.join(within_bound(hold(sums)), "family")
+    sums = hold(sums.withColumn("alone", (F.col("low") == 1) & (F.col("high") == 1)))
+    # small families share bins of about as many rows as a full tile has, so that tasks read about equally much
+    rows_alone = docs.join(within_bound(sums.where("alone").select("family")), "family", "left_semi").count()
+    bins = max(1, round(rows_alone / TILE_DOCS))
+    docs = docs.join(within_bound(sums), "family")
     part = lambda n: F.pmod(F.xxhash64("id"), F.col(n)).cast("int")
-    rows = docs.where(F.col("label") != F.col("largest")).select("family", part("low").alias("i"), F.explode(F.sequence(F.lit(0), F.col("high") - 1)).alias("j"), F.lit(0).alias("side"), "id", "label", "items")
-    cols = docs.select("family", F.explode(F.sequence(F.lit(0), F.col("low") - 1)).alias("i"), part("high").alias("j"), F.lit(1).alias("side"), "id", "label", "items")
+    bin_of = F.when(F.col("alone"), F.pmod(F.xxhash64("family"), F.lit(bins))).otherwise(F.col("family"))
+    spot = [F.col("alone"), bin_of.alias("bin"), "family"]
+    rows = docs.where(F.col("label") != F.col("largest")).select(*spot, part("low").alias("i"), F.explode(F.sequence(F.lit(0), F.col("high") - 1)).alias("j"), F.lit(0).alias("side"), "id", "label", "items")
+    cols = docs.select(*spot, F.explode(F.sequence(F.lit(0), F.col("low") - 1)).alias("i"), part("high").alias("j"), F.lit(1).alias("side"), "id", "label", "items")
 
     def tile(group: pd.DataFrame) -> pd.DataFrame:
-        sides = [group[group["side"] == k] for k in (0, 1)]
-        ids, labels = [p["id"].to_numpy(np.int64) for p in sides], [p["label"].to_numpy(np.int64) for p in sides]
-        none = pd.DataFrame({"a": [], "b": []}).astype("int64")
-        if not len(ids[0]) or not len(ids[1]):
-            return none
-        held = [[np.asarray(x, np.int64) for x in p["items"]] for p in sides]
-        sizes = [np.array([len(x) for x in h]) for h in held]
-        both = shared_counts(*held)
-        either = sizes[0][:, None] + sizes[1][None, :] - both
-        a, b = np.nonzero((100 * both >= percent * either) & (labels[0][:, None] != labels[1][None, :]))
-        # one node per component, as members of one are linked already
-        names, at = np.unique(np.concatenate(labels), return_inverse=True)
-        kept = spanning_edges(at[: len(ids[0])][a], at[len(ids[0]) :][b], len(names))
-        return pd.DataFrame({"a": ids[0][a[kept]], "b": ids[1][b[kept]]}) if len(kept) else none
-
-    return rows.unionByName(cols).groupBy("family", "i", "j").applyInPandas(tile, "a bigint, b bigint")
+        found = [family_tile(part, percent) for _, part in group.groupby("family", sort=True)]
+        return pd.concat(found, ignore_index=True)
+
+    return rows.unionByName(cols).groupBy("alone", "bin", "i", "j").applyInPandas(tile, "a bigint, b bigint")
+
+
+def family_tile(group: pd.DataFrame, percent: int) -> pd.DataFrame:
+    """(a, b): a spanning forest of the links between the two sides of a family's tile."""
+    sides = [group[group["side"] == k] for k in (0, 1)]
+    ids, labels = [p["id"].to_numpy(np.int64) for p in sides], [p["label"].to_numpy(np.int64) for p in sides]
+    none = pd.DataFrame({"a": [], "b": []}).astype("int64")
+    if not len(ids[0]) or not len(ids[1]):
+        return none
+    held = [[np.asarray(x, np.int64) for x in p["items"]] for p in sides]
+    sizes = [np.array([len(x) for x in h]) for h in held]
+    both = shared_counts(*held)
+    either = sizes[0][:, None] + sizes[1][None, :] - both
+    a, b = np.nonzero((100 * both >= percent * either) & (labels[0][:, None] != labels[1][None, :]))
+    # one node per component, as members of one are linked already
+    names, at = np.unique(np.concatenate(labels), return_inverse=True)
+    kept = spanning_edges(at[: len(ids[0])][a], at[len(ids[0]) :][b], len(names))
+    return pd.DataFrame({"a": ids[0][a[kept]], "b": ids[1][b[kept]]}) if len(kept) else none
 
 
 def shared_counts(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
@@ -302,6 +315,7 @@ def shared_counts(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray
     return out
 
 
+@owning
 def near_duplicates(
     docs: DataFrame, width: int = SHINGLE, percent: int = PERCENT, collections: int = COLLECTIONS, rows: int = ROWS
 ) -> DataFrame:
@@ -328,20 +342,22 @@ def near_duplicates(
     )
 
 
+@owning
 def unique_documents(docs: DataFrame, width: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
-    """The rows of docs, with all their columns, of which one document of each group of near-duplicates stays; of rows with
-    one id the first by text stays, rows without an id all stay."""
+    """The rows of docs, with all their columns, whatever their names, of which one document of each group of near-duplicates
+    stays. Of rows with one id the first by text stays (null texts first, equal rows alike); rows without an id, and null or
+    blank texts, are no one's duplicates and stay; an empty table gives no rows."""
     found = near_duplicates(docs, width, percent)
-    kept = within_bound(hold(found.where(F.col("kept") & F.col("doc_id").isNotNull()).select(F.col("doc_id").alias("_kept")).distinct()))
-    staying = docs.join(kept, docs["doc_id"].cast("bigint") == F.col("_kept"), "left_semi")
-    if docs.where(F.col("doc_id").isNotNull()).groupBy("doc_id").count().where("count > 1").isEmpty():
-        once = staying
-    else:
-        first = staying.withColumn("_turn", F.row_number().over(W.partitionBy("doc_id").orderBy("text")))
-        once = first.where("_turn = 1").drop("_turn")
-    return once.unionByName(docs.where(F.col("doc_id").isNull()))
+    kept = within_bound(hold(found.where(F.col("kept") & F.col("doc_id").isNotNull()).select("doc_id").distinct()))
+    rows = docs.select(packed(docs), F.col("doc_id").cast("bigint").alias("doc_id"))
+    staying = rows.join(kept, "doc_id", "left_semi")
+    if not docs.where(F.col("doc_id").isNotNull()).groupBy("doc_id").count().where("count > 1").isEmpty():
+        # a limit of one row an id goes ahead of the shuffle, so an id with very many rows is no hot key
+        staying = staying.withColumn("turn", F.row_number().over(W.partitionBy("doc_id").orderBy("row.text"))).where("turn = 1")
+    return staying.select("row").unionByName(rows.where(F.col("doc_id").isNull()).select("row")).select("row.*")
 
 
+@owning
 def op7_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(read_table(spark, sf_dir, "documents"), width=2)
 
