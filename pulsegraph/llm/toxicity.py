@@ -28,7 +28,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .boosting import BoostedTrees, isotonic
-from .common import CACHE_WORDS, hold, read_table, text_chunks, tidy
+from .common import CACHE_WORDS, drop_scratch, hold, owning, read_table, text_chunks, tidy
 
 MAX_TRAINING_ROWS = 20_000
 MAX_LEXICON = 4_096
@@ -173,6 +173,7 @@ def learn_lexicons(rows: DataFrame) -> list[Lexicon]:
         # the largest by support and odds together; few terms pass, and no more than MAX_LEXICON of a kind reach the driver
         found = [best.where(F.col("kind") == k).orderBy((F.col("odds") * F.col("n")).desc(), "term").limit(MAX_LEXICON).collect() for k in (0, 1)]
         out.append(Lexicon(*({r["term"]: round(r["odds"], 6) for r in part} for part in found)))
+    drop_scratch(sums)
     return out
 
 
@@ -209,6 +210,7 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAININ
     rows = hold(training_rows(docs, labels, max_rows))
     lexicons = learn_lexicons(rows)
     fold, y, x = feature_rows(rows, lexicons)
+    drop_scratch(rows)
     share = float(y.mean()) if len(y) else 0.0
     if not 0 < y.sum() < len(y):
         return ToxicityModel(share, lexicons[-1], None, None, None)
@@ -239,22 +241,25 @@ def score_toxicity(docs: DataFrame, model: ToxicityModel) -> DataFrame:
     return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(tidy(score), "doc_id bigint, score double")
 
 
+@owning
 def tolerable_documents(docs: DataFrame, model: ToxicityModel, limit: float = 0.5) -> DataFrame:
-    """The rows of docs, with all their columns, that score below limit."""
+    """The rows of docs, with all their columns, whatever their names, that score below limit. Null and blank texts are scored
+    like any text without words; equal rows go or stay together; an empty table gives no rows."""
     shared = _sent(docs, model)
     at = docs.columns.index("text")
 
     def judge(batches):
         model = pickle.loads(shared.value)
         notes = Notes(model.lexicon)
-        for batch in batches:
-            x = [features(t or "", notes) for t in batch.column(at).to_pylist()]
+        for chunk in text_chunks(batches, CHUNK_BYTES, at):
+            x = [features(t or "", notes) for t in chunk.column(at).to_pylist()]
             low = model.scores(np.array(x, float).reshape(-1, len(FEATURES))) < limit
-            yield batch.filter(pa.array(low))
+            yield chunk.filter(pa.array(low))
 
     return docs.mapInArrow(tidy(judge), docs.schema)
 
 
+@owning
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents")
     scored = score_toxicity(docs, fit_toxicity(docs, read_table(spark, sf_dir, "labels")))
