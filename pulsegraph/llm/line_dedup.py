@@ -1,28 +1,34 @@
 """Line dedup by winnowing over line hashes; DataFrame operations only.
 
-A *gram* is the shortest run of lines from a given line on that has MIN_WORDS words, or MAX_LINES lines. Each gram is a window
-over line hashes and selects its minimum (the leftmost of equal ones) as fingerprint; a run of lines that two documents share
-and that holds a gram gives the same fingerprint in both, so fingerprints that occur once rule their windows out. The windows
-left are grouped by their content, every later occurrence is joined with the first in order of doc_id and line, and the match
-is extended both ways while the lines of the two documents stay equal. The lines of later occurrences are deleted.
+A run of lines qualifies with MIN_WORDS words or MAX_LINES lines. What is deleted are the lines of all qualifying runs that stand
+somewhere before, in order of doc_id and line. The *windows* are the shortest qualifying runs from each line on and up to each
+line. Each window selects the minimum of its line hashes (the leftmost of equal ones) as fingerprint; equal windows select it at
+equal places of theirs, so a fingerprint that is selected at one place only rules its windows out. Windows whose fingerprints
+repeat are compared by content with their first occurrence, and every later one deletes its lines.
 
-Lines are compared without the blanks around them; blank lines neither match nor break a run and stay. First occurrences are
-never deleted by their own gram; a run that repeats inside a document keeps its first period.
+Together this extends matches both ways to their whole length without pairs of documents: a repeated run is covered by the windows
+from its lines on, as long as they fit, and what is left at its end by the windows up to each line; all of these stand before as
+well, each perhaps in another document. Joining one place a fingerprint and extending that match alone would lose the lines in
+which the first copy differs from the others.
+
+Lines are compared without the blanks around them; blank lines neither match nor break a run and stay. The first occurrence of a
+run is never deleted by it; a run that repeats inside a document keeps its first period.
 
 Defined cases: null text stays null and has no lines; rows with equal doc_id and equal text are one document, each of them gets
-its result; a null doc_id orders first; an empty table gives no rows; other columns are kept. Nothing is gathered by gram,
-fingerprint or first document: they meet by combined counts and equi-joins, and only lines of one document share a window.
+its result; a null doc_id orders first; an empty table gives no rows; other columns are kept, whatever their names. Nothing is
+gathered by window, fingerprint or first document: they meet by combined counts and equi-joins, and only lines of one document
+share a sort.
 """
 
 from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .common import hold, materialize, read_table
+from .common import hold, materialize, owning, packed, read_table, within_bound
 
 MIN_WORDS = 50
 MAX_LINES = 8
@@ -36,117 +42,74 @@ def _mark(text: str = "text"):
 
 
 def text_lines(docs: DataFrame) -> DataFrame:
-    """doc_id, mark, pos, rank (among lines with words), line (hash), words."""
+    """doc_id, mark, pos, line (hash), words of the lines with words, once for rows that are equal in id and text."""
     lines = docs.where(F.col("text").isNotNull()).select(
         F.col("doc_id").cast("bigint").alias("doc_id"), _mark().alias("mark"), F.posexplode(F.split("text", "\n", -1)).alias("pos", "raw")
     )
     lines = lines.select(*_DOC, "pos", F.xxhash64(F.trim(F.col("raw"), F.lit(BLANKS))).alias("line"), F.regexp_count("raw", F.lit(WORD)).alias("words"))
-    lines = lines.where("words > 0")
-    order = W.partitionBy(*_DOC).orderBy("pos")
-    # rows with equal id and text repeat each position; the first of a position stays
-    return (
-        lines.withColumn("before", F.lag("pos").over(order))
-        .where(F.col("before").isNull() | (F.col("before") != F.col("pos")))
-        .withColumn("rank", F.row_number().over(order))
-        .drop("before")
-    )
+    before = F.lag("pos").over(W.partitionBy(*_DOC).orderBy("pos"))
+    return lines.where("words > 0").withColumn("before", before).where(F.col("before").isNull() | (F.col("before") != F.col("pos"))).drop("before")
+
+
+def _window(ahead: bool, held: list[tuple[Column, Column, Column]], min_words: int) -> Column:
+    """Struct of gram (content hash), print (the window's minimum), at (its line number) and lines (numbers) of the shortest
+    qualifying run over held, the (line, words, pos) of a line and its neighbours in one direction; null where there is none."""
+    found = F.lit(None)
+    for k in reversed(range(len(held))):
+        some = held[: k + 1] if ahead else held[k::-1]
+        words = reduce(lambda a, b: a + b, [w for _, w, _ in some])
+        fits = words >= min_words if k < len(held) - 1 else words.isNotNull()
+        hashes, places = F.array(*[line for line, _, _ in some]), F.array(*[pos for _, _, pos in some])
+        least = F.array_min(hashes)
+        at = F.get(places, F.array_position(hashes, least).cast("int") - 1)
+        made = F.struct(F.xxhash64(F.lit(ahead), F.lit(k), hashes).alias("gram"), least.alias("print"), at.alias("at"), places.alias("lines"))
+        found = F.when(fits, made).otherwise(found)
+    return found
 
 
 def windows_of(lines: DataFrame, min_words: int = MIN_WORDS, max_lines: int = MAX_LINES) -> DataFrame:
-    """doc_id, mark, rank, gram (content hash), print (the window's minimum), at (its rank)."""
-    order = W.partitionBy(*_DOC).orderBy("rank")
-    ahead = [(F.lead("line", k).over(order), F.lead("words", k).over(order)) for k in range(max_lines)]
-    wide = lines.select(*_DOC, "rank", *[c.alias(f"{n}{k}") for k, pair in enumerate(ahead) for n, c in zip("lw", pair, strict=True)])
-    gram = least = place = F.lit(None)
-    for k in reversed(range(max_lines)):
-        held = [F.col(f"l{j}") for j in range(k + 1)]
-        words = reduce(lambda a, b: a + b, [F.col(f"w{j}") for j in range(k + 1)])
-        here = words >= min_words if k < max_lines - 1 else words.isNotNull()
-        small = F.least(*held) if k else held[0]
-        gram = F.when(here, F.xxhash64(F.lit(k), *held)).otherwise(gram)
-        least = F.when(here, small).otherwise(least)
-        place = F.when(here, F.col("rank") + F.array_position(F.array(*held), small).cast("int") - 1).otherwise(place)
-    return wide.select(*_DOC, "rank", gram.alias("gram"), least.alias("print"), place.alias("at")).where(F.col("gram").isNotNull())
+    """doc_id, mark, pos, gram, print, at, lines: the windows from each line on and up to each line."""
+    order = W.partitionBy(*_DOC).orderBy("pos")
+    near = [step(c, k).over(order).alias(f"{name}{c}{k}") for name, step in (("next_", F.lead), ("last_", F.lag)) for k in range(1, max_lines) for c in ("line", "words", "pos")]
+    wide = lines.select(*_DOC, "pos", "line", "words", *near)
+    own = tuple(F.col(c) for c in ("line", "words", "pos"))
+    both = [_window(name == "next_", [own, *[tuple(F.col(f"{name}{c}{k}") for c in ("line", "words", "pos")) for k in range(1, max_lines)]], min_words) for name in ("next_", "last_")]
+    return wide.select(*_DOC, "pos", F.explode(F.array_compact(F.array(*both))).alias("w")).select(*_DOC, "pos", "w.*")
 
 
 def repeated_lines(lines: DataFrame, min_words: int = MIN_WORDS, max_lines: int = MAX_LINES) -> DataFrame:
-    """doc_id, mark, pos of the lines to delete."""
+    """doc_id, mark, cut: the sorted numbers of the lines to delete."""
     windows = materialize(windows_of(lines, min_words, max_lines), "windows")
-    prints = windows.select("print", *_DOC, "at").distinct().groupBy("print").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("print")
-    kept = windows.join(prints, "print", "left_semi").select(*_DOC, "rank", "gram")
-    # held apart, so that both sides of the join are dealt anew and a gram of very many documents can be split
-    first = hold(
-        kept.groupBy("gram")
-        .agg(F.min(F.struct(*_DOC, "rank")).alias("first"), F.count(F.lit(1)).alias("n"))
-        .where("n > 1")
-        .select("gram", F.col("first.doc_id").alias("a_id"), F.col("first.mark").alias("a_mark"), F.col("first.rank").alias("a_rank"))
-    )
-    same = F.col("doc_id").eqNullSafe(F.col("a_id")) & (F.col("mark") == F.col("a_mark"))
-    matches = kept.join(first, "gram").where(~(same & (F.col("rank") == F.col("a_rank"))))
-    matches = materialize(matches.select(*_DOC, "a_id", "a_mark", (F.col("rank") - F.col("a_rank")).alias("shift"), "rank"), "matches")
-    track = ["doc_id", "mark", "a_id", "a_mark", "shift"]
-    tracks = matches.select(*track).distinct()
-    later = lines.select(F.col("doc_id").alias("b_id"), F.col("mark").alias("b_mark"), F.col("rank").alias("b_rank"), "pos", F.col("line").alias("b_line"))
-    later = tracks.join(later, F.col("doc_id").eqNullSafe(F.col("b_id")) & (F.col("mark") == F.col("b_mark")))
-    earlier = lines.select(F.col("doc_id").alias("e_id"), F.col("mark").alias("e_mark"), F.col("rank").alias("e_rank"), F.col("line").alias("e_line"))
-    on = F.col("a_id").eqNullSafe(F.col("e_id")) & (F.col("a_mark") == F.col("e_mark"))
-    on = on & (F.col("b_rank") - F.col("shift") == F.col("e_rank")) & (F.col("b_line") == F.col("e_line"))
-    equal = later.join(earlier, on).select(*track, F.col("b_rank").alias("rank"), "pos")
-    begun = matches.select(*[F.col(c).alias(f"m_{c}") for c in (*track, "rank")])
-    met = reduce(lambda x, c: x & F.col(c).eqNullSafe(F.col(f"m_{c}")), (*track, "rank"), F.lit(True))
-    marked = equal.join(begun, met, "left").select(*track, "rank", "pos", F.col("m_rank").isNotNull().alias("starts"))
-    along = W.partitionBy(*track).orderBy("rank")
-    runs = marked.withColumn("run", F.col("rank") - F.row_number().over(along))
-    whole = W.partitionBy(*track, "run")
-    return runs.withColumn("good", F.max("starts").over(whole)).where("good").select(*_DOC, "pos").distinct()
-
-
-def _shortest_runs(lines: DataFrame, ahead: bool, min_words: int, max_lines: int) -> DataFrame:
-    """doc_id, mark, rank, gram, more: the shortest run from each line on (ahead) or up to it, and how many lines follow rank."""
-    order, step = W.partitionBy(*_DOC).orderBy("rank"), F.lead if ahead else F.lag
-    near = [(step("line", k).over(order).alias(f"l{k}"), step("words", k).over(order).alias(f"w{k}")) for k in range(max_lines)]
-    wide = lines.select(*_DOC, "rank", *[c for pair in near for c in pair])
-    gram = more = F.lit(None)
-    for k in reversed(range(max_lines)):
-        words = reduce(lambda a, b: a + b, [F.col(f"w{j}") for j in range(k + 1)])
-        here = words >= min_words if k < max_lines - 1 else words.isNotNull()
-        gram = F.when(here, F.xxhash64(F.lit(ahead), F.lit(k), *[F.col(f"l{j}") for j in range(k + 1)])).otherwise(gram)
-        more = F.when(here, F.lit(k if ahead else 0)).otherwise(more)
-    return wide.select(*_DOC, "rank", gram.alias("gram"), more.alias("more")).where(F.col("gram").isNotNull())
-
-
-def lines_seen_before(lines: DataFrame, min_words: int = MIN_WORDS, max_lines: int = MAX_LINES) -> DataFrame:
-    """doc_id, mark, pos of the lines of all runs that qualify and stand anywhere before. Such a run is covered by the shortest
-    runs from its lines on, and what is left at its end by the shortest runs up to each line, as all of these stand before too;
-    so no pairs of documents are needed."""
-    runs = materialize(_shortest_runs(lines, True, min_words, max_lines).unionByName(_shortest_runs(lines, False, min_words, max_lines)), "runs")
-    # held apart for the same reason as above
-    first = hold(
-        runs.groupBy("gram").agg(F.min(F.struct(*_DOC, "rank")).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").select("gram", "first")
-    )
-    later = runs.join(first, "gram").where(~F.struct(*_DOC, "rank").eqNullSafe(F.col("first")))
-    later = later.select(F.col("doc_id").alias("b_id"), F.col("mark").alias("b_mark"), F.explode(F.sequence("rank", F.col("rank") + F.col("more"))).alias("b_rank")).distinct()
-    same = F.col("doc_id").eqNullSafe(F.col("b_id")) & (F.col("mark") == F.col("b_mark")) & (F.col("rank") == F.col("b_rank"))
-    return lines.join(later, same, "left_semi").select(*_DOC, "pos")
-
-
-def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, max_lines: int = MAX_LINES, variants: bool = False) -> DataFrame:
-    """The rows of docs(doc_id, text, ...) with later repeated runs cut out of text, and n_lines, removed (line numbers from 0).
-    With variants, runs are held against all that stands before and not against the first occurrences of their grams only."""
-    lines = materialize(text_lines(docs), "lines")
-    cut = (lines_seen_before if variants else repeated_lines)(lines, min_words, max_lines).groupBy(*_DOC).agg(F.array_sort(F.collect_list("pos")).alias("_cut"))
-    cut = cut.select(F.col("doc_id").alias("_cut_id"), F.col("mark").alias("_cut_mark"), "_cut")
-    rows = docs.withColumn("_mark", _mark()).join(cut, docs["doc_id"].cast("bigint").eqNullSafe(F.col("_cut_id")) & (F.col("_mark") == F.col("_cut_mark")), "left")
-    split = F.split(docs["text"], "\n", -1)
-    kept = F.array_join(F.filter(split, lambda _, k: ~F.array_contains("_cut", k)), "\n")
-    text = F.when(F.col("_cut").isNull(), docs["text"]).otherwise(kept)
-    return rows.select(
-        *[text.alias("text") if c == "text" else docs[c] for c in docs.columns],
-        F.when(docs["text"].isNull(), 0).otherwise(F.size(split)).cast("bigint").alias("n_lines"),
-        F.coalesce("_cut", F.array().cast("array<int>")).alias("removed"),
+    place = F.xxhash64(*_DOC, "at")
+    # tables of fingerprints and of first occurrences are held apart: small ones are broadcast, and where both sides of a join are
+    # dealt anew a hot key can be split
+    prints = hold(windows.groupBy("print").agg(F.min(place).alias("least"), F.max(place).alias("most")).where("least <> most").select("print"))
+    kept = windows.join(within_bound(prints), "print", "left_semi").select(*_DOC, "pos", "gram", "lines")
+    spot = F.struct(*_DOC, "pos")
+    first = hold(kept.groupBy("gram").agg(F.min(spot).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").select("gram", "first"))
+    later = kept.join(first, "gram").where(~spot.eqNullSafe(F.col("first"))).select(*_DOC, F.explode("lines").alias("line"))
+    return later.groupBy(*_DOC).agg(F.array_sort(F.collect_set("line")).alias("cut"))
+
+
+@owning
+def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, max_lines: int = MAX_LINES) -> DataFrame:
+    """The rows of docs(doc_id, text, ...) with later repeated runs cut out of text, and n_lines, removed (line numbers from 0;
+    in place of columns of these names that docs has)."""
+    lines = materialize(text_lines(docs.select("doc_id", "text")), "lines")
+    cut = repeated_lines(lines, min_words, max_lines).select(F.col("doc_id").alias("cut_id"), F.col("mark").alias("cut_mark"), "cut")
+    rows = docs.select(packed(docs), F.col("doc_id").cast("bigint").alias("doc_id"), _mark().alias("mark"))
+    rows = rows.join(cut, F.col("doc_id").eqNullSafe(F.col("cut_id")) & (F.col("mark") == F.col("cut_mark")), "left")
+    split = F.split("row.text", "\n", -1)
+    left = F.array_except(F.sequence(F.lit(0), F.size(split) - 1), "cut")
+    text = F.when(F.col("cut").isNull(), F.col("row.text")).otherwise(F.array_join(F.transform(left, lambda k: F.get("raw", k)), "\n"))
+    rows = rows.select("row", "cut", split.alias("raw")).select(
+        "row", text.alias("text"), F.when(F.col("row.text").isNull(), 0).otherwise(F.size("raw")).cast("bigint").alias("n_lines"), F.coalesce("cut", F.array().cast("array<int>")).alias("removed")
     )
+    own = [c for c in docs.columns if c not in ("n_lines", "removed")]
+    return rows.select(*[F.col("text") if c == "text" else F.col(f"row.`{c}`").alias(c) for c in own], "n_lines", "removed")
 
 
+@owning
 def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = dedup_lines(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
     return found.select(
@@ -154,26 +117,15 @@ def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-_LEADS = ", ".join(f"lead(line, {k}) OVER o AS l{k}, lead(words, {k}) OVER o AS w{k}" for k in range(MAX_LINES))
-_ENDS = " ".join(
-    f"WHEN {' + '.join(f'w{j}' for j in range(k + 1))} >= {MIN_WORDS if k < MAX_LINES - 1 else 0} THEN "
-    f"'{k}:' || {' || chr(10) || '.join(f'l{j}' for j in range(k + 1))}"
-    for k in range(MAX_LINES)
-)
+# every pair of equal lines, its diagonals cut into runs, and the runs that qualify
 OP9_SQL = rf"""
 WITH raw AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS raw, unnest(range(len(string_split(text, chr(10))))) AS pos FROM documents WHERE text IS NOT NULL),
 sized AS (SELECT doc_id, pos, regexp_replace(raw, '^[\x20\x09-\x0D]+|[\x20\x09-\x0D]+$', '', 'g') AS line, len(regexp_extract_all(raw, '[^\x20\x09-\x0D]+')) AS words FROM raw),
 line AS (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY pos) AS rank FROM sized WHERE words > 0),
-wide AS (SELECT doc_id, rank, {_LEADS} FROM line WINDOW o AS (PARTITION BY doc_id ORDER BY rank)),
-gram AS (SELECT doc_id, rank, CASE {_ENDS} END AS gram FROM wide),
-first AS (SELECT gram, doc_id AS a, rank AS a_rank FROM (SELECT *, row_number() OVER (PARTITION BY gram ORDER BY doc_id, rank) AS k FROM gram WHERE gram IS NOT NULL) WHERE k = 1),
-hit AS (SELECT g.doc_id AS b, g.rank AS rank, f.a AS a, g.rank - f.a_rank AS shift FROM gram g JOIN first f ON f.gram = g.gram WHERE NOT (g.doc_id = f.a AND g.rank = f.a_rank)),
-track AS (SELECT DISTINCT b, a, shift FROM hit),
-equal AS (SELECT t.b, t.a, t.shift, x.rank, x.pos, h.rank IS NOT NULL AS starts FROM track t JOIN line x ON x.doc_id = t.b
-          JOIN line y ON y.doc_id = t.a AND y.rank = x.rank - t.shift AND y.line = x.line
-          LEFT JOIN hit h ON h.b = t.b AND h.a = t.a AND h.shift = t.shift AND h.rank = x.rank),
-run AS (SELECT *, rank - row_number() OVER (PARTITION BY b, a, shift ORDER BY rank) AS run FROM equal),
-cut AS (SELECT DISTINCT b, pos FROM (SELECT b, pos, bool_or(starts) OVER (PARTITION BY b, a, shift, run) AS good FROM run) WHERE good),
+met AS (SELECT b.doc_id AS b, a.doc_id AS a, b.rank - a.rank AS shift, b.rank AS rank, b.pos AS pos, b.words AS words FROM line b JOIN line a ON a.line = b.line AND (a.doc_id, a.rank) < (b.doc_id, b.rank)),
+run AS (SELECT *, rank - row_number() OVER (PARTITION BY b, a, shift ORDER BY rank) AS run FROM met),
+long AS (SELECT b, pos, sum(words) OVER w AS words, count(*) OVER w AS lines FROM run WINDOW w AS (PARTITION BY b, a, shift, run)),
+cut AS (SELECT DISTINCT b, pos FROM long WHERE words >= {MIN_WORDS} OR lines >= {MAX_LINES}),
 done AS (SELECT r.doc_id, count(*) AS n_lines, count(c.pos) AS n_removed, coalesce(string_agg(CAST(c.pos AS VARCHAR), ',' ORDER BY r.pos) FILTER (c.pos IS NOT NULL), '') AS removed,
          coalesce(string_agg(r.raw, chr(10) ORDER BY r.pos) FILTER (c.pos IS NULL), '') AS text
          FROM raw r LEFT JOIN cut c ON c.b = r.doc_id AND c.pos = r.pos GROUP BY r.doc_id)

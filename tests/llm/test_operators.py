@@ -504,55 +504,6 @@ def test_mix_of_odd_rows(spark, odd, empty):
 
 
 # ------------------------------------------------------------------ 9
-def brute_lines(pairs):
-    docs, grams = [], {}
-    for i, t in sorted(set(pairs), key=lambda p: (p[0] is not None, p[0] or 0)):
-        lines = [(k, x.strip(" \t\n\x0b\f\r"), len(re.findall(r"[^\x20\x09-\x0D]+", x))) for k, x in enumerate(t.split("\n"))] if t is not None else []
-        docs.append((i, t, [x for x in lines if x[2]]))
-    first, cut = {}, {}
-    for n, (_, _, lines) in enumerate(docs):
-        for k in range(len(lines)):
-            words = 0
-            for j in range(k, min(k + 8, len(lines))):
-                words += lines[j][2]
-                if words >= 50 or j == k + 7:
-                    grams[n, k] = tuple(x[1] for x in lines[k : j + 1])
-                    first.setdefault(grams[n, k], (n, k))
-                    break
-    for (n, k), g in grams.items():
-        m, p = first[g]
-        if (m, p) != (n, k):
-            a, b = docs[m][2], docs[n][2]
-            lo = 0
-            while k - lo > 0 and p - lo > 0 and a[p - lo - 1][1] == b[k - lo - 1][1]:
-                lo += 1
-            hi = 0
-            while k + hi < len(b) and p + hi < len(a) and a[p + hi][1] == b[k + hi][1]:
-                hi += 1
-            cut.setdefault(n, set()).update(b[x][0] for x in range(k - lo, k + hi))
-    out = {}
-    for n, (i, t, _) in enumerate(docs):
-        gone = sorted(cut.get(n, ()))
-        text = None if t is None else "\n".join(x for k, x in enumerate(t.split("\n")) if k not in gone)
-        out[i, t] = (gone, text)
-    return out
-
-
-def test_line_dedup_equals_brute_force(spark):
-    rnd = random.Random(4)
-    lines = [" ".join(f"l{k}w{j}" for j in range(rnd.choice([1, 3, 20, 60]))) for k in range(25)]
-    pairs = [(k, "\n".join(rnd.choice(["", "  ", *lines]) + rnd.choice(["", " "]) for _ in range(rnd.randrange(30)))) for k in range(80)]
-    block = "\n".join(lines[:9])
-    pairs += [(200, block), (201, "x\n" + block + "\n\ny"), (202, "short\n" * 30), (203, None), (204, "")]
-    got = line_dedup.dedup_lines(documents(spark, pairs)).collect()
-    want = brute_lines(pairs)
-    assert len(got) == len(pairs)
-    for r in got:
-        t = dict(pairs)[r["doc_id"]]
-        assert (list(r["removed"]), r["text"]) == want[r["doc_id"], t], r["doc_id"]
-    assert any(w[0] for w in want.values())
-
-
 def brute_seen_before(pairs):
     """Line numbers to cut by document, every window against all earlier places with its content, extended line by line."""
     rows = []
@@ -578,17 +529,22 @@ def brute_seen_before(pairs):
     return {i: sorted(c) for i, c in cut.items()}
 
 
-def test_variants_of_passages_equal_brute_force(spark):
+def test_line_dedup_equals_brute_force(spark):
     rnd = random.Random(5)
     lines = [" ".join(f"l{k}w{j}" for j in range(rnd.choice([1, 3, 20, 60]))) for k in range(25)]
-    pairs = [(k, "\n".join(rnd.choice(["", "  ", *lines]) for _ in range(rnd.randrange(30)))) for k in range(60)]
+    pairs = [(k, "\n".join(rnd.choice(["", "  ", *lines]) + rnd.choice(["", " "]) for _ in range(rnd.randrange(30)))) for k in range(100)]
+    block = "\n".join(lines[:9])
+    pairs += [(200, block), (201, "x\n" + block + "\n\ny"), (202, "short\n" * 30), (203, None), (204, "")]
     passage = " ".join(f"p{k}" for k in range(60))
     pairs += [(300, f"{passage}\nother"), *[(301 + k, f"{passage}\na b c d e\nown{k}") for k in range(3)], (310, "short\n" * 30), (311, None)]
-    got = {r["doc_id"]: list(r["removed"]) for r in line_dedup.dedup_lines(documents(spark, pairs), variants=True).collect()}
     want = brute_seen_before(pairs)
-    assert got == want and want[301] == [0] and want[302] == want[303] == [0, 1]
-    old = brute_lines(pairs)
-    assert all(set(old[i, t][0]) <= set(want[i]) for i, t in pairs) and old[302, dict(pairs)[302]][0] == [0]
+    for r in line_dedup.dedup_lines(documents(spark, pairs)).collect():
+        text = dict(pairs)[r["doc_id"]]
+        assert list(r["removed"]) == want[r["doc_id"]]
+        assert r["text"] == (None if text is None else "\n".join(x for k, x in enumerate(text.split("\n")) if k not in want[r["doc_id"]]))
+        assert r["n_lines"] == (0 if text is None else len(text.split("\n")))
+    # the first copy goes on differently, yet later copies are cut to their whole length
+    assert want[301] == [0] and want[302] == want[303] == [0, 1]
 
 
 def test_line_dedup_of_odd_rows(spark, odd, empty):
