@@ -598,8 +598,23 @@ def test_quantisation_bounds_hold():
     rng = np.random.default_rng(9)
     x, y = rng.normal(size=(200, 64)), rng.normal(size=(150, 64)) * 1e6
     true = (x / np.linalg.norm(x, axis=1)[:, None]) @ (y / np.linalg.norm(y, axis=1)[:, None]).T
-    bound = embedding_dedup.upper_bounds(embedding_dedup.quantise(x), embedding_dedup.quantise(y))
-    assert (bound >= true).all() and (bound - true).max() < 0.1
+    low, high = embedding_dedup.cosine_bounds(embedding_dedup.quantise(x), embedding_dedup.quantise(y))
+    assert (low <= true).all() and (high >= true).all() and (high - low).max() < 0.2
+    far = np.array([[1e300, 1e300], [1e-300, 2e-300]])
+    assert embedding_dedup.exact_links(far, far, np.array([0, 0]), np.array([0, 1]), 0.94).tolist() == [True, True]
+
+
+def test_open_pairs_are_decided_in_full(spark):
+    """Vectors on both sides of the threshold by less than quantisation can tell: codes leave them open, full components decide."""
+    rng = np.random.default_rng(4)
+    rows = [(0, [1.0] + [0.0] * 31, 1)]
+    for k in range(1, 60):
+        angle = np.arccos(0.98) + (1e-9 if k % 2 else -1e-9) * (1 + k)
+        side = rng.normal(size=31)
+        rows.append((k, [float(np.cos(angle)), *(np.sin(angle) * side / np.linalg.norm(side)).tolist()], 1))
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")
+    got = sorted((r["vec_id"], r["n_links"], r["component_id"]) for r in embedding_dedup.embedding_duplicates(df, block=16).collect())
+    assert got == brute_embeddings(rows) and got[0][1] == 29
 
 
 def test_spanning_edges_connect():
