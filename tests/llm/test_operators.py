@@ -375,6 +375,54 @@ def test_reputation_shrinks_to_upper_levels(spark):
     assert all(r["lower"] <= r["rate"] <= r["upper"] for r in got.values())
 
 
+def test_beta_quantiles_equal_sums_and_closed_forms():
+    a, b = np.array([1.0, 1.0, 3.0, 0.3, 50.5, 2000.0, 0.0, 4.0, 1e5]), np.array([1.0, 4.0, 1.0, 7.0, 2.25, 10.0, 3.0, 0.0, 3e5])
+    q = url_filter.beta_quantile(0.05, a, b)
+    assert q[0] == pytest.approx(0.05) and q[1] == pytest.approx(1 - 0.95**0.25) and q[2] == pytest.approx(0.05 ** (1 / 3)) and (q[6], q[7]) == (0, 1)
+    x = (np.arange(400_000) + 0.5) / 400_000 * np.pi / 2
+    for k in (4, 5, 8):
+        f = (2 * a[k] - 1) * np.log(np.sin(x)) + (2 * b[k] - 1) * np.log(np.cos(x))
+        f = np.cumsum(np.exp(f - f.max()))
+        assert q[k] == pytest.approx(np.sin(x[np.searchsorted(f, 0.05 * f[-1])]) ** 2, rel=1e-4)
+
+
+def test_sites_domains_and_suffixes_of_odd_hosts(spark):
+    want = {
+        "a.b.com": ("a.b.com", "b.com", "com"), "user:pw@a.b.com:8080": ("a.b.com", "b.com", "com"), "a.b.com.": ("a.b.com", "b.com", "com"), "x.y.co.uk": ("x.y.co.uk", "y.co.uk", "co.uk"),
+        "1.2.3.4:80": ("1.2.3.4", "1.2.3.4", ""), "[::1]:443": ("[::1]", "[::1]", ""), "localhost": ("localhost", "localhost", "localhost"), "": ("", "", ""), "co.uk": ("co.uk", "co.uk", "co.uk"),
+        "org.example": ("org.example", "org.example", "example"), "a@b@c.de": ("c.de", "c.de", "de"), "my-co.uk": ("my-co.uk", "my-co.uk", "uk"),
+    }
+    df = spark.createDataFrame([(h,) for h in want], "host string").withColumn("site", url_filter.site_of())
+    got = {r[0]: (r[1], r[2], r[3]) for r in df.select("host", "site", url_filter.domain_of(), url_filter.suffix_of()).collect()}
+    assert got == want
+
+
+def test_reputation_decides_as_its_sql_does(spark, oracle, rows, tmp_path):
+    """Hosts of all rates, sizes and forms: whom the posterior blocks is what the summed density says."""
+    rnd = random.Random(8)
+    pages, labels = [], []
+    for h in range(60):
+        host = rnd.choice([f"h{h}.d{h % 7}.com", f"d{h % 7}.co.uk", f"u@h{h}.d{h % 9}.info:80", f"10.0.0.{h}", f"h{h}.d{h % 3}.info."])
+        rate = rnd.choice([0.0, 0.3, 0.7, 0.95, 1.0])
+        for k in range(rnd.choice([1, 2, 5, 40])):
+            i = len(pages)
+            pages.append((i, rnd.choice([f"http://{host}/{k}", f"http://{host}", None]) if k else f"http://{host}/", ""))
+            if rnd.random() < 0.8:
+                labels.append((i, 1, int(rnd.random() < rate)))
+    spark.createDataFrame(pages, "page_id long, url string, html string").write.parquet(f"{tmp_path}/pages.parquet")
+    spark.createDataFrame(labels, "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    import duckdb
+
+    con = duckdb.connect()
+    for t in ("pages", "labels"):
+        con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{tmp_path}/{t}.parquet/*.parquet'")
+    rel = con.sql(url_filter.OP6_SQL)
+    want = {r[rel.columns.index("page_id")]: r[rel.columns.index("verdict")] for r in rel.fetchall()}
+    judged = url_filter.op6_url_filter(spark, str(tmp_path)).collect()
+    assert {r["page_id"]: r["verdict"] for r in judged} == want
+    assert len({r["host"] for r in judged if r["verdict"] == "block" and r["rule"] is None}) > 5
+
+
 # ------------------------------------------------------------------ 7
 def brute_near(pairs, width, percent=80):
     def shingles(t):
