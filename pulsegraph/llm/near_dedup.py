@@ -199,8 +199,9 @@ def link_classes(members: DataFrame, classes: DataFrame, sets: DataFrame, percen
     heads = heads.agg(F.max(F.struct("c", "label")).getField("label").alias("largest"), F.count(F.lit(1)).alias("k")).where("k > 1").drop("k")
     tagged = materialize(tagged.join(heads, "key"), "open")
     found = _small_bucket_pairs(tagged.where(F.col("n") <= SMALL), classes, sets, percent)
-    more = confirmed(found, sets, percent).unionByName(_family_links(tagged.where(F.col("n") > SMALL), sets, percent))
-    more = materialize(more, "links")
+    # written apart, as pairs are many small rows and tiles few large groups of them
+    more = materialize(confirmed(found, sets, percent), "links")
+    more = more.unionByName(materialize(_family_links(tagged.where(F.col("n") > SMALL), sets, percent), "links"))
     if more.isEmpty():
         return labels
     return connected_components(edges.unionByName(more), "a", "b")
