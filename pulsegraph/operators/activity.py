@@ -47,7 +47,8 @@ def flag_deaths(contribs: DataFrame, start: int = START, period_us: int = DAY_US
 
 
 def accepted_contributions(posts: DataFrame, comments: DataFrame, start: int = START, period_us: int = DAY_US) -> DataFrame:
-    return flag_deaths(contributions(posts, comments), start, period_us).where("accepted").drop("accepted")
+    """Contributions that came while their post was alive; a post with a third of all comments loads no task (by buckets)."""
+    return accepted_by_buckets(contributions(posts, comments), start, period_us)
 
 
 def accepted_until(contribs: DataFrame, start: int = START, period_us: int = DAY_US) -> DataFrame:
@@ -65,8 +66,8 @@ def accepted_until(contribs: DataFrame, start: int = START, period_us: int = DAY
 
 def accepted_by_buckets(contribs: DataFrame, start: int = START, period_us: int = DAY_US) -> DataFrame:
     """The same rows as flag_deaths(...).where("accepted"), by bucket summaries."""
-    ends = accepted_until(contribs, start, period_us)
-    return contribs.join(ends, "post_id").where(F.col("dead_us").isNull() | (F.col("us") < F.col("dead_us"))).drop("dead_us")
+    ends = accepted_until(contribs, start, period_us).where(F.col("dead_us").isNotNull())
+    return contribs.join(ends, "post_id", "left").where(F.col("dead_us").isNull() | (F.col("us") < F.col("dead_us"))).drop("dead_us")
 
 
 def day_grid(us: Column | str, first_us: int, last_us: int, step_us: int, span_us: int) -> Column:
@@ -127,27 +128,36 @@ def next_tick(times: DataFrame, ticks: DataFrame, keys: list[str], bucket_us: in
     return out.withColumn("tick_us", F.coalesce("tick_us", "later")).drop("_t", "_is_tick", "bucket", "later")
 
 
+#: ticks and expiries that a bucket of next_tick holds on average
+BUCKET_ROWS = 1 << 16
+
+
+def bucket_for(times: DataFrame, rows: int = BUCKET_ROWS, factor: int = 1) -> int:
+    """A bucket of time that holds about so many of the rows of times(us), each counted factor times."""
+    low, high, n = times.agg(F.min("us"), F.max("us"), F.count(F.lit(1))).first()
+    return DAY_US if not n else max(1, min(DAY_US, (high - low + 1) * rows // (n * factor)))
+
+
 def ledger_updates(contribs: DataFrame, ticks: DataFrame, instances: int | None = None, start: int = START, period_us: int = DAY_US) -> DataFrame:
-    """Score updates of the time-of-day ledger with lazy expiry: us, post_id, score.
+    """Score updates of the time-of-day ledger with lazy expiry, in closed form: us, post_id, score.
 
     Points due between two events are taken when the later event arrives. ticks(us, post_id) are the processed events. With
     instances=None the clock is global; otherwise worker post_id mod instances sees its own events only, so its expiries wait
-    for its own next event.
+    for its own next event. The next event is found inside buckets of time that hold a bounded number of rows on average.
+    engine.timetable_updates() keeps the ledger itself.
     """
     keys = ["instance"]
     worker = F.lit(0) if instances is None else F.pmod("post_id", F.lit(instances)).cast("int")
     due = expiry_stream(contribs, start, period_us).withColumn("instance", worker)
     seen = ticks.withColumn("instance", worker).select("instance", "us").distinct()
-    met = next_tick(due, seen, keys).where(F.col("tick_us").isNotNull())
+    met = next_tick(due, seen, keys, bucket_for(ticks, factor=start + 2)).where(F.col("tick_us").isNotNull())
     steps = met.groupBy("post_id", "tick_us").agg(F.sum("delta").alias("delta"), F.max(F.col("delta") != 0).alias("touched"))
     running = W.partitionBy("post_id").orderBy("tick_us").rowsBetween(W.unboundedPreceding, 0)
     return steps.select(F.col("tick_us").alias("us"), "post_id", F.sum("delta").over(running).alias("score"))
 
 
-def ledger_cost(contribs: DataFrame, ticks: DataFrame, start: int = START, period_us: int = DAY_US) -> DataFrame:
-    """One row: contributions, events of the expiry-stream baseline, and visits of ledger entries (amortised at most start each)."""
-    last = ticks.agg(F.max("us").alias("last_us"))
-    visits = F.least(F.lit(start).cast("bigint"), floor_div(F.col("last_us") - F.col("us"), period_us))
-    return contribs.crossJoin(F.broadcast(last)).agg(
-        F.count(F.lit(1)).alias("contributions"), (F.count(F.lit(1)) * (start + 1)).alias("expiry_stream_events"), F.coalesce(F.sum(visits), F.lit(0)).alias("ledger_visits")
-    )
+def ledger_cost(contribs: DataFrame, updates: DataFrame, start: int = START) -> DataFrame:
+    """One row: accepted contributions, events of the expiry-stream baseline, and the visits of entries that a timetable has
+    counted in its updates (engine.timetable_updates)."""
+    made = contribs.agg(F.count(F.lit(1)).alias("contributions"), (F.count(F.lit(1)) * (start + 1)).alias("expiry_stream_events"))
+    return made.crossJoin(updates.agg(F.coalesce(F.sum("lost"), F.lit(0)).alias("ledger_visits")))

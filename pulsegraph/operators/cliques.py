@@ -82,17 +82,20 @@ def max_clique(adj: dict[int, set[int]], options: Options = Options(), stats: Cl
     return best
 
 
-def timeline(edges: list[tuple[int, int, int]], options: Options = Options(), seed: str = "edge", stats: CliqueStats | None = None) -> list[tuple[int, int]]:
-    """(time, size) whenever the largest clique has grown, from edges (time, a, b) in order; equal times give one row."""
+def timeline(
+    edges: list[tuple[int, int, int]], options: Options = Options(), seed: str = "edge", stats: CliqueStats | None = None, floor: int = 1
+) -> list[tuple[int, int]]:
+    """(time, size) whenever the largest clique has grown, from edges (time, a, b) in order; equal times give one row. Sizes up to
+    floor are not looked for."""
     adj: dict[int, set[int]] = {}
-    size, out = 1, []
+    size, out = max(1, floor), []
     edges = sorted(edges)
     for k, (us, a, b) in enumerate(edges):
         adj.setdefault(a, set()).add(b)
         adj.setdefault(b, set()).add(a)
         found = grow_clique(adj, (a, b) if seed == "edge" else (a,), size, options, stats)
         size = max(size, found)
-        if (k + 1 == len(edges) or edges[k + 1][0] != us) and size > (out[-1][1] if out else 1):
+        if (k + 1 == len(edges) or edges[k + 1][0] != us) and size > (out[-1][1] if out else max(1, floor)):
             out.append((us, size))
     return out
 
@@ -103,3 +106,14 @@ def adjacency(edges) -> dict[int, set[int]]:
         adj.setdefault(a, set()).add(b)
         adj.setdefault(b, set()).add(a)
     return adj
+
+
+def grown(known: list[tuple[int, int]], fresh: list[tuple[int, int]], size: int, options: Options = Options()) -> int:
+    """The largest clique after fresh edges, from the edges before and the size that these had."""
+    adj = adjacency(known)
+    size = max(1, size)
+    for a, b in fresh:
+        adj.setdefault(a, set()).add(b)
+        adj.setdefault(b, set()).add(a)
+        size = max(size, grow_clique(adj, (a, b), size, options))
+    return size

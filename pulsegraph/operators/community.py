@@ -10,25 +10,33 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import Window as W
 
 from ..sources.tables import stored
-from .cliques import CliqueStats, Options, adjacency, max_clique, timeline
+from .cliques import CliqueStats, Options, adjacency, grown, max_clique, timeline
 from .ranking import rank_communities
-from .vertex import clique_levels, grow_clique_vertex
+from .vertex import clique_levels, grow_clique_vertex, peeled
 
 LOCAL_EDGES = 20_000
+#: likes that may be sent to all tasks; with more of them both joins deal likes and friendships anew
+BROADCAST_LIKES = 2_000_000
+#: comments that the first look at a ranking searches, for each place of the ranking
+FIRST_LOOK = 8
 
 
-def induced_edges(likes: DataFrame, friendships: DataFrame) -> DataFrame:
+def induced_edges(likes: DataFrame, friendships: DataFrame, few_likes: bool = False) -> DataFrame:
     """comment_id, src, dst, us: friendships whose ends both like the comment, from two equi-joins.
 
     Friendships meet the likes of one end and must find the other end among the comment's likes; those without any like drop
-    out by a semi-join first.
+    out by a semi-join first. With few_likes, which the caller has counted, likes are sent to the friendships.
     """
-    likers = likes.select(F.col("user_id")).distinct()
-    able = friendships.join(likers.select(F.col("user_id").alias("src")), "src", "left_semi").join(likers.select(F.col("user_id").alias("dst")), "dst", "left_semi")
     one = likes.select("comment_id", F.col("user_id").alias("src"), F.col("us").alias("src_us"))
     two = likes.select("comment_id", F.col("user_id").alias("dst"), F.col("us").alias("dst_us"))
+    if few_likes:
+        able, one, two = friendships, F.broadcast(one), F.broadcast(two)
+    else:
+        likers = likes.select(F.col("user_id")).distinct()
+        able = friendships.join(likers.select(F.col("user_id").alias("src")), "src", "left_semi").join(likers.select(F.col("user_id").alias("dst")), "dst", "left_semi")
     met = able.select("src", "dst", F.col("us").alias("tie_us")).join(one, "src").join(two, ["comment_id", "dst"])
     return met.select("comment_id", "src", "dst", F.greatest("src_us", "dst_us", "tie_us").alias("us"))
 
@@ -43,13 +51,24 @@ def graph_sizes(likes: DataFrame, induced: DataFrame) -> DataFrame:
     return both.select("comment_id", "n_likers", "n_edges", F.least(F.col("max_deg") + 1, by_edges).cast("bigint").alias("bound"))
 
 
+def clique_bounds(induced: DataFrame) -> DataFrame:
+    """comment_id, n_edges, bound: a clique of s needs s likers with s - 1 ties each, so the bound is the largest s that finds so
+    many. Likers are counted by their number of ties before a comment's counts meet."""
+    ends = induced.select("comment_id", F.explode(F.array("src", "dst")).alias("user_id")).groupBy("comment_id", "user_id").agg(F.count(F.lit(1)).alias("deg"))
+    counts = ends.groupBy("comment_id", "deg").agg(F.count(F.lit(1)).alias("n"))
+    above = W.partitionBy("comment_id").orderBy(F.col("deg").desc()).rowsBetween(W.unboundedPreceding, 0)
+    best = F.least(F.sum("n").over(above), F.col("deg") + 1)
+    found = counts.select("comment_id", (F.col("deg") * F.col("n")).alias("ends"), best.alias("s"))
+    return found.groupBy("comment_id").agg((F.sum("ends") / 2).cast("bigint").alias("n_edges"), F.max("s").cast("bigint").alias("bound"))
+
+
 def _start_sizes(likes: DataFrame, sizes: DataFrame) -> DataFrame:
     """Comments with likes but no edge have size 1."""
     return likes.select("comment_id").distinct().join(sizes, "comment_id", "left").select("comment_id", F.coalesce("size", F.lit(1)).cast("bigint").alias("size"))
 
 
-def per_comment(induced: DataFrame, work, schema: str) -> DataFrame:
-    """Rows that work(comment_id, edges) yields for the edges (us, src, dst) of each comment, in time order.
+def per_comment(induced: DataFrame, work, schema: str, columns: tuple[str, ...] = ("us", "src", "dst")) -> DataFrame:
+    """Rows that work(comment_id, edges) yields for the edges of each comment, tuples of these integer columns in their order.
 
     Comments are placed by hash and sorted, so a task streams over its comments and holds the edges of one at a time.
     """
@@ -58,7 +77,7 @@ def per_comment(induced: DataFrame, work, schema: str) -> DataFrame:
     def run(batches):
         held, current = [], None
         for batch in batches:
-            ids, us, src, dst = (c.to_numpy() for c in batch.columns)
+            ids, *fields = (c.to_numpy() for c in batch.columns)
             if not len(ids):
                 continue
             cuts = np.concatenate([[0], np.flatnonzero(ids[1:] != ids[:-1]) + 1, [len(ids)]])
@@ -68,7 +87,7 @@ def per_comment(induced: DataFrame, work, schema: str) -> DataFrame:
                     rows.extend(work(current, held))
                     held = []
                 current = int(ids[k])
-                held.extend(zip(us[k:j].tolist(), src[k:j].tolist(), dst[k:j].tolist(), strict=True))
+                held.extend(zip(*(f[k:j].tolist() for f in fields), strict=True))
             if rows:
                 yield as_batch(rows)
         if current is not None:
@@ -79,8 +98,8 @@ def per_comment(induced: DataFrame, work, schema: str) -> DataFrame:
         return pa.RecordBatch.from_arrays([pa.array(c, pa.string() if text else pa.int64()) for c, text in zip(columns, texts, strict=True)], names=names)
 
     texts = [c.split()[1] == "string" for c in schema.split(", ")]
-    edges = induced.select("comment_id", "us", "src", "dst")
-    return edges.repartition("comment_id").sortWithinPartitions("comment_id", "us", "src", "dst").mapInArrow(run, schema)
+    edges = induced.select("comment_id", *columns)
+    return edges.repartition("comment_id").sortWithinPartitions("comment_id", *columns).mapInArrow(run, schema)
 
 
 def clique_timeline(likes: DataFrame, induced: DataFrame, options: Options = Options(), seed: str = "edge") -> DataFrame:
@@ -143,39 +162,70 @@ def remove_friendships(likes: DataFrame, induced: DataFrame, removed: DataFrame)
     gone = removed.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct()
     touched = induced.join(gone, ["src", "dst"], "left_semi").select("comment_id").distinct()
     left = induced.join(gone, ["src", "dst"], "left_anti").join(touched, "comment_id", "left_semi")
-    again = clique_sizes_full(likes.join(touched, "comment_id", "left_semi"), left)
+    again = clique_sizes_local(likes.join(touched, "comment_id", "left_semi"), left)
     same = clique_sizes_local(likes.join(touched, "comment_id", "left_anti"), induced.join(touched, "comment_id", "left_anti"))
     return again.unionByName(same)
 
 
 def expire_comments(likes: DataFrame, born: DataFrame, at_us: int, ttl_us: int | None) -> DataFrame:
-    """Likes of comments (comment_id, us) that have not timed out at a time; all without a time to live."""
+    """Likes of comments (comment_id, us) that have not timed out at a time; all without a time to live. A comment that times out
+    takes its likes, and with them its likers' ties, out of the graph."""
     if ttl_us is None:
         return likes
     return likes.join(born.where(F.col("us") + ttl_us > at_us).select("comment_id"), "comment_id", "left_semi")
 
 
+def grown_sizes(edges: DataFrame) -> DataFrame:
+    """comment_id, size from edges (comment_id, fresh, src, dst, size): the incremental search around the fresh ones (1), from the
+    size that the comment's other edges (0) are known to have."""
+
+    def grow(comment: int, rows: list[tuple]):
+        known = [(a, b) for fresh, a, b, _ in rows if not fresh]
+        yield comment, grown(known, [(a, b) for fresh, a, b, _ in rows if fresh], rows[0][3])
+
+    return per_comment(edges, grow, "comment_id bigint, size bigint", ("fresh", "src", "dst", "size"))
+
+
+def sizes_above(wanted: DataFrame, induced: DataFrame, floor: int, local_edges: int) -> DataFrame:
+    """comment_id, size of those wanted comments (comment_id, n_edges) whose largest community exceeds floor: by the incremental
+    search over their edges in time order, or by the vertex program where a graph has more than local_edges edges."""
+
+    def grow(comment: int, edges: list[tuple]):
+        return [(comment, size) for _, size in timeline(edges, floor=floor)[-1:]]
+
+    near = induced.join(wanted.where(F.col("n_edges") <= local_edges).select("comment_id"), "comment_id", "left_semi")
+    found = per_comment(near, grow, "comment_id bigint, size bigint")
+    wide = wanted.where(F.col("n_edges") > local_edges).select("comment_id")
+    if wide.isEmpty():
+        return found
+    edges = peeled(stored(induced.join(wide, "comment_id", "left_semi").select("comment_id", "src", "dst"), "wide"), ["comment_id"], floor + 1)
+    seeds = edges.select("comment_id", F.col("src").alias("x")).distinct()
+    far = grow_clique_vertex(edges, seeds, ["comment_id"], first_only=True).groupBy("comment_id").agg(F.max("size").alias("size"))
+    return found.unionByName(far.where(F.col("size") > floor))
+
+
 def largest_communities(likes: DataFrame, friendships: DataFrame, topics: DataFrame, k: int, local_edges: int = LOCAL_EDGES) -> DataFrame:
-    """rank, comment_id, size. Comments whose graph has at most local_edges edges are searched in a task, larger ones over the
-    cluster; comments that cannot reach the k-th largest proven size (each has a size of 1, or 2 with an edge) are dropped."""
-    induced = stored(induced_edges(likes, friendships), "induced")
-    wide = graph_sizes(likes, induced).where(F.col("n_edges") > local_edges).join(topics.select("comment_id"), "comment_id", "left_semi")
-    wide = stored(wide, "wide")
-    near = clique_sizes_full(likes.join(wide, "comment_id", "left_anti"), induced.join(wide, "comment_id", "left_anti"))
-    near = stored(near.join(topics.select("comment_id"), "comment_id", "left_semi"), "sizes")
-    if not wide.isEmpty():
-        proven = near.orderBy(F.col("size").desc()).limit(k).agg(F.min("size").alias("s"), F.count(F.lit(1)).alias("n")).first()
-        floor = int(proven["s"]) if proven["n"] == k else 0
-        able = wide.where(F.col("bound") >= floor)
-        far = clique_sizes_levels(likes.join(able, "comment_id", "left_semi"), induced.join(able, "comment_id", "left_semi"), floor)
-        near = near.unionByName(far)
-    return rank_communities(near, topics, k)
+    """rank, comment_id, size. The comments with the largest bounds are searched first; the k-th size found among them is proven,
+    so of the others only those whose bound reaches it are searched, and only for sizes that reach it."""
+    likes = stored(likes, "likes")
+    induced = stored(induced_edges(likes, friendships, likes.count() <= BROADCAST_LIKES), "induced")
+    able = likes.select("comment_id").distinct().join(topics.select("comment_id"), "comment_id", "left_semi")
+    bounds = stored(able.join(clique_bounds(induced), "comment_id", "left").fillna({"n_edges": 0, "bound": 1}), "bounds")
+    leaders = stored(bounds.orderBy(F.col("bound").desc(), "comment_id").limit(FIRST_LOOK * k), "leaders")
+    first = leaders.join(sizes_above(leaders, induced, 1, local_edges), "comment_id", "left").select("comment_id", F.coalesce("size", F.lit(1)).cast("bigint").alias("size"))
+    first = stored(first, "sizes")
+    proven = first.orderBy(F.col("size").desc()).limit(k).agg(F.min("size").alias("s"), F.count(F.lit(1)).alias("n")).first()
+    least = int(proven["s"]) if proven["n"] == k else 1
+    others = bounds.where(F.col("bound") >= least).join(leaders.select("comment_id"), "comment_id", "left_anti")
+    if least > 1:
+        rest = sizes_above(others, induced, least - 1, local_edges)
+    else:
+        rest = others.join(sizes_above(others, induced, 1, local_edges), "comment_id", "left").select("comment_id", F.coalesce("size", F.lit(1)).cast("bigint").alias("size"))
+    return rank_communities(first.unionByName(rest), topics, k)
 
 
 def communities_at(growth: DataFrame, topics: DataFrame, times_us: list[int], k: int) -> DataFrame:
     """at_us, rank, comment_id, size: the ranking at each time of a short grid."""
-    from pyspark.sql import Window as W
-
     from .ranking import community_order
 
     grid = F.array(*[F.lit(t).cast("bigint") for t in times_us])

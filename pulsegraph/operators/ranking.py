@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import bisect
 import heapq
 from collections.abc import Callable
 from dataclasses import dataclass, field
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -65,6 +67,50 @@ def topk_tiered(df: DataFrame, k: int, order: list[Column], by: list[str], floor
     return ranked.join(misses, by, "left_anti").unionByName(whole)
 
 
+def adaptive_floors(scores: DataFrame, k: int, at: str = "at_us", value: str = "score") -> DataFrame:
+    """at, floor, kth, n_sorted, missed: the floor that each read of a grid finds when it moves by the k-th score of the read
+    before. A count by time and score, combined before it is dealt, tells the k-th score and the tier's size, so the walk over
+    the grid reads no posts; rows of scores meet their floor afterwards."""
+    counts = scores.groupBy(F.col(at).alias("at_us"), F.col(value).cast("bigint").alias("value")).agg(F.count(F.lit(1)).alias("n"))
+
+    def walk(batches):
+        floor, out, held, last = 0, [], [], None
+
+        def read(us: int, rows: list[tuple[int, int]]) -> None:
+            nonlocal floor
+            above, kth = 0, None
+            for v, n in rows:  # from the largest score on
+                above += n
+                if kth is None and above >= k:
+                    kth = v
+            inside = sum(n for v, n in rows if v >= floor)
+            out.append((us, floor, kth, inside, inside < min(k, above)))
+            if kth is not None:
+                floor += STEP * ((kth - floor > GAP_HIGH) - (kth - floor < GAP_LOW))
+
+        for batch in batches:
+            for us, v, n in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if held and us != last:
+                    read(last, held)
+                    held = []
+                last = us
+                held.append((v, n))
+        if held:
+            read(last, held)
+        columns = list(zip(*out, strict=True)) or [[]] * 5
+        kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.bool_())
+        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], names=["at_us", "floor", "kth", "n_sorted", "missed"])
+
+    ordered = counts.repartitionById(1, F.lit(0)).sortWithinPartitions("at_us", F.col("value").desc())
+    return ordered.mapInArrow(walk, "at_us bigint, floor bigint, kth bigint, n_sorted bigint, missed boolean")
+
+
+def topk_adaptive(df: DataFrame, k: int, order: list[Column], value: str = "score") -> DataFrame:
+    """topk_tiered at each time of a grid with the floors of adaptive_floors(); df holds at_us."""
+    floors = adaptive_floors(df, k, "at_us", value).select("at_us", "floor")
+    return topk_tiered(df.join(floors, "at_us"), k, order, ["at_us"], F.col("floor"), value).drop("floor")
+
+
 def emit_changes(lists: DataFrame, at: str, key: str, bucket: int = DAY_US) -> DataFrame:
     """Of ranked lists over time (at, rank, key, ...) the lists whose keys differ from the list before.
 
@@ -82,7 +128,8 @@ def emit_changes(lists: DataFrame, at: str, key: str, bucket: int = DAY_US) -> D
 
 
 def rank_communities(sizes: DataFrame, topics: DataFrame, k: int) -> DataFrame:
-    """rank, comment_id, size by (size, text, id); texts are joined to comments that can still win only."""
+    """rank, comment_id, size by (size, text, id) of the comments with a topic; texts are joined to those only that can still win."""
+    sizes = sizes.join(topics.select("comment_id"), "comment_id", "left_semi")
     kth = sizes.orderBy(F.col("size").desc()).limit(k).agg(F.min("size").alias("least"))
     able = sizes.join(F.broadcast(kth), F.col("size") >= F.col("least")).drop("least")
     named = able.join(topics, "comment_id")
@@ -104,8 +151,10 @@ class Counters:
     least_sorted: int | None = None
     most_sorted: int = 0
 
-    def saw(self, size: int) -> None:
-        self.least_sorted = size if self.least_sorted is None else min(self.least_sorted, size)
+    def saw(self, size: int, enough: bool) -> None:
+        """The size of the ordered part at a read; the least counts where there are k posts at all."""
+        if enough:
+            self.least_sorted = size if self.least_sorted is None else min(self.least_sorted, size)
         self.most_sorted = max(self.most_sorted, size)
 
 
@@ -114,13 +163,74 @@ def _key(item: tuple) -> tuple:
     return (-score, -post_us, post)
 
 
+class Ordered:
+    """Posts in order of score, youth and id: sorted pieces of bounded length, so that an insertion or a removal looks at one
+    piece found by halving, and the first k are read off the front."""
+
+    PIECE = 512
+
+    def __init__(self):
+        self.keys: dict[int, tuple] = {}
+        self.pieces: list[list[tuple]] = []
+
+    def __len__(self) -> int:
+        return len(self.keys)
+
+    def __contains__(self, post: int) -> bool:
+        return post in self.keys
+
+    def add(self, post: int, score: int, post_us: int) -> None:
+        key = self.keys[post] = (-score, -post_us, post)
+        at = self._piece(key)
+        if not self.pieces:
+            self.pieces.append([])
+        piece = self.pieces[at]
+        bisect.insort(piece, key)
+        if len(piece) > 2 * self.PIECE:
+            self.pieces[at : at + 1] = [piece[: self.PIECE], piece[self.PIECE :]]
+
+    def pop(self, post: int) -> tuple[int, int] | None:
+        """(score, post_us) of a post that was there and is no more."""
+        key = self.keys.pop(post, None)
+        if key is None:
+            return None
+        at = self._piece(key)
+        piece = self.pieces[at]
+        del piece[bisect.bisect_left(piece, key)]
+        if not piece:
+            del self.pieces[at]
+        return -key[0], -key[1]
+
+    def _piece(self, key: tuple) -> int:
+        return min(bisect.bisect_left(self.pieces, key, key=lambda p: p[-1]), max(0, len(self.pieces) - 1))
+
+    def first(self, k: int) -> list[tuple[int, tuple[int, int]]]:
+        """The k best as (post, (score, post_us))."""
+        out: list = []
+        for piece in self.pieces:
+            out += [(post, (-score, -us)) for score, us, post in piece[: k - len(out)]]
+            if len(out) == k:
+                break
+        return out
+
+    def below(self, score: int) -> list[int]:
+        """Posts with less than a score, from the end on."""
+        out: list = []
+        for piece in reversed(self.pieces):
+            for key in reversed(piece):
+                if -key[0] >= score:
+                    return out
+                out.append(key[2])
+        return out
+
+
 @dataclass
 class TieredTopK:
     """Scores at or above a floor are kept in order, the others are not; the floor follows the k-th score.
 
     After a read the floor moves by one step at most: down when the k-th score is less than `low` above it, up when more than
     `high`. With fewer than k posts there is no k-th score and the floor stays. A read that finds fewer than k posts in the
-    sorted tier looks through the other and counts a miss.
+    ordered tier looks through the other and counts a miss.
     """
 
     k: int
@@ -128,19 +238,19 @@ class TieredTopK:
     low: int = GAP_LOW
     high: int = GAP_HIGH
     step: int = STEP
-    upper: dict = field(default_factory=dict)
+    upper: Ordered = field(default_factory=Ordered)
     lower: dict = field(default_factory=dict)
     counters: Counters = field(default_factory=Counters)
 
     def update(self, post: int, score: int, post_us: int) -> None:
-        was_upper = self.upper.pop(post, None) is not None
-        was_lower = self.lower.pop(post, None) is not None
+        was_upper = self.upper.pop(post) is not None
+        was_lower = not was_upper and self.lower.pop(post, None) is not None
         self.counters.tree_ops += was_upper
         self.counters.list_ops += was_lower
         if score <= 0:
             return
         if score >= self.floor:
-            self.upper[post] = (score, post_us)
+            self.upper.add(post, score, post_us)
             self.counters.tree_ops += 1
             self.counters.transfers += was_lower
         else:
@@ -151,30 +261,35 @@ class TieredTopK:
     def top(self) -> list[tuple]:
         c = self.counters
         c.reads += 1
-        c.saw(len(self.upper))
-        best = heapq.nsmallest(self.k, self.upper.items(), key=_key)
+        c.saw(len(self.upper), len(self.upper) + len(self.lower) >= self.k)
+        best = self.upper.first(self.k)
         if len(best) < self.k and self.lower:
             c.misses += 1
             c.sorted_rows += len(self.lower)
             best += heapq.nsmallest(self.k - len(best), self.lower.items(), key=_key)
         if len(best) == self.k:
-            self._move(best[-1][1][0])
+            self.move(best[-1][1][0])
         return [(post, score) for post, (score, _) in best]
 
-    def _move(self, kth: int) -> None:
-        gap = kth - self.floor
+    def move(self, kth: int) -> None:
+        """Let the floor follow the k-th score of a read."""
+        c, gap = self.counters, kth - self.floor
         if gap < self.low:
             self.floor -= self.step
-            moving, source, target = [p for p, v in self.lower.items() if v[0] >= self.floor], self.lower, self.upper
+            moving = [p for p, v in self.lower.items() if v[0] >= self.floor]
+            c.list_ops += len(self.lower)  # the other tier has no order to look by
+            for post in moving:
+                self.upper.add(post, *self.lower.pop(post))
         elif gap > self.high:
             self.floor += self.step
-            moving, source, target = [p for p, v in self.upper.items() if v[0] < self.floor], self.upper, self.lower
+            moving = self.upper.below(self.floor)
+            for post in moving:
+                self.lower[post] = self.upper.pop(post)
         else:
             return
-        self.counters.floor_moves += 1
-        self.counters.transfers += len(moving)
-        for post in moving:
-            target[post] = source.pop(post)
+        c.floor_moves += 1
+        c.transfers += len(moving)
+        c.tree_ops += len(moving)
 
 
 @dataclass
@@ -182,25 +297,29 @@ class SortedTopK:
     """Baseline: all posts in one ordered structure."""
 
     k: int
-    rows: dict = field(default_factory=dict)
+    rows: Ordered = field(default_factory=Ordered)
     counters: Counters = field(default_factory=Counters)
 
     def update(self, post: int, score: int, post_us: int) -> None:
-        self.counters.tree_ops += self.rows.pop(post, None) is not None
+        self.counters.tree_ops += self.rows.pop(post) is not None
         if score > 0:
-            self.rows[post] = (score, post_us)
+            self.rows.add(post, score, post_us)
             self.counters.tree_ops += 1
 
     def top(self) -> list[tuple]:
         self.counters.reads += 1
-        self.counters.saw(len(self.rows))
-        return [(p, s) for p, (s, _) in heapq.nsmallest(self.k, self.rows.items(), key=_key)]
+        self.counters.saw(len(self.rows), len(self.rows) >= self.k)
+        return [(p, s) for p, (s, _) in self.rows.first(self.k)]
 
 
 @dataclass
-class UnsortedTopK(SortedTopK):
+class UnsortedTopK:
     """Baseline: no order is kept; each read looks at every post."""
 
+    k: int
+    rows: dict = field(default_factory=dict)
+    counters: Counters = field(default_factory=Counters)
+
     def update(self, post: int, score: int, post_us: int) -> None:
         self.counters.list_ops += 1
         self.rows.pop(post, None)

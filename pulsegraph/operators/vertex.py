@@ -198,17 +198,33 @@ def clique_levels(edges: DataFrame, keys: list[str], floor: int = 0, max_rows: i
         level = grown
 
 
-def grow_clique_vertex(edges: DataFrame, seeds: DataFrame, keys: list[str], max_rounds: int | None = None, stats: VertexRunStats | None = None) -> DataFrame:
+def peeled(edges: DataFrame, keys: list[str], floor: int, rounds: int = 3) -> DataFrame:
+    """Edges whose ends can lie in a clique of floor vertices: both have floor - 1 neighbours that can, as far as so many rounds
+    tell. Any number of rounds is safe, as only edges that can't are dropped."""
+    for _ in range(rounds if floor > 2 else 0):
+        able = symmetric(edges, keys).groupBy(*keys, "u").agg(F.count(F.lit(1)).alias("deg")).where(F.col("deg") >= floor - 1).drop("deg")
+        for end in ("src", "dst"):
+            edges = edges.join(able.withColumnRenamed("u", end), [*keys, end], "left_semi")
+        edges = stored(edges.select(*keys, "src", "dst"), "peeled")
+    return edges
+
+
+def grow_clique_vertex(
+    edges: DataFrame, seeds: DataFrame, keys: list[str], max_rounds: int | None = None, stats: VertexRunStats | None = None, first_only: bool = False
+) -> DataFrame:
     """keys, x, size: the largest clique that holds x, for many seeds (keys, x) at once, by the vertex program.
 
     Every vertex u keeps cliques that hold x and u, at first {x} at x. A round unites the cliques of changed neighbours at u,
     keeps those u is adjacent to all members of, adds u, and passes on what is new; neighbours of u are scheduled then. Only x
     and its neighbours take part, as a clique with x lies there. Rows are exploded cliques, so state spills and no vertex gathers
-    a set in memory.
+    a set in memory. With first_only the clique is the largest of those whose smallest member is x: with all vertices as seeds
+    that finds a graph's largest clique with each clique grown from one of its members only.
     """
     adj = symmetric(edges, keys)
     nbrs = stored(neighbour_lists(edges, keys), "nbrs")
     ego = adj.select(*keys, F.col("u").alias("x"), F.col("v").alias("u"))
+    if first_only:
+        ego = ego.where(F.col("x") < F.col("u"))
     ego = stored(ego.join(seeds.select(*keys, "x").distinct(), [*keys, "x"], "left_semi"), "ego")
     spot = [*keys, "x", "u", "clique"]
     delta = stored(seeds.select(*keys, "x", F.col("x").alias("u"), F.array("x").alias("clique")).distinct(), "delta")

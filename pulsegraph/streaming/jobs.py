@@ -16,7 +16,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.expressions import DAY_US, micros
 from ..operators import activity, community
-from ..operators.ranking import activity_order, rank_communities, topk_unsorted
+from ..operators.ranking import TieredTopK, activity_order, rank_communities, topk_tiered, topk_unsorted
 from ..sources.tables import load, read_replay, shared_folder
 
 FILES = 5
@@ -98,52 +98,81 @@ def interval_joined(spark: SparkSession, path: str, hours: int = 6) -> DataFrame
     return _appended(met.select("user_id", "signup_id", "purchase_id"))
 
 
-_STATE = "post_id bigint, post_us bigint, last_us bigint, dead boolean"
+_STATE = "post_id bigint, post_us bigint, last_us bigint"
 _ACCEPTED = "post_id bigint, post_us bigint, user_id bigint, us bigint, kind int, id bigint"
 
 
+_LIVE = "at_us bigint, rank int, post_id bigint, score bigint, floor bigint"
+
+
 def accept_events(key, batches, state: GroupState):
-    """One user's events of a micro-batch in time order: posts open, comments go to the latest post unless it is dead."""
+    """One user's events of a micro-batch in time order: posts open, comments go to the latest post unless it is dead.
+
+    A dead post is forgotten, by the comment that comes too late or by the timer set to its life's end, whichever is first: a user
+    without state is one whose comments count for nothing, just as a dead post's do.
+    """
+    columns = {c: "int64" for c in ("post_id", "post_us", "user_id", "us", "id")} | {"kind": "int32"}
+    names = ["post_id", "post_us", "user_id", "us", "kind", "id"]
+    if state.hasTimedOut:
+        state.remove()
+        yield pd.DataFrame([], columns=names).astype(columns)
+        return
     rows = pd.concat(list(batches)).sort_values(["us", "event_id"], kind="stable")
     post = list(state.get) if state.exists else None
     life, out = activity.START * DAY_US, []
     for event_id, us, kind in rows[["event_id", "us", "event_type"]].itertuples(index=False, name=None):
+        if post and us - post[2] >= life:
+            post = None
         if kind == "signup":
-            post = [event_id, us, us, False]
+            post = [event_id, us, us]
             out.append((event_id, us, key[0], us, 0, event_id))
-        elif post and not post[3]:
-            if us - post[2] >= life:
-                post[3] = True
-            else:
-                post[2] = us
-                out.append((post[0], post[1], key[0], us, 1, event_id))
+        elif post:
+            post[2] = us
+            out.append((post[0], post[1], key[0], us, 1, event_id))
     if post:
         state.update(tuple(post))
-    yield pd.DataFrame(out, columns=["post_id", "post_us", "user_id", "us", "kind", "id"]).astype({c: "int64" for c in ("post_id", "post_us", "user_id", "us", "id")} | {"kind": "int32"})
+        state.setTimeoutTimestamp(max((post[2] + life) // 1000 + 1, state.getCurrentWatermarkMs() + 1))
+    elif state.exists:
+        state.remove()
+    yield pd.DataFrame(out, columns=names).astype(columns)
 
 
 def activity_topk(spark: SparkSession, path: str, grid, k: int) -> tuple[DataFrame, DataFrame]:
-    """(ranking at the grid's times, ranking after each micro-batch) from accepted contributions kept by user."""
-    events = read_replay(spark, path).where(F.col("event_type").isin("signup", "click", "view"))
-    rows = events.select("event_id", F.unix_micros("ts").alias("us"), "user_id", "event_type")
-    kept = rows.groupBy("user_id").applyInPandasWithState(accept_events, _ACCEPTED, _STATE, "append", GroupStateTimeout.NoTimeout)
+    """(ranking at the grid's times, ranking after each micro-batch) from accepted contributions kept by user.
+
+    The ranking after a micro-batch reads the batches of the last life only and ranks the posts at or above a floor, which moves
+    by the k-th score as the two-tier merger's does; a batch that finds fewer than k there ranks all.
+    """
+    events = read_replay(spark, path).where(F.col("event_type").isin("signup", "click", "view")).withWatermark("ts", "1 hour")
+    rows = events.select("event_id", F.unix_micros("ts").alias("us"), "user_id", "event_type", "ts")
+    kept = rows.groupBy("user_id").applyInPandasWithState(accept_events, _ACCEPTED, _STATE, "append", GroupStateTimeout.EventTimeTimeout)
     store, live = shared_folder(spark, "accepted"), shared_folder(spark, "live")
+    life = activity.START * DAY_US
+    lasts: dict[int, int] = {}
+    tier = TieredTopK(k)
 
     def merge(df: DataFrame, n: int) -> None:
         df.write.mode("overwrite").parquet(f"{store}/batch={n}")
-        # contributions older than their points no longer count, so the read is bounded by a life
-        all_rows = spark.read.schema(_ACCEPTED).parquet(store)
         clock = spark.read.schema(_ACCEPTED).parquet(f"{store}/batch={n}").agg(F.max("us")).first()[0]
-        if clock is not None:
-            alive = all_rows.where((F.col("us") <= clock) & (F.col("us") > clock - activity.START * DAY_US))
-            scores = activity.activity_scores(alive, F.array(F.lit(clock).cast("bigint")))
-            topk_unsorted(scores, k, activity_order(), ["at_us"]).select("at_us", "rank", "post_id", "score").write.mode("overwrite").parquet(f"{live}/batch={n}")
+        if clock is None:
+            return
+        lasts[n] = clock
+        # contributions older than their points no longer count, so the read is bounded by a life
+        folders = [f"{store}/batch={b}" for b, us in lasts.items() if us > clock - life]
+        alive = spark.read.schema(_ACCEPTED).parquet(*folders).where((F.col("us") <= clock) & (F.col("us") > clock - life))
+        scores = activity.activity_scores(alive, F.array(F.lit(clock).cast("bigint")))
+        floor = tier.floor
+        ranked = topk_tiered(scores, k, activity_order(), ["at_us"], F.lit(floor)).select("at_us", "rank", "post_id", "score", F.lit(floor).cast("bigint").alias("floor"))
+        ranked.write.mode("overwrite").parquet(f"{live}/batch={n}")
+        kth = spark.read.schema(_LIVE).parquet(f"{live}/batch={n}").where(F.col("rank") == k).select("score").first()
+        if kth is not None:
+            tier.move(kth[0])
 
     _run(kept, "append", merge)
     accepted = spark.read.schema(_ACCEPTED).parquet(store)
     scores = activity.activity_scores(accepted, grid(F.col("us")))
     ranked = topk_unsorted(scores, k, activity_order(), ["at_us"]).select("at_us", "rank", "post_id", "score")
-    return ranked, spark.read.schema("at_us bigint, rank int, post_id bigint, score bigint").parquet(live)
+    return ranked, spark.read.schema(_LIVE).parquet(live)
 
 
 def replay_ties(likes: DataFrame, friendships: DataFrame, files: int = FILES) -> str:
@@ -159,32 +188,68 @@ def replay_ties(likes: DataFrame, friendships: DataFrame, files: int = FILES) ->
     return path
 
 
+#: the stores of a community stream are split by hash into so many folders, of which a micro-batch reads those it needs
+BUCKETS = 8
+
+
+class _Store:
+    """Rows appended by micro-batch and found by the bucket of a key."""
+
+    def __init__(self, spark: SparkSession, folder: str, schema: str, key: str):
+        self.spark, self.folder, self.schema, self.key = spark, folder, schema, key
+
+    def _bucket(self):
+        return F.pmod(F.xxhash64(self.key), F.lit(BUCKETS)).cast("int")
+
+    def append(self, df: DataFrame, n: int) -> None:
+        """A batch that is run again replaces its own rows."""
+        df.withColumn("bucket", self._bucket()).repartition("bucket").write.mode("overwrite").partitionBy("bucket").parquet(f"{self.folder}/batch={n}")
+
+    def of(self, keys: DataFrame) -> DataFrame:
+        """Rows whose key is among keys(key): other buckets are not read."""
+        once = keys.select(F.col(keys.columns[0]).alias(self.key)).distinct()
+        wanted = [r[0] for r in once.select(self._bucket()).distinct().collect()]
+        rows = self.spark.read.schema(f"{self.schema}, batch int, bucket int").option("basePath", self.folder).parquet(self.folder)
+        return rows.where(F.col("bucket").isin(wanted)).join(once, self.key, "left_semi").drop("batch", "bucket")
+
+
 def community_topk(spark: SparkSession, path: str, topics: DataFrame, k: int) -> DataFrame:
-    """Friendship and like stores grow by micro-batch; new induced edges are those that need a new row; only comments they
-    touch are searched again."""
+    """Stores of likes (by user and by comment), friendships and induced edges grow by micro-batch; new induced edges are those that
+    need a new row, and each comment they touch is searched around them only, from the size it had."""
     schema = "kind string, us bigint, a bigint, b bigint"
     stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(path)
     base = shared_folder(spark, "community")
-    likes_schema, ties_schema = "us bigint, user_id bigint, comment_id bigint", "us bigint, src bigint, dst bigint"
-    edge_schema, size_schema = "comment_id bigint, src bigint, dst bigint, us bigint", "comment_id bigint, size bigint, version int"
+    liked = "comment_id bigint, user_id bigint"
+    by_user, by_comment = _Store(spark, f"{base}/by_user", liked, "user_id"), _Store(spark, f"{base}/by_comment", liked, "comment_id")
+    ties = _Store(spark, f"{base}/ties", "user_id bigint, friend bigint", "user_id")
+    edges = _Store(spark, f"{base}/edges", "comment_id bigint, src bigint, dst bigint, fresh int", "comment_id")
+    size_schema = "comment_id bigint, size bigint, version int"
+    sizes = _Store(spark, f"{base}/sizes", size_schema, "comment_id")
 
     def merge(df: DataFrame, n: int) -> None:
-        df.where("kind = 'like'").select("us", F.col("a").alias("user_id"), F.col("b").alias("comment_id")).write.mode("overwrite").parquet(f"{base}/likes/batch={n}")
-        df.where("kind = 'friend'").select("us", F.col("a").alias("src"), F.col("b").alias("dst")).write.mode("overwrite").parquet(f"{base}/ties/batch={n}")
-        likes, ties = spark.read.schema(likes_schema).parquet(f"{base}/likes"), spark.read.schema(ties_schema).parquet(f"{base}/ties")
-        new_likes = spark.read.schema(likes_schema).parquet(f"{base}/likes/batch={n}")
-        new_ties = spark.read.schema(ties_schema).parquet(f"{base}/ties/batch={n}")
-        two = likes.select("comment_id", F.col("user_id").alias("v"))
-        both = ties.select("src", "dst", F.col("src").alias("user_id"), F.col("dst").alias("v")).unionByName(ties.select("src", "dst", F.col("dst").alias("user_id"), F.col("src").alias("v")))
-        by_like = new_likes.join(both, "user_id").join(two, ["comment_id", "v"]).select("comment_id", "src", "dst")
-        by_tie = community.induced_edges(likes, new_ties).select("comment_id", "src", "dst")
-        delta = by_like.unionByName(by_tie).distinct().withColumn("us", F.lit(0).cast("bigint"))
-        delta.write.mode("overwrite").parquet(f"{base}/edges/batch={n}")
-        edges = spark.read.schema(edge_schema).parquet(f"{base}/edges")
-        touched = spark.read.schema(edge_schema).parquet(f"{base}/edges/batch={n}").select("comment_id").unionByName(new_likes.select("comment_id")).distinct()
-        sizes = community.clique_sizes_full(likes.join(touched, "comment_id", "left_semi"), edges.join(touched, "comment_id", "left_semi"))
-        sizes.withColumn("version", F.lit(n)).write.mode("overwrite").parquet(f"{base}/sizes/batch={n}")
+        df = df.persist()
+        new_likes = df.where("kind = 'like'").select(F.col("b").alias("comment_id"), F.col("a").alias("user_id"))
+        new_ties = df.where("kind = 'friend'").select(F.col("a").alias("src"), F.col("b").alias("dst"))
+        both = new_ties.select(F.col("src").alias("user_id"), F.col("dst").alias("friend")).unionByName(new_ties.select(F.col("dst").alias("user_id"), F.col("src").alias("friend")))
+        by_user.append(new_likes, n)
+        by_comment.append(new_likes, n)
+        ties.append(both, n)
+        pair = [F.least("user_id", "friend").alias("src"), F.greatest("user_id", "friend").alias("dst")]
+        mates = by_comment.of(new_likes.select("comment_id")).select("comment_id", F.col("user_id").alias("friend"))
+        by_like = new_likes.join(ties.of(new_likes.select("user_id")), "user_id").join(mates, ["comment_id", "friend"]).select("comment_id", *pair)
+        ends = by_user.of(both.select("user_id"))
+        by_tie = new_ties.join(ends.select("comment_id", F.col("user_id").alias("src")), "src").join(ends.select("comment_id", F.col("user_id").alias("dst")), ["comment_id", "dst"])
+        delta = by_like.unionByName(by_tie.select("comment_id", "src", "dst")).distinct().withColumn("fresh", F.lit(n))
+        edges.append(delta, n)
+        touched = spark.read.schema(edges.schema).parquet(f"{edges.folder}/batch={n}").select("comment_id").distinct()
+        before = sizes.of(new_likes.select("comment_id").unionByName(touched)).groupBy("comment_id").agg(F.max("size").alias("size")) if n else None
+        known = edges.of(touched).withColumn("fresh", (F.col("fresh") == n).cast("int"))
+        known = known.withColumn("size", F.lit(1).cast("bigint")) if before is None else known.join(before, "comment_id", "left").fillna(1, ["size"])
+        first = new_likes.select("comment_id").distinct().withColumn("size", F.lit(1).cast("bigint"))
+        found = community.grown_sizes(known).unionByName(first).groupBy("comment_id").agg(F.max("size").alias("size"))
+        sizes.append(found.withColumn("version", F.lit(n)), n)
+        df.unpersist()
 
     _run(stream, "append", merge)
-    sizes = spark.read.schema(size_schema).parquet(f"{base}/sizes").groupBy("comment_id").agg(F.max_by("size", "version").alias("size"))
-    return rank_communities(sizes, topics, k)
+    found = spark.read.schema(size_schema).parquet(f"{base}/sizes").groupBy("comment_id").agg(F.max("size").alias("size"))
+    return rank_communities(found, topics, k)
