@@ -31,6 +31,8 @@ from .components import connected_components, spanning_edges
 
 THRESHOLD = 0.98
 BLOCK = 2048
+#: cuts of a tile's sides for the vectors that are computed in full
+SPLIT = 4
 #: pairs computed again at a time
 PAIRS_AT_ONCE = 200_000
 #: float32 keeps integer sums of int8 products exact up to so many components; longer vectors use float64
@@ -141,6 +143,21 @@ def _told(group: pd.DataFrame, a: np.ndarray, b: np.ndarray) -> pd.DataFrame:
     return pd.concat([sums, pd.DataFrame({"kind": "edge", "id": ids[a[edges]], "other": ids[b[edges]], "links": 0})], ignore_index=True)
 
 
+def _smaller_tiles(rows: DataFrame) -> DataFrame:
+    """Rows of open vectors with each tile cut into SPLIT times SPLIT: vectors near the threshold crowd in few tiles, and full
+    components are eight times as long as codes."""
+    sub = F.pmod(F.xxhash64("id", F.lit(1)), F.lit(SPLIT)).cast("int")
+    rows = rows.withColumn("sub", sub).withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(SPLIT - 1))))
+    alone, first = F.col("low") == F.col("high"), F.col("own") == F.col("low")
+    # blocks of the first side are numbered from 0, those of the second from SPLIT
+    low = F.when(alone, F.least("sub", "other")).when(first, F.col("sub")).otherwise(F.col("other"))
+    high = F.when(alone, F.greatest("sub", "other")).when(first, F.col("other") + SPLIT).otherwise(F.col("sub") + SPLIT)
+    own = F.when(alone | first, F.col("sub")).otherwise(F.col("sub") + SPLIT)
+    rows = rows.withColumns({"new_low": low, "new_high": high, "new_own": own})
+    rows = rows.withColumn("tile", F.concat_ws(":", "new_low", "new_high", "tile")).drop("low", "high", "own", "sub", "other")
+    return rows.withColumnsRenamed({"new_low": "low", "new_high": "high", "new_own": "own"})
+
+
 @owning
 def embedding_duplicates(vectors: DataFrame, threshold: float = THRESHOLD, block: int = BLOCK) -> DataFrame:
     """One row per row of vectors: vec_id, n_links, component_id, kept."""
@@ -171,6 +188,8 @@ def embedding_duplicates(vectors: DataFrame, threshold: float = THRESHOLD, block
 
     def exactly(group: pd.DataFrame) -> pd.DataFrame:
         group, (x, y), same = _halves(group)
+        if not len(x) or not len(y):
+            return pd.DataFrame({"kind": [], "other": [], "links": [], "id": []}).astype({"kind": str, "other": "int64", "links": "int64", "id": "int64"})
         _, may = pairs_by_bounds(_codes(group, x), _codes(group, y), same, threshold)
         a, b = np.nonzero(may)
         full = np.stack(group["embedding"].to_numpy()).astype(np.float64)
@@ -181,7 +200,7 @@ def embedding_duplicates(vectors: DataFrame, threshold: float = THRESHOLD, block
     wanted = first.where("kind = 'open'").select(*names)
     ids = wanted.select("id", "d1", "d2").distinct()
     full = _plain(vectors).select(F.col("vec_id").alias("id"), "d1", "d2", "embedding").join(ids, ["id", "d1", "d2"], "left_semi").dropDuplicates(["id", "d1", "d2"])
-    second = hold(wanted.join(full, ["id", "d1", "d2"]).groupBy("tile").applyInPandas(exactly, "kind string, other bigint, links bigint, id bigint"))
+    second = hold(_smaller_tiles(wanted.join(full, ["id", "d1", "d2"])).groupBy("tile").applyInPandas(exactly, "kind string, other bigint, links bigint, id bigint"))
     found = first.where("kind <> 'open'").select("kind", "id", "other", "links").unionByName(second)
     labels = connected_components(found.where("kind = 'edge'"), "id", "other")
     sums = found.where("kind = 'links'").groupBy("id").agg(F.sum("links").alias("links"))
