@@ -85,3 +85,57 @@ def test_stages_take_odd_rows_and_empty_tables(spark, full):
         else:
             assert docs.columns == documents(spark, []).columns
             assert (docs.count() > 0) == full
+
+
+#: names that operators give to columns of their own, now or before
+HELPERS = (
+    "row mark turn bad_id bad_mark cut cut_id cut_mark raw part order copy to drawn block place size source_size target plan_source plan_blocks plan_shards plan_part "
+    "plan_cut plan_target id component component_id kept values n_shingles d1 d2 spans items n_words n_hit segment ordinal label tile family bin alone score shard slot "
+    "tie nth start n_tokens ids tokens piece _source _block _mix_shard _mix_copy _plan_source _kept _turn _bad_id _mark _cut line words pos gram print first count blocks"
+).split()
+
+
+def test_columns_of_any_name_pass_through(spark):
+    """Every helper's name as a column of the caller, with a value that tells the row: stages keep both and decide alike."""
+    from pyspark.sql import functions as F
+
+    from pulsegraph.llm.line_dedup import dedup_lines
+
+    plain = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    plain = plain.unionByName(plain.limit(20)).unionByName(plain.limit(1).withColumn("doc_id", F.lit(None).cast("long")))
+    clashing = plain.select("*", *[F.concat(F.lit(f"{n}:"), F.col("doc_id").cast("string")).alias(n) for n in HELPERS])
+    for name, stage in [*P.STAGES[:-1], ("lines", lambda s, d, _: dedup_lines(d))]:
+        want = Counter((r["doc_id"], r["text"]) for r in stage(spark, plain, "/root/testdata/sf0.001").collect())
+        got = stage(spark, clashing, "/root/testdata/sf0.001")
+        assert got.columns[: len(clashing.columns)] == clashing.columns, name
+        rows = got.collect()
+        assert Counter((r["doc_id"], r["text"]) for r in rows) == want, name
+        assert all(r[n] == (None if r["doc_id"] is None else f"{n}:{r['doc_id']}") for r in rows for n in HELPERS), name
+    last = [sorted(map(repr, P.STAGES[-1][1](spark, d, "").select("slot", "tokens").collect())) for d in (plain, clashing)]
+    assert last[0] == last[1]
+
+
+def test_results_can_free_their_disk(spark, tmp_path, monkeypatch):
+    """After release() nothing of an operator is left in the shared folder or among the held tables."""
+    from pulsegraph.llm import common, line_dedup, near_dedup, pii
+
+    monkeypatch.setattr(common, "scratch_dir", lambda _: f"file://{tmp_path}")
+    held = lambda: spark.sparkContext._jsc.getPersistentRDDs().size()
+    before = held()
+    for query in (near_dedup.op7_near_dedup, line_dedup.op9_line_dedup, pii.op5_pii):
+        found = query(spark, "/root/testdata/sf0.001")
+        assert found.count() and list(tmp_path.iterdir())
+        common.release(found)
+        assert not list(tmp_path.iterdir()) and held() == before
+
+
+def test_a_cluster_without_shared_folder_is_an_error():
+    from types import SimpleNamespace
+
+    from pulsegraph.llm import common
+
+    context = SimpleNamespace(getCheckpointDir=lambda: None, master="spark://somewhere")
+    with pytest.raises(RuntimeError):
+        common.scratch_dir(SimpleNamespace(conf=SimpleNamespace(get=lambda *_: None), sparkContext=context))
+    context.getCheckpointDir = lambda: "store://folder"
+    assert common.scratch_dir(SimpleNamespace(conf=SimpleNamespace(get=lambda *_: None), sparkContext=context)).startswith("store://folder")
