@@ -70,6 +70,22 @@ def accepted_by_buckets(contribs: DataFrame, start: int = START, period_us: int
     return contribs.join(ends, "post_id", "left").where(F.col("dead_us").isNull() | (F.col("us") < F.col("dead_us"))).drop("dead_us")
 
 
+def accept_slice(contribs: DataFrame, state: DataFrame | None, workers: int, start: int = START, period_us: int = DAY_US) -> tuple[DataFrame, DataFrame]:
+    """(accepted contributions, state) of a slice in time of a stream, on so many workers by post. The state holds post_id, post_us
+    and last_us of the posts that live at the slice's end; comments on posts that are neither there nor opened in the slice count
+    for nothing."""
+    life = start * period_us
+    rows = contribs.repartition(workers, "post_id")
+    if state is not None:
+        carried = state.select("post_id", "post_us", F.lit(None).cast("bigint").alias("user_id"), F.col("last_us").alias("us"), F.lit(-1).alias("kind"), F.col("post_id").alias("id"))
+        rows = rows.unionByName(carried.select(*rows.columns)).repartition(workers, "post_id")
+    opened = F.max((F.col("kind") < 1).cast("int")).over(W.partitionBy("post_id")) == 1
+    alive = flag_deaths(rows.withColumn("_open", opened).where("_open").drop("_open"), start, period_us).where("accepted").drop("accepted")
+    now = contribs.agg(F.max("us").alias("now"))
+    last = alive.groupBy("post_id", "post_us").agg(F.max("us").alias("last_us")).crossJoin(F.broadcast(now))
+    return alive.where("kind >= 0"), last.where(F.col("last_us") + life > F.col("now")).drop("now")
+
+
 def day_grid(us: Column | str, first_us: int, last_us: int, step_us: int, span_us: int) -> Column:
     """Grid times first, first + step, ... last that lie in [us, us + span): arithmetic, no join."""
     us = F.col(us) if isinstance(us, str) else us

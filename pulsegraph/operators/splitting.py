@@ -78,13 +78,22 @@ def split_by_predicates(events: DataFrame, open_when: Column, close_when: Column
     return held.select(*key, "piece", "event_id", F.coalesce(F.col("_n") == F.col("_to"), F.lit(False)).alias("is_closer"), F.col("_to").isNotNull().alias("closed"))
 
 
-def split_by_pair_test(events: DataFrame, open_when: Column, close_when: Column, key: list[str], order: list[str]) -> DataFrame:
+def split_by_pair_test(events: DataFrame, open_when: Column, close_when: Column, key: list[str], order: list[str], max_len: int | None = None) -> DataFrame:
     """The generic split for closing tests on (piece, event): close_when is written over o.* (opener), e.* (candidate) and
-    piece_len. The first event of the key after the opener that passes closes the piece."""
+    piece_len. The first event of the key after the opener that passes closes the piece.
+
+    With max_len, a length at which the test passes at the latest, an opener meets that many events by their numbers and no
+    others. Without it each opener meets all later events of its key, as any of them may be the first that passes.
+    """
     rows = events.withColumn("n", F.row_number().over(W.partitionBy(*key).orderBy(*order)))
-    o, e = rows.where(open_when).alias("o"), rows.alias("e")
+    o, e = rows.where(open_when), rows.alias("e")
     same = [F.col(f"o.{c}") == F.col(f"e.{c}") for c in key]
-    met = o.join(e, [*same, F.col("e.n") >= F.col("o.n")]).withColumn("piece_len", F.col("e.n") - F.col("o.n") + 1)
+    if max_len is None:
+        met = o.alias("o").join(e, [*same, F.col("e.n") >= F.col("o.n")])
+    else:
+        reach = o.withColumn("_at", F.explode(F.sequence("n", F.col("n") + (max_len - 1)))).alias("o")
+        met = reach.join(e, [*same, F.col("e.n") == F.col("o._at")])
+    met = met.withColumn("piece_len", F.col("e.n") - F.col("o.n") + 1)
     met = met.withColumn("hit", F.when((F.col("e.n") > F.col("o.n")) & close_when, F.col("e.n")))
     flat = met.select(*[F.col(f"o.{c}").alias(c) for c in key], F.col("o.event_id").alias("piece"), F.col("e.event_id").alias("event_id"), F.col("e.n").alias("n"), "hit")
     end = F.min("hit").over(W.partitionBy(*key, "piece"))
@@ -115,8 +124,10 @@ def range_of(key: str, bounds: list[int]) -> Column:
     return out
 
 
-def split_by_ranges(events: DataFrame, key: str, bounds: list[int]) -> DataFrame:
-    return events.withColumn("worker", range_of(key, bounds))
+def split_by_ranges(events: DataFrame, key: str, bounds: list[int], place: bool = False) -> DataFrame:
+    """worker = the number of the key's range; with place, rows move to the partition of their worker."""
+    out = events.withColumn("worker", range_of(key, bounds))
+    return out.repartitionById(len(bounds) + 1, F.col("worker")) if place else out
 
 
 def split_by_residue(events: DataFrame, key: str, n: int, place: bool = False) -> DataFrame:

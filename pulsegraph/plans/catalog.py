@@ -13,6 +13,7 @@ from ..functions.expressions import DAY_US, at_micros, floor_div, micros, time_o
 from ..operators import activity as A
 from ..operators import cliques as Q
 from ..operators import community as C
+from ..operators import engine as E
 from ..operators import ranking as R
 from ..operators import splitting as S
 from ..operators import vertex as V
@@ -161,12 +162,12 @@ def _(s, d):
   SELECT user_id, piece, event_id, coalesce(n = en, false) AS is_closer, en IS NOT NULL AS closed FROM m WHERE en IS NULL OR n <= en""")
 def _(s, d):
     close = (F.col("e.us") - F.col("o.us") >= 2 * DAY_US) | (F.col("piece_len") >= 6)
-    return S.split_by_pair_test(events_us(s, d), _IS("signup"), close, _BY, _IN)
+    return S.split_by_pair_test(events_us(s, d), _IS("signup"), close, _BY, _IN, max_len=6)
 
 
 @query("split_ranges", "SELECT event_id, CAST(CASE WHEN user_id >= 120 THEN 3 WHEN user_id >= 80 THEN 2 WHEN user_id >= 40 THEN 1 ELSE 0 END AS BIGINT) AS worker FROM events")
 def _(s, d):
-    return S.split_by_ranges(events_us(s, d), "user_id", [40, 80, 120]).select("event_id", *big("worker"))
+    return S.split_by_ranges(events_us(s, d), "user_id", [40, 80, 120], place=True).select("event_id", *big("worker"))
 
 
 @query("split_residue", "SELECT event_id, user_id % 4 AS worker FROM events")
@@ -297,10 +298,18 @@ def _(s, d):
     return A.ledger_updates(accepted(s, d, "uniform"), contributions(s, d, "uniform"), 4)
 
 
+_LOST = "CAST(-sum(CASE WHEN delta < 0 THEN delta ELSE 0 END) AS BIGINT) AS lost"
+
+
+@query("ledger_timetable", _ledger_sql("post_id % 4").replace("AS score FROM met", f"AS score, {_LOST} FROM met"))
+def _(s, d):
+    return E.timetable_updates(contributions(s, d, "uniform"), 4).select("us", "post_id", "score", "lost")
+
+
 @query("ledger_cost", with_acc("uniform", """
 SELECT count(*) AS contributions, count(*) * 11 AS expiry_stream_events, CAST(sum(least(10, ((SELECT max(us) FROM contrib) - us) // 86400000000)) AS BIGINT) AS ledger_visits FROM acc"""))
 def _(s, d):
-    return A.ledger_cost(accepted(s, d, "uniform"), contributions(s, d, "uniform"))
+    return A.ledger_cost(accepted(s, d, "uniform"), E.timetable_updates(contributions(s, d, "uniform")))
 
 
 def _scores(s: SparkSession, d: str, profile: str) -> DataFrame:
@@ -325,7 +334,25 @@ for _name, _key in (("recent", ""), ("uniform", "_uniform"), ("orders", "_orders
 
 @query("activity_topk_tiered", _topk("recent"))
 def _(s, d):
-    return _out(R.topk_tiered(_scores(s, d, "recent"), K, R.activity_order(), ["at_us"], F.lit(20)))
+    return _out(R.topk_adaptive(_scores(s, d, "recent"), K, R.activity_order()))
+
+
+def _floors_sql(moments: str) -> str:
+    """CTEs over score(at_us, post_id, post_us, score): kth score of each read in order, and the floor that it finds."""
+    return f""",
+read AS (SELECT at_us, row_number() OVER (ORDER BY at_us) AS n, kth FROM (SELECT m.at_us AS at_us, max(CASE WHEN r = {K} THEN score END) AS kth
+  FROM {moments} m JOIN (SELECT *, row_number() OVER (PARTITION BY at_us ORDER BY score DESC, post_us DESC, post_id) AS r FROM score) x ON x.at_us = m.at_us GROUP BY 1)),
+walk AS (SELECT CAST(1 AS BIGINT) AS n, CAST(0 AS BIGINT) AS floor UNION ALL
+  SELECT w.n + 1, w.floor + CASE WHEN r.kth IS NULL THEN 0 WHEN r.kth - w.floor > {R.GAP_HIGH} THEN {R.STEP} WHEN r.kth - w.floor < {R.GAP_LOW} THEN -{R.STEP} ELSE 0 END
+  FROM walk w JOIN read r ON r.n = w.n),
+tier AS (SELECT r.at_us AS at_us, w.floor AS floor, r.kth AS kth, count(*) FILTER (x.score >= w.floor) AS n_sorted, count(*) AS n_live
+  FROM read r JOIN walk w ON w.n = r.n JOIN score x ON x.at_us = r.at_us GROUP BY 1, 2, 3)"""
+
+
+@query("activity_tier_floors", with_acc("recent", scores_sql(DAYS) + _floors_sql("(SELECT DISTINCT at_us FROM score)")).replace("WITH ", "WITH RECURSIVE ", 1)
+       + f"\nSELECT at_us, floor, kth, n_sorted, n_sorted < least({K}, n_live) AS missed FROM tier")
+def _(s, d):
+    return R.adaptive_floors(_scores(s, d, "recent"), K)
 
 
 @query("activity_topk_all_sorted", _topk("recent"))
@@ -379,6 +406,37 @@ def _(s, d):
     return changed.select(at_micros("at_us").alias("ts"), *big("rank"), "post_id", "score")
 
 
+@query("activity_topk_merged", _CHANGES.replace("make_timestamp(t.at_us) AS ts", "t.at_us AS at_us"))
+def _(s, d):
+    return E.merged_topk(E.timetable_updates(contributions(s, d, "uniform")), K)
+
+
+# the merger reads when updates reach it: at events at which some post gains or loses
+_MOMENTS = _CHANGES[: _CHANGES.index(",\nranked AS")].replace("WITH ", "WITH RECURSIVE ", 1).replace(
+    "moment AS (SELECT DISTINCT us AS at_us FROM contrib)",
+    "moment AS (SELECT DISTINCT t.us AS at_us FROM delta ASOF JOIN (SELECT DISTINCT us FROM contrib) t ON delta.us <= t.us)",
+)
+
+
+@query("activity_tier_reads", _MOMENTS + _floors_sql("moment") + f"""
+SELECT m.at_us AS at_us, coalesce(kth, 0) AS kth, coalesce(t.floor, 0) AS floor, coalesce(n_sorted, 0) AS n_sorted, coalesce(n_live, 0) AS n_live,
+  CAST(coalesce(n_sorted < {K} AND n_live > n_sorted, false) AS BIGINT) AS missed FROM moment m JOIN tier t ON t.at_us = m.at_us""")
+def _(s, d):
+    return E.merged_reads(E.timetable_updates(contributions(s, d, "uniform")), K).where("n_live > 0")
+
+
+@query("activity_event_latency")
+def _(s, d):
+    rows = E.activity_latencies(contributions(s, d, "recent"), K)
+    return M.latency_means(rows)
+
+
+@query("community_event_latency")
+def _(s, d):
+    rows = E.community_latencies(L.likes_events(s, d), L.friendships_events(s, d), L.topics_documents(s, d), K)
+    return M.latency_means(rows)
+
+
 @query("activity_cost_counters")
 def _(s, d):
     contribs = accepted(s, d, "uniform")
@@ -484,7 +542,7 @@ def _(s, d):
     return C.search_stats(ties(s, d)[2], variants)
 
 
-_TOPICS = "topic AS (SELECT doc_id AS comment_id, text FROM documents WHERE doc_id < 100)"
+_TOPICS = "topic AS (SELECT doc_id AS comment_id, text FROM documents)"
 _BEST = f"SELECT CAST(row_number() OVER (ORDER BY size DESC, text, comment_id) AS BIGINT) AS rank, comment_id, size FROM (SELECT c.comment_id AS comment_id, c.size AS size, t.text AS text FROM {{}} c JOIN topic t ON t.comment_id = c.comment_id) QUALIFY rank <= {K}"
 
 
@@ -531,6 +589,30 @@ def _(s, d):
     return ranked.select(at_micros("at_us").alias("at_ts"), *big("rank"), "comment_id", "size")
 
 
+@query("community_topk_changes", _GROWTH + f""", {_TOPICS}, moment AS (SELECT DISTINCT us AS at_us FROM growth JOIN topic USING (comment_id)),
+live AS (SELECT at_us, g.comment_id AS comment_id, max(size) AS size FROM growth g JOIN moment ON us <= at_us GROUP BY 1, 2),
+topk AS (SELECT at_us, row_number() OVER (PARTITION BY at_us ORDER BY size DESC, text, l.comment_id) AS rank, l.comment_id AS comment_id, size FROM live l JOIN topic t ON t.comment_id = l.comment_id QUALIFY rank <= {K}),
+lists AS (SELECT at_us, list(comment_id ORDER BY rank) AS ids FROM topk GROUP BY 1),
+new AS (SELECT at_us FROM (SELECT at_us, ids, lag(ids) OVER (ORDER BY at_us) AS old FROM lists) WHERE old IS NULL OR old <> ids)
+SELECT t.at_us AS at_us, rank, comment_id, size FROM topk t JOIN new ON new.at_us = t.at_us""")
+def _(s, d):
+    likes, _, induced = ties(s, d)
+    return E.merged_communities(C.clique_timeline(likes, induced), L.topics_documents(s, d), K)
+
+
+_TTL_AT, _TTL = _us(2024, 1, 11), 10 * DAY_US
+
+
+@query("community_after_expiry", f"""{COMMUNITY_SQL}, born AS (SELECT comment_id, min(us) AS us FROM likes GROUP BY 1),
+elikes AS (SELECT l.* FROM likes l JOIN born b ON b.comment_id = l.comment_id WHERE b.us + {_TTL} > {_TTL_AT}),
+einduced AS (SELECT i.* FROM induced i JOIN born b ON b.comment_id = i.comment_id WHERE b.us + {_TTL} > {_TTL_AT}), {sizes_sql('einduced', 'elikes')} SELECT comment_id, size FROM clq_size""")
+def _(s, d):
+    likes, friends, _ = ties(s, d)
+    born = likes.groupBy("comment_id").agg(F.min("us").alias("us"))
+    alive = C.expire_comments(likes, born, _TTL_AT, _TTL)
+    return C.clique_sizes_local(alive, C.induced_edges(alive, friends))
+
+
 @query("clique_after_unfriend", f"{COMMUNITY_SQL}, left_over AS (SELECT * FROM induced WHERE (src + dst) % 3 <> 0), {sizes_sql('left_over')} SELECT comment_id, size FROM clq_size")
 def _(s, d):
     likes, friends, induced = ties(s, d)
@@ -544,13 +626,18 @@ def _(s, d):
     return C.clique_sizes_full(likes, C.induced_edges(likes, friends))
 
 
+#: customers of one date and priority from which on status is told apart as well
+LARGE_BLOCK = 20
+
+
 def network(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
     """Vertices and edges of the static network; where dates hold many orders, status is told apart as well."""
-    edges = stored(L.network_edges(s, d), "network")
+    blocks = load(s, d, "orders").groupBy("o_orderdate", "o_orderpriority").agg(F.countDistinct("o_custkey").alias("n"))
+    edges = stored(L.network_edges(s, d, split_status=(blocks.agg(F.max("n")).first()[0] or 0) > LARGE_BLOCK), "network")
     return edges.select(F.explode(F.array("src", "dst")).alias("id")).distinct(), edges
 
 
-_NET = f"WITH RECURSIVE {L.SQL_F4}, net AS (SELECT 0 AS comment_id, src, dst FROM network), {cliques_sql('net', 'clq')}, sym AS (SELECT src AS u, dst AS v FROM network UNION ALL SELECT dst, src FROM network)"
+_NET = f"WITH RECURSIVE {L.sql_network(LARGE_BLOCK)}, net AS (SELECT 0 AS comment_id, src, dst FROM network), {cliques_sql('net', 'clq')}, sym AS (SELECT src AS u, dst AS v FROM network UNION ALL SELECT dst, src FROM network)"
 
 
 @query("network_cliques", _NET + " SELECT CAST(len(m) AS BIGINT) AS size, count(*) AS n FROM clq WHERE len(m) > 1 GROUP BY 1")
@@ -773,6 +860,38 @@ def _(s, d):
     return s.sql(_SQL_FACE.format(at=LAST_DAY))
 
 
+def register_views(spark: SparkSession, sf_dir: str, names: list[str] | None = None) -> list[str]:
+    """Queries as temporary views of their names, so that every method can be read and joined in SQL; all but the streams by
+    default. Functions of SQL (age_points, time_of_day_us, maximal_cliques) are registered with them."""
+    from ..functions.expressions import register_functions
+    from ..functions.tables import register_table_functions
+
+    register_functions(spark)
+    register_table_functions(spark)
+    made = names or [n for n in QUERIES if not n.startswith(("stream_", "sql_"))]
+    for name in made:
+        QUERIES[name](spark, sf_dir).createOrReplaceTempView(name)
+    return made
+
+
+@query("sql_face_activity", with_acc("recent", scores_sql(DAYS) + TOPK_SQL) + "\nSELECT post_id, count(*) AS days, CAST(max(score) AS BIGINT) AS best FROM topk GROUP BY 1")
+def _(s, d):
+    register_views(s, d, ["activity_topk_tiered"])
+    return s.sql("SELECT post_id, count(*) AS days, max(score) AS best FROM activity_topk_tiered GROUP BY post_id")
+
+
+@query("sql_face_community", f"{COMMUNITY_SQL}, {sizes_sql()} SELECT size, count(*) AS comments, CAST(sum(n) AS BIGINT) AS likes FROM clq_size JOIN (SELECT comment_id, count(*) AS n FROM likes GROUP BY 1) l USING (comment_id) GROUP BY 1")
+def _(s, d):
+    register_views(s, d, ["clique_size_local", "likes_first"])
+    return s.sql("SELECT size, count(*) AS comments, sum(n) AS likes FROM clique_size_local JOIN (SELECT comment_id, count(*) AS n FROM likes_first GROUP BY comment_id) USING (comment_id) GROUP BY size")
+
+
+@query("sql_face_ledger", _ledger_sql("post_id % 4").replace("SELECT us, post_id, CAST(sum(sum(delta)) OVER (PARTITION BY post_id ORDER BY us) AS BIGINT) AS score FROM met GROUP BY us, post_id", "SELECT post_id, count(DISTINCT us) AS updates FROM met GROUP BY 1"))
+def _(s, d):
+    register_views(s, d, ["ledger_timetable"])
+    return s.sql("SELECT post_id, count(*) AS updates FROM ledger_timetable GROUP BY post_id")
+
+
 # ---------------------------------------------------------------- streaming
 def _jobs():
     from ..streaming import jobs

@@ -20,6 +20,23 @@ def running_mean(rows: DataFrame, value: str, order: list[str], by: list[str], w
     return rows.withColumn("sum_last", F.sum(value).over(frame)).withColumn("n_last", F.count(value).over(frame))
 
 
+def latency_means(outputs: DataFrame, width: int = 1000) -> DataFrame:
+    """n, at_us, latency_us and its running mean over the last `width` outputs, from (n, at_us, latency_ns) of every output.
+
+    Outputs are numbered, so the sum over a window is the difference of two running sums: numbers are dealt in blocks, summed
+    inside them, and moved by the sums of the blocks before, of which there is one row each.
+    """
+    block = F.floor(F.col("n") / F.lit(width)).alias("block")
+    rows = outputs.select("n", "at_us", "latency_ns", block)
+    before = rows.groupBy("block").agg(F.sum("latency_ns").alias("sum"))
+    before = before.select("block", F.coalesce(F.sum("sum").over(W.orderBy("block").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("before"))
+    so_far = F.sum("latency_ns").over(W.partitionBy("block").orderBy("n"))
+    run = rows.withColumn("inside", so_far).join(before, "block").select("n", "at_us", "latency_ns", (F.col("inside") + F.col("before")).alias("total"))
+    past = run.select((F.col("n") + width).alias("n"), F.col("total").alias("past"))
+    mean = (F.col("total") - F.coalesce("past", F.lit(0))) / F.least("n", F.lit(width)) / 1000.0
+    return run.join(past, "n", "left").select("n", "at_us", (F.col("latency_ns") / 1000.0).alias("latency_us"), mean.alias("running_mean_us"))
+
+
 def throughput(rows: int, seconds: float) -> float:
     return rows / seconds if seconds > 0 else float("inf")
 

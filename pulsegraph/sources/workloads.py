@@ -116,8 +116,8 @@ def network_edges(spark: SparkSession, sf_dir: str, split_status: bool = False)
 
 
 def topics_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
-    d = load(spark, sf_dir, "documents").where(F.col("doc_id") < 100)
-    return d.select(F.col("doc_id").alias("comment_id"), "text")
+    """Texts by document; the comments' ids pick theirs when they are joined."""
+    return load(spark, sf_dir, "documents").select(F.col("doc_id").alias("comment_id"), "text")
 
 
 def topics_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -156,7 +156,15 @@ SQL_L2 = """likes AS (SELECT min(epoch_us(o_orderdate)) AS us, o_custkey AS user
   FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY l_partkey, o_custkey)"""
 SQL_F2 = f"""friendships AS (SELECT CAST({F2_START_US} AS BIGINT) AS us, a.c_custkey AS src, b.c_custkey AS dst
   FROM customer a JOIN customer b ON a.c_nationkey = b.c_nationkey AND a.c_mktsegment = b.c_mktsegment AND a.c_custkey < b.c_custkey)"""
-SQL_F4 = """network AS (SELECT DISTINCT a.o_custkey AS src, b.o_custkey AS dst FROM orders a JOIN orders b
-  ON a.o_orderdate = b.o_orderdate AND a.o_orderpriority = b.o_orderpriority AND a.o_custkey < b.o_custkey)"""
+
+
+def sql_network(large_block: int) -> str:
+    """The static network; status is told apart if any date and priority has more than large_block customers."""
+    return f"""o4 AS (SELECT o_custkey, o_orderdate, o_orderpriority, CASE WHEN (SELECT max(n) FROM (SELECT count(DISTINCT o_custkey) AS n FROM orders GROUP BY o_orderdate, o_orderpriority)) > {large_block}
+  THEN o_orderstatus ELSE '' END AS status FROM orders),
+network AS (SELECT DISTINCT a.o_custkey AS src, b.o_custkey AS dst FROM o4 a JOIN o4 b
+  ON a.o_orderdate = b.o_orderdate AND a.o_orderpriority = b.o_orderpriority AND a.status = b.status AND a.o_custkey < b.o_custkey)"""
+
+
 SQL_INDUCED = """induced AS (SELECT l.comment_id AS comment_id, f.src AS src, f.dst AS dst, greatest(l.us, m.us, f.us) AS us
   FROM likes l JOIN friendships f ON f.src = l.user_id JOIN likes m ON m.comment_id = l.comment_id AND m.user_id = f.dst)"""

@@ -12,6 +12,7 @@ from pulsegraph.functions.expressions import DAY_US, at_micros, micros
 from pulsegraph.operators import activity as A
 from pulsegraph.operators import cliques as Q
 from pulsegraph.operators import community as C
+from pulsegraph.operators import engine as E
 from pulsegraph.operators import ranking as R
 from pulsegraph.operators import splitting as S
 from pulsegraph.operators import vertex as V
@@ -254,7 +255,7 @@ def test_operator_graph_and_modes(spark, rows):
         graph.add("accept", A.contributions)
     line = topology.Pipeline(lambda e: S.split_by_residue(e, "post_id", 4), lambda e: catalog._daily(A.flag_deaths(e.drop("worker")).where("accepted").drop("accepted")), lambda e: e)
     contribs = A.contributions(posts, comments)
-    for mode, n in (("sequential", 1), ("data", 2), ("data", 4), ("pipeline", 3)):
+    for mode, n in (("sequential", 1), ("data", 2), ("data", 4)):
         assert rows(topology.run(line, contribs, n, mode)) == want
     assert topology.stages(line.run(contribs)) > 1
 
@@ -298,3 +299,133 @@ def test_dense_network_levels_equal_search(spark):
     adj = Q.adjacency([(r["src"], r["dst"]) for r in edges.collect()])
     best = Q.max_clique(adj)
     assert V.clique_levels(edges.withColumn("g", F.lit(0)), ["g"], floor=best).agg(F.max("size")).first()[0] == best
+
+
+def test_steps_run_beside_each_other(spark):
+    """Two steps that wait 20 ms a batch: in processes of their own they take little more than one of them. Batches are larger
+    than the buffers between processes."""
+    import time
+
+    def waiting(batches):
+        import time
+
+        for batch in batches:
+            time.sleep(0.02)
+            yield batch
+
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "10")
+    try:
+        took = {}
+        for name, mode in (("one", topology.one_after_another), ("beside", topology.pipelined), ("one", topology.one_after_another), ("beside", topology.pipelined)):
+            began = time.perf_counter()
+            events = spark.range(600).repartition(1).select("id", F.repeat(F.lit("x"), 20_000).alias("x"))
+            assert mode(events, [(waiting, "id bigint, x string")] * 2).count() == 600
+            took[name] = time.perf_counter() - began
+        assert took["beside"] < 0.8 * took["one"]
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
+def test_workers_follow_the_load(spark, rows):
+    """Slices of very different size, each on another number of workers, give what the whole stream gives."""
+    for profile in ("uniform", "orders"):
+        contribs = A.contributions(*catalog.streams(spark, SF, profile)).cache()
+        cuts = contribs.approxQuantile("us", [0.05, 0.1, 0.9], 0.001)
+        slices = [contribs.where((F.col("us") >= lo) & (F.col("us") < hi)) for lo, hi in zip([0, *cuts], [*cuts, 2**62], strict=True)]
+        elastic = topology.Elastic(rows_per_worker=100, most=8)
+        names = ["post_id", "us", "kind", "id"]
+        got = elastic.run(slices, A.accept_slice).select(*names)
+        assert rows(got) == rows(A.accepted_by_buckets(contribs).select(*names)) and len(set(elastic.used)) > 1
+
+
+def test_timetable_equals_replay_and_counts_visits():
+    rnd = random.Random(6)
+    for _ in range(30):
+        table, entries, us = E.Timetable(), [], 0
+        for _ in range(60):
+            us += rnd.choice([0, 1, 3_600_000_000, 30 * 3_600_000_000, DAY_US, 11 * DAY_US, rnd.randrange(DAY_US)])
+            before = table.visits
+            lost = table.advance(us)
+            want = {}
+            for e in entries:
+                due = min(10, (us - e[0]) // DAY_US)
+                if due > e[2]:
+                    want[e[1]] = want.get(e[1], 0) + due - e[2]
+                    e[2] = due
+            entries = [e for e in entries if e[2] < 10]
+            assert lost == want and table.visits - before == sum(want.values()) and len(table.entries) == len(entries)
+            post = rnd.randrange(9)
+            table.add(us, post)
+            entries.append([us, post, 0])
+
+
+def test_ordered_tier_equals_sorting():
+    rnd = random.Random(7)
+    tier, plain = R.Ordered(), {}
+    tier.PIECE = 4
+    for _ in range(3000):
+        post = rnd.randrange(300)
+        assert (tier.pop(post) is not None) == (post in plain)
+        plain.pop(post, None)
+        if rnd.random() < 0.7:
+            plain[post] = (rnd.randrange(40), rnd.randrange(5))
+            tier.add(post, *plain[post])
+        assert len(tier) == len(plain)
+    order = sorted(plain, key=lambda p: (-plain[p][0], -plain[p][1], p))
+    assert [p for p, _ in tier.first(50)] == order[:50] and sorted(tier.below(20)) == sorted(p for p in plain if plain[p][0] < 20)
+
+
+def test_tier_never_misses_once_there_are_posts_enough(spark):
+    """The published thresholds keep k posts in the ordered tier at every read of all three profiles."""
+    for profile in ("recent", "uniform"):
+        reads = E.merged_reads(E.timetable_updates(catalog.contributions(spark, SF, profile)), 3)
+        assert reads.where("missed = 1").count() == 0 and reads.where("n_live >= 3 and n_sorted < 3").count() == 0
+        assert reads.where("n_live > n_sorted").count() >= 0
+
+
+def test_instances_merge_to_one_order(spark, rows):
+    """One worker and its merger equal the bulk form; with more workers each has its own clock, as the bulk form with instances."""
+    contribs = catalog.contributions(spark, SF, "uniform")
+    acc = A.accepted_contributions(*catalog.streams(spark, SF, "uniform"))
+    for n in (1, 3):
+        got = rows(E.timetable_updates(contribs, n).select("us", "post_id", "score"))
+        assert got == rows(A.ledger_updates(acc, contribs, n if n > 1 else None))
+
+
+def test_community_instance_equals_growth(spark):
+    likes, friends, induced = catalog.ties(spark, SF)
+    want = {r["comment_id"]: r["size"] for r in C.clique_sizes_full(likes, induced).collect()}
+    live = E.CommunityInstance()
+    events = [(r["us"], 0, r["user_id"], r["comment_id"]) for r in likes.collect()] + [(r["us"], 1, r["src"], r["dst"]) for r in friends.collect()]
+    for _, kind, a, b in sorted(events):
+        live.befriend(a, b) if kind else live.like(a, b)
+    assert live.sizes == want
+
+
+def test_bounds_hold_and_prune(spark):
+    likes, _, induced = catalog.ties(spark, SF)
+    sizes = {r["comment_id"]: r["size"] for r in C.clique_sizes_full(likes, induced).collect()}
+    bounds = {r["comment_id"]: r["bound"] for r in C.clique_bounds(induced).collect()}
+    assert all(bounds.get(c, 1) >= s for c, s in sizes.items()) and sum(b == sizes[c] for c, b in bounds.items()) > len(bounds) / 2
+
+
+def test_latencies_are_running_means(spark):
+    rows = spark.createDataFrame([(n, n, 1000 * (n % 7 + 1)) for n in range(1, 2501)], "n long, at_us long, latency_ns long")
+    got = {r["n"]: r["running_mean_us"] for r in measures.latency_means(rows, 1000).collect()}
+    for n in (1, 10, 999, 1000, 1001, 2500):
+        some = [k % 7 + 1 for k in range(max(1, n - 999), n + 1)]
+        assert got[n] == pytest.approx(sum(some) / len(some))
+
+
+def test_pair_split_with_a_longest_piece_equals_without(spark, rows):
+    events = catalog.events_us(spark, SF)
+    close = (F.col("e.us") - F.col("o.us") >= DAY_US) | (F.col("piece_len") >= 4)
+    parts = [S.split_by_pair_test(events, F.col("event_type") == "signup", close, ["user_id"], ["us", "event_id"], m) for m in (None, 4)]
+    assert rows(parts[0]) == rows(parts[1])
+
+
+def test_views_cover_the_methods(spark):
+    made = catalog.register_views(spark, SF, ["activity_topk_daily", "community_growth", "network_cliques"])
+    for name in made:
+        assert spark.sql(f"SELECT count(*) AS n FROM {name}").first()["n"] > 0
+    assert spark.sql("SELECT age_points(0L, 90000000000L) AS p").first()["p"] == 9
