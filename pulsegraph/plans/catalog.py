@@ -942,3 +942,19 @@ def _(s, d):
     j = _jobs()
     path = j.replay_ties(L.likes_events(s, d), L.friendships_events(s, d))
     return j.community_topk(s, path, L.topics_documents(s, d), K).select(*big("rank"), "comment_id", "size")
+
+
+@query("stream_ledger_updates", SQL["ledger_timetable"])
+def _(s, d):
+    j = _jobs()
+    rows = contributions(s, d, "uniform").select("us", F.col("kind").cast("int").alias("kind"), "post_id", "id")
+    return j.ledger_updates(s, j.replay_rows(rows, "contributions"), 4)
+
+
+@query("stream_community_growth", SQL["community_growth"])
+def _(s, d):
+    j = _jobs()
+    likes, _, induced = ties(s, d)
+    none = F.lit(None).cast("bigint")
+    first = likes.groupBy("comment_id").agg(F.min("us").alias("us")).select("us", "comment_id", none.alias("src"), none.alias("dst"))
+    return j.community_growth(s, j.replay_rows(first.unionByName(induced.select("us", "comment_id", "src", "dst")), "routed"))

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.expressions import DAY_US, micros
-from ..operators import activity, community
+from ..operators import activity, cliques, community, engine
 from ..operators.ranking import TieredTopK, activity_order, rank_communities, topk_tiered, topk_unsorted
 from ..sources.tables import load, read_replay, shared_folder
 
@@ -177,17 +177,105 @@ def activity_topk(spark: SparkSession, path: str, grid, k: int) -> tuple[DataFra
 
 def replay_ties(likes: DataFrame, friendships: DataFrame, files: int = FILES) -> str:
     """Likes and friendships as one stream in time order: kind, us, a, b."""
-    spark = likes.sparkSession
     both = likes.select(F.lit("like").alias("kind"), "us", F.col("user_id").alias("a"), F.col("comment_id").alias("b")).unionByName(
         friendships.select(F.lit("friend").alias("kind"), "us", F.col("src").alias("a"), F.col("dst").alias("b"))
     )
-    low, high = both.agg(F.min("us"), F.max("us")).first()
-    path, step = shared_folder(spark, "ties"), (high - low) // files + 1
+    return replay_rows(both, "ties", files)
+
+
+def replay_rows(rows: DataFrame, label: str, files: int = FILES) -> str:
+    """Rows with a column us as files that follow each other in time."""
+    low, high = rows.agg(F.min("us"), F.max("us")).first()
+    path = shared_folder(rows.sparkSession, label)
+    step = ((high or 0) - (low or 0)) // files + 1
     for n in range(files):
-        both.where((F.col("us") >= low + n * step) & (F.col("us") < low + (n + 1) * step)).coalesce(1).write.mode("append").parquet(path)
+        part = rows.where((F.col("us") >= (low or 0) + n * step) & (F.col("us") < (low or 0) + (n + 1) * step))
+        part.coalesce(1).write.mode("append").parquet(path)
     return path
 
 
+_LEDGER = "clock bigint, tods array<bigint>, posts array<bigint>, points array<bigint>"
+_CHANGED = "us bigint, post_id bigint, score bigint, lost bigint"
+
+
+def advance_ledger(key, batches, state: GroupState):
+    """One worker's events of a micro-batch through its timetable. The state is the timetable: entries that have points left, in
+    order of time of day, and the clock; scores of posts are sums over their entries, so dead posts leave nothing behind."""
+    live = engine.ActivityInstance()
+    if state.exists:
+        clock, tods, posts, points = state.get
+        live.table.restore(clock, list(zip(tods, posts, points, strict=True)))
+        for post, left in zip(posts, points, strict=True):
+            live.scores[post] = live.scores.get(post, 0) + left
+    rows = pd.concat(list(batches)).sort_values(["us", "kind", "id"], kind="stable")
+    events = list(rows[["us", "kind", "post_id"]].itertuples(index=False, name=None))
+    out = list(engine.moments(live, events))
+    entries = live.table.rows()
+    state.update((live.table.clock, *([e[k] for e in entries] for k in range(3))))
+    yield pd.DataFrame(out, columns=["us", "post_id", "score", "lost"]).astype("int64")
+
+
+def ledger_updates(spark: SparkSession, path: str, instances: int) -> DataFrame:
+    """us, post_id, score, lost: the updates of timetables kept as state by worker (post_id mod instances), from a replay of
+    contributions. An event waits for the next micro-batch if its moment is cut in two; files by ranges of time never cut one."""
+    schema = "us bigint, kind int, post_id bigint, id bigint"
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(path)
+    placed = stream.withColumn("instance", F.pmod("post_id", F.lit(instances)).cast("int"))
+    return _appended(placed.groupBy("instance").applyInPandasWithState(advance_ledger, _CHANGED, _LEDGER, "append", GroupStateTimeout.NoTimeout))
+
+
+_GRAPH = "size bigint, born_us bigint, src array<bigint>, dst array<bigint>"
+_GROWN = "comment_id bigint, us bigint, size bigint"
+
+
+def grow_graph(ttl_us: int | None):
+    """The step that keeps one comment's graph as state: its first like opens it with size 1, each new tie of two likers is searched
+    around. With a time to live the timer set for its end drops the graph and what comes later changes nothing any more."""
+
+    def step(key, batches, state: GroupState):
+        if state.hasTimedOut:
+            state.remove()
+            yield pd.DataFrame([], columns=["comment_id", "us", "size"]).astype("int64")
+            return
+        rows = pd.concat(list(batches)).sort_values(["us", "opens", "src", "dst"], ascending=[True, False, True, True], kind="stable")
+        size, born, src, dst = state.get if state.exists else (0, None, [], [])
+        adj, out = cliques.adjacency(zip(src, dst, strict=True)), []
+        src, dst = list(src), list(dst)
+        for us, opens, a, b in zip(*(rows[c].tolist() for c in ("us", "opens", "src", "dst")), strict=True):
+            if opens:
+                if born is None:
+                    born, size = us, 1
+                    out.append((key[0], us, 1))
+            elif born is not None and (ttl_us is None or us < born + ttl_us):
+                adj.setdefault(a, set()).add(b)
+                adj.setdefault(b, set()).add(a)
+                src.append(a)
+                dst.append(b)
+                found = cliques.grow_clique(adj, (a, b), size)
+                if found > size:
+                    size = found
+                    out.append((key[0], us, size))
+        if born is not None:
+            state.update((size, born, src, dst))
+            if ttl_us is not None:
+                state.setTimeoutTimestamp(max((born + ttl_us) // 1000 + 1, state.getCurrentWatermarkMs() + 1))
+        yield pd.DataFrame(out, columns=["comment_id", "us", "size"]).astype("int64")
+
+    return step
+
+
+def community_growth(spark: SparkSession, path: str, ttl_us: int | None = None) -> DataFrame:
+    """comment_id, us, size on growth, from a replay of events routed to their comments: (us, comment_id) of first likes, with null
+    ends, and (us, comment_id, src, dst) of ties between likers. State is a graph a comment, dropped at its end of life if any."""
+    schema = "us bigint, comment_id bigint, src bigint, dst bigint"
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(path)
+    ends = [F.coalesce(c, F.lit(0)).alias(c) for c in ("src", "dst")]
+    timed = stream.select("us", "comment_id", F.col("src").isNull().alias("opens"), *ends, F.timestamp_micros("us").alias("ts")).withWatermark("ts", "1 hour")
+    timeout = GroupStateTimeout.NoTimeout if ttl_us is None else GroupStateTimeout.EventTimeTimeout
+    grown = _appended(timed.groupBy("comment_id").applyInPandasWithState(grow_graph(ttl_us), _GROWN, _GRAPH, "append", timeout))
+    return grown.groupBy("comment_id", "us").agg(F.max("size").alias("size"))
+
+
 #: the stores of a community stream are split by hash into so many folders, of which a micro-batch reads those it needs
 BUCKETS = 8
 

@@ -82,3 +82,38 @@ def test_sinks_and_replay(spark, tmp_path, rows):
         from pulsegraph.sources.schemas import POSTS, conform
 
         conform(events, POSTS)
+
+
+def test_ledger_state_survives_any_cutting(spark, rows):
+    contribs = catalog.contributions(spark, SF, "uniform").select("us", F.col("kind").cast("int").alias("kind"), "post_id", "id")
+    want = rows(catalog.QUERIES["ledger_timetable"](spark, SF))
+    for files in (1, 6):
+        assert rows(jobs.ledger_updates(spark, jobs.replay_rows(contribs, "contributions", files), 4)) == want
+
+
+def test_timers_drop_dead_posts(spark):
+    """Users who stop writing leave no state once the watermark has passed their post's life."""
+    grid = lambda us: catalog.A.day_grid(us, catalog.FIRST_DAY, catalog.LAST_DAY, DAY_US, catalog.LIFE)
+    day = lambda n: n * DAY_US
+    events = [(1, day(1), 1, "signup"), (2, day(1), 2, "signup"), *[(10 + n, day(n), 3, "signup") for n in range(2, 25)]]
+    path = tables.shared_folder(spark, "quiet")
+    for lo, hi in ((1, 8), (8, 16), (16, 20), (20, 23), (23, 25)):
+        some = [(i, u, t, us) for i, us, u, t in events if day(lo) <= us < day(hi)]
+        df = spark.createDataFrame(some, "event_id long, user_id long, event_type string, us long")
+        df = df.select("event_id", F.timestamp_micros("us").cast("timestamp_ntz").alias("ts"), "user_id", "event_type", F.lit(0.0).alias("value"), F.lit("{}").alias("props"))
+        df.coalesce(1).write.mode("append").parquet(path)
+        time.sleep(1.1)
+    del jobs.progress[:]
+    jobs.activity_topk(spark, path, grid, 3)
+    assert measures.state_report(jobs.progress)[0]["rows"] == 3 and measures.state_report(jobs.progress)[-1]["rows"] == 1
+
+
+def test_comments_time_out(spark):
+    """A comment whose time is over is dropped with its likers and ties; what comes later does not grow it."""
+    day = DAY_US
+    events = [(day, 7, None, None), (2 * day, 7, 1, 2), (3 * day, 7, 2, 3), (14 * day, 7, 1, 3), (4 * day, 8, None, None), (13 * day, 8, 1, 2), (30 * day, 9, None, None)]
+    df = spark.createDataFrame(events, "us long, comment_id long, src long, dst long")
+    got = {(r["comment_id"], r["us"] // day, r["size"]) for r in jobs.community_growth(spark, jobs.replay_rows(df, "routed", 10), 10 * day).collect()}
+    assert got == {(7, 1, 1), (7, 2, 2), (8, 4, 1), (8, 13, 2), (9, 30, 1)}
+    whole = {(r["comment_id"], r["size"]) for r in jobs.community_growth(spark, jobs.replay_rows(df, "routed", 3)).collect()}
+    assert (7, 3) in whole
