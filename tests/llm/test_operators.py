@@ -543,6 +543,98 @@ def test_mix_of_many_sources(spark, monkeypatch):
     assert drawn == Counter({r["doc_id"]: len(r["shards"]) for r in mixed if r["shards"]})
 
 
+def spark_hash(*values):
+    """The engine's 64-bit hash of (kind, value) columns, computed apart from it."""
+    import struct
+
+    import xxhash
+
+    seed = 42
+    for kind, v in values:
+        if v is not None:
+            data = v.encode() if kind == "s" else struct.pack("<q" if kind == "l" else "<i", v)
+            seed = xxhash.xxh64_intdigest(data, seed=seed)
+    return seed - 2**64 if seed >= 2**63 else seed
+
+
+def plain_targets(sizes, weights):
+    """Shares by weight, filled up source by source in exact fractions."""
+    from fractions import Fraction
+
+    left, target, free = Fraction(3, 2) * sum(sizes), {}, dict(enumerate(weights))
+    while free:
+        unit = left / sum(free.values())
+        full = [k for k, w in free.items() if unit * w > 2 * sizes[k]]
+        for k in full or list(free):
+            target[k] = Fraction(2 * sizes[k]) if full else unit * free[k]
+            left -= target[k] if full else 0
+            free.pop(k)
+    return [float(target[k]) for k in range(len(sizes))]
+
+
+@pytest.mark.parametrize("seed", range(3))
+def test_mixing_query_equals_its_plan_by_hand(spark, tmp_path, seed):
+    """Sizes, targets, blocks and parts of blocks of the whole query, from rows alone: every column is computed again without the
+    engine, and no other choice of a cut would end nearer to a target."""
+    rnd = random.Random(seed)
+    names = [None, "", "a", "B", "é", "zz"][: rnd.randrange(2, 7)]
+    docs = [(k, " ".join("w" * rnd.randrange(1, 9) for _ in range(rnd.choice([0, 1, 5, 40]))), "en", rnd.choice(names + names[-1:] * 4)) for k in range(rnd.choice([30, 700]))]
+    docs += [(None, "no id here", "en", names[0]), (3000, None, "en", names[-1])] + docs[:3]
+    spark.createDataFrame(docs, "doc_id long, text string, lang string, source string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = mixing.op8_mixing(spark, str(tmp_path)).collect()
+    size = lambda t: len(re.findall(r"[^\x20\x09-\x0D]+", t or ""))
+    order = sorted({d[3] for d in docs if d[3] is not None}) + [None] * any(d[3] is None for d in docs)
+    whole = {s: sum(size(d[1]) for d in docs if d[3] == s) for s in order}
+    target = dict(zip(order, plain_targets([whole[s] for s in order], [(5, 2, 1)[k % 3] for k in range(len(order))]), strict=True))
+    assert sorted((r["doc_id"] is not None, r["doc_id"] or 0, r["size"], r["source"] or "") for r in got) == sorted((d[0] is not None, d[0] or 0, size(d[1]), d[3] or "") for d in docs)
+    counts = mixing.block_counts([sum(d[3] == s for d in docs) for s in order])
+    texts = {d[0]: d[1] for d in docs}
+    for s, n in zip(order, counts, strict=True):
+        mine = [r for r in got if r["source"] == s]
+        assert all(r["source_size"] == whole[s] and r["target"] == pytest.approx(target[s]) and r["taken"] == r["copies"] * r["size"] and 0 <= r["copies"] <= 2 for r in mine)
+        blocks = {}
+        for r in mine:
+            mark = spark_hash(("s", texts[r["doc_id"]]))
+            block = spark_hash(("l", r["doc_id"]), ("l", mark), ("i", mixing.SEED)) % n
+            place = spark_hash(("i", mixing.SEED), ("l", r["doc_id"]), ("l", mark))
+            blocks.setdefault(block, []).append((place, r["copies"], r["size"]))
+        cut = []
+        for rows in blocks.values():
+            copies = [c for _, c, _ in sorted(rows)]
+            assert copies == sorted(copies, reverse=True) and copies[0] - copies[-1] <= 1  # a block is taken alike, or up to a place
+            cut += [1] * (copies[0] != copies[-1])
+        assert len(cut) <= 1
+        longest = max((r["size"] for r in mine), default=0)
+        assert abs(sum(r["taken"] for r in mine) - target[s]) <= longest / 2 + 1e-6
+    dealt = Counter(x for r in got for x in r["shards"])
+    assert set(dealt) <= {0} and sum(dealt.values()) == sum(r["copies"] for r in got)
+
+
+def test_shards_follow_words_and_are_written_in_parts(spark, monkeypatch):
+    """With little room for a shard there are many, each in partitions of its own; rows, copies and shards do not depend on how docs
+    come."""
+    monkeypatch.setattr(mixing, "SHARD_WORDS", 300)
+    docs = spark.createDataFrame([(k, f"s{k % 3}", "w " * (10 + k % 5)) for k in range(600)], "doc_id long, source string, text string")
+    rows = mixing.mix(docs).collect()
+    plan = Counter((r["doc_id"], s) for r in rows for s in r["shards"])
+    shards = {s for _, s in plan}
+    assert len(shards) == -(-sum(r["taken"] for r in rows) // 300)
+    from pyspark.sql import functions as F
+
+    out = mixing.mixed_documents(docs).select("doc_id", F.spark_partition_id().alias("p")).collect()
+    assert Counter(r["doc_id"] for r in out) == Counter({r["doc_id"]: len(r["shards"]) for r in rows if r["shards"]})
+    by_part = {}
+    for r in out:
+        by_part.setdefault(r["p"], Counter())[r["doc_id"]] += 1
+    words = {r["doc_id"]: r["size"] for r in rows}
+    load = [sum(words[d] * n for d, n in c.items()) for c in by_part.values()]
+    assert len(by_part) >= len(shards) and max(load) <= 3 * 300
+    again = mixing.mixed_documents(docs.repartition(7)).select("doc_id", F.spark_partition_id().alias("p")).collect()
+    assert [tuple(r) for r in again] == [tuple(r) for r in out]
+    assert mixing.shard_parts([10.0, 950.0, 0.0], 300) == [(0, 1), (1, 4), (5, 1)]
+    assert mixing.shard_parts([900.0] * 3, 300, 6) == [(0, 2), (2, 2), (4, 2)]
+
+
 def test_mix_of_odd_rows(spark, odd, empty):
     rows = mixing.mix(odd).collect()
     assert len(rows) == len(ODD) and {r["source"] for r in rows} == {None, "s0", "s1", "s2"}
