@@ -429,3 +429,47 @@ def test_views_cover_the_methods(spark):
     for name in made:
         assert spark.sql(f"SELECT count(*) AS n FROM {name}").first()["n"] > 0
     assert spark.sql("SELECT age_points(0L, 90000000000L) AS p").first()["p"] == 9
+
+
+def test_counters_of_the_search_without_prunes(spark):
+    """With all prunes off and a fixed order, the search opens every clique that holds the seeds once; prunes open no more."""
+    rnd = random.Random(9)
+    bare = Q.Options(degree=False, size=False, bound=False)
+    for _ in range(20):
+        edges = random_edges(rnd, 9, 18)
+        adj = Q.adjacency(edges)
+        a, b = edges[0]
+        common = sorted(adj[a] & adj[b])
+        cliques = sum(all(y in adj[x] for x, y in itertools.combinations(c, 2)) for n in range(len(common) + 1) for c in itertools.combinations(common, n))
+        counts = {}
+        for name, options in (("bare", bare), ("all", Q.Options()), ("size", Q.Options(degree=False, bound=False)), ("unordered", Q.Options(degree=False, size=False, bound=False, ordered=False))):
+            stats = Q.CliqueStats()
+            Q.grow_clique(adj, (a, b), 2, options, stats)
+            counts[name] = stats.expanded
+        assert counts["bare"] == cliques and counts["all"] <= counts["bare"] and counts["size"] <= counts["bare"] <= counts["unordered"]
+
+
+def test_tier_counters_are_those_of_the_structures():
+    """Counted moves in and out of the ordered structures are the calls that reach them."""
+    calls = []
+
+    class Watched(R.Ordered):
+        def add(self, *args):
+            calls.append("add")
+            super().add(*args)
+
+        def pop(self, post):
+            was = super().pop(post)
+            calls.extend(["pop"] * (was is not None))
+            return was
+
+    rnd = random.Random(10)
+    updates = [(rnd.randrange(200), rnd.choice([0, 5, 10, 15, 30, 60, 90]), rnd.randrange(9)) for _ in range(3000)]
+    for made in (R.TieredTopK(3, upper=Watched()), R.SortedTopK(3, rows=Watched())):
+        del calls[:]
+        for u in updates:
+            made.update(*u)
+            made.top()
+        c = made.counters
+        moved_down = len(calls) - c.tree_ops
+        assert c.reads == 3000 and c.least_sorted >= 3 and 0 <= moved_down <= 0
