@@ -28,16 +28,21 @@ def induced_edges(likes: DataFrame, friendships: DataFrame, few_likes: bool = Fa
     """comment_id, src, dst, us: friendships whose ends both like the comment, from two equi-joins.
 
     Friendships meet the likes of one end and must find the other end among the comment's likes; those without any like drop
-    out by a semi-join first. With few_likes, which the caller has counted, likes are sent to the friendships.
+    out by a semi-join first. With few_likes, which the caller has counted, the users' lists of likes are sent to the friendships.
     """
     one = likes.select("comment_id", F.col("user_id").alias("src"), F.col("us").alias("src_us"))
     two = likes.select("comment_id", F.col("user_id").alias("dst"), F.col("us").alias("dst_us"))
     if few_likes:
-        able, one, two = friendships, F.broadcast(one), F.broadcast(two)
+        # lists of what each user likes, no longer together than the likes that were counted
+        lists = likes.groupBy("user_id").agg(F.collect_list("comment_id").alias("liked"))
+        of = lambda end: F.broadcast(lists.select(F.col("user_id").alias(end), F.col("liked").alias(f"{end}_liked")))
+        both = friendships.join(of("src"), "src").join(of("dst"), "dst")
+        met = both.select("src", "dst", F.col("us").alias("tie_us"), F.explode(F.array_intersect("src_liked", "dst_liked")).alias("comment_id"))
+        met = met.join(one, ["comment_id", "src"]).join(two, ["comment_id", "dst"])
     else:
         likers = likes.select(F.col("user_id")).distinct()
         able = friendships.join(likers.select(F.col("user_id").alias("src")), "src", "left_semi").join(likers.select(F.col("user_id").alias("dst")), "dst", "left_semi")
-    met = able.select("src", "dst", F.col("us").alias("tie_us")).join(one, "src").join(two, ["comment_id", "dst"])
+        met = able.select("src", "dst", F.col("us").alias("tie_us")).join(one, "src").join(two, ["comment_id", "dst"])
     return met.select("comment_id", "src", "dst", F.greatest("src_us", "dst_us", "tie_us").alias("us"))
 
 

@@ -377,7 +377,7 @@ def test_ordered_tier_equals_sorting():
 
 def test_tier_never_misses_once_there_are_posts_enough(spark):
     """The published thresholds keep k posts in the ordered tier at every read of all three profiles."""
-    for profile in ("recent", "uniform"):
+    for profile in ("recent", "uniform", "orders"):
         reads = E.merged_reads(E.timetable_updates(catalog.contributions(spark, SF, profile)), 3)
         assert reads.where("missed = 1").count() == 0 and reads.where("n_live >= 3 and n_sorted < 3").count() == 0
         assert reads.where("n_live > n_sorted").count() >= 0
