@@ -28,7 +28,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialize, owning, read_table, slices, text_chunks, tidy
+from .common import free_shuffles, materialize, owning, read_table, slices, text_chunks, tidy
 
 TOKENIZER = "/opt/tokenizers/byte_bpe_multi_50k.tiktoken"
 # Fixed value: the pattern that cuts texts into pieces for byte-level BPE vocabularies of this family.
@@ -115,7 +115,9 @@ def token_sequences(
     docs: DataFrame, length: int = LENGTH, shard_sequences: int = SHARD_SEQUENCES, key: int = KEY, tokenizer: str = TOKENIZER
 ) -> DataFrame:
     """Rows by shard and slot: slot, shard, byte_offset, sequence, n_tokens, parts (doc_id, begin, length), tokens."""
+    free_shuffles(docs.sparkSession)
     tokens = materialize(tokenized(docs, read_vocabulary(tokenizer)), "tokens")
+    free_shuffles(docs.sparkSession)
     ends = {r["part"]: r["n"] for r in tokens.groupBy("part").agg(F.sum("n_tokens").alias("n")).collect()}
     base, total = {}, 0
     for part in sorted(ends):
