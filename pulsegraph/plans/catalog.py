@@ -668,7 +668,14 @@ def _(s, d):
     return V.GraphModel(*network(s, d)).run("components")
 
 
-@query("network_core_number")
+# every vertex takes the largest h such that h neighbours have h or more, from the degrees on, a hundred times over
+_CORES = """, cores AS (SELECT 0 AS step, u AS id, count(*) AS value FROM sym GROUP BY u UNION ALL
+  SELECT step + 1, id, max(least(value, r)) FROM (SELECT c.step AS step, s.u AS id, c.value AS value, row_number() OVER (PARTITION BY s.u ORDER BY c.value DESC) AS r
+    FROM cores c JOIN sym s ON s.v = c.id WHERE c.step < 100) GROUP BY 1, 2)
+SELECT id, CAST(value AS BIGINT) AS value FROM cores WHERE step = 100"""
+
+
+@query("network_core_number", _NET + _CORES)
 def _(s, d):
     return V.GraphModel(*network(s, d)).run("core_number")
 
