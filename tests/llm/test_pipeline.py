@@ -120,13 +120,13 @@ def test_results_can_free_their_disk(spark, tmp_path, monkeypatch):
     from pulsegraph.llm import common, line_dedup, near_dedup, pii
 
     monkeypatch.setattr(common, "scratch_dir", lambda _: f"file://{tmp_path}")
-    held = lambda: spark.sparkContext._jsc.getPersistentRDDs().size()
+    held = lambda: set(spark.sparkContext._jsc.getPersistentRDDs().keySet())
     before = held()
     for query in (near_dedup.op7_near_dedup, line_dedup.op9_line_dedup, pii.op5_pii):
         found = query(spark, "/root/testdata/sf0.001")
         assert found.count() and list(tmp_path.iterdir())
         common.release(found)
-        assert not list(tmp_path.iterdir()) and held() == before
+        assert not list(tmp_path.iterdir()) and held() <= before
 
 
 def test_a_cluster_without_shared_folder_is_an_error():
