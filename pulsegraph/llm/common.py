@@ -102,13 +102,6 @@ def drop_scratch(df: DataFrame | None) -> None:
         target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
 
 
-def free_shuffles(spark: SparkSession) -> None:
-    """Let the driver collect plans that nothing refers to any more: the shuffle files of finished steps are deleted with them,
-    which otherwise wait on executors' disks until the driver happens to run short of memory."""
-    gc.collect()
-    spark._jvm.System.gc()
-
-
 #: rows of a few numbers that may be broadcast; longer tables are joined by shuffling
 BROADCAST_ROWS = 2_000_000
 
