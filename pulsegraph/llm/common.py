@@ -106,10 +106,10 @@ def drop_scratch(df: DataFrame | None) -> None:
 BROADCAST_ROWS = 2_000_000
 
 
-def within_bound(keys: DataFrame) -> DataFrame:
+def within_bound(keys: DataFrame, most: int = BROADCAST_ROWS) -> DataFrame:
     """keys marked for broadcasting if they are counted to be few enough. More of them are written and read again: a held table
     would bring its partitioning along, and a join that uses that can't split a hot key of the other side."""
-    return F.broadcast(keys) if keys.count() <= BROADCAST_ROWS else materialize(keys, "keys")
+    return F.broadcast(keys) if keys.count() <= most else materialize(keys, "keys")
 
 
 def packed(docs: DataFrame) -> Column:

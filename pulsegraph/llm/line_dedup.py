@@ -32,6 +32,8 @@ from .common import hold, materialize, owning, packed, read_table, within_bound
 
 MIN_WORDS = 50
 MAX_LINES = 8
+#: first occurrences, of some hundred bytes each, that may be sent to all tasks
+FEW_FIRST = 100_000
 BLANKS = " \t\n\x0b\f\r"
 WORD = r"[^\x20\x09-\x0D]+"
 _DOC = ["doc_id", "mark"]
@@ -87,7 +89,7 @@ def repeated_lines(lines: DataFrame, min_words: int = MIN_WORDS, max_lines: int
     kept = windows.join(within_bound(prints), "print", "left_semi").select(*_DOC, "pos", "gram", "lines")
     spot = F.struct(*_DOC, "pos")
     first = hold(kept.groupBy("gram").agg(F.min(spot).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").select("gram", "first"))
-    later = kept.join(within_bound(first), "gram").where(~spot.eqNullSafe(F.col("first"))).select(*_DOC, F.explode("lines").alias("line"))
+    later = kept.join(within_bound(first, FEW_FIRST), "gram").where(~spot.eqNullSafe(F.col("first"))).select(*_DOC, F.explode("lines").alias("line"))
     return later.groupBy(*_DOC).agg(F.array_sort(F.collect_set("line")).alias("cut"))
 
 
