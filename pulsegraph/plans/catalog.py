@@ -18,7 +18,7 @@ from ..operators import ranking as R
 from ..operators import splitting as S
 from ..operators import vertex as V
 from ..sources import workloads as L
-from ..sources.tables import load, round_trip, stored
+from ..sources.tables import load, owning, round_trip, stored
 from . import measures as M
 
 K = 3
@@ -40,7 +40,7 @@ SQL: dict[str, str] = {}
 
 def query(name: str, sql: str | None = None):
     def keep(fn):
-        QUERIES[name] = fn
+        QUERIES[name] = owning(fn)  # release(result) frees what a query has stored
         if sql is not None:
             SQL[name] = sql
         return fn

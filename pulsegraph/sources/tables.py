@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import functools
 import shutil
 import tempfile
 import uuid
@@ -33,19 +34,58 @@ def shared_folder(spark: SparkSession, label: str) -> str:
     return f"{base.rstrip('/')}/{label}-{uuid.uuid4().hex}"
 
 
+#: what stored() and the like made inside the calls of owning functions that are running
+_scopes: list[list[DataFrame]] = []
+
+
+def noted(df: DataFrame) -> DataFrame:
+    """df, listed among what the running owning functions have made."""
+    if _scopes:
+        _scopes[-1].append(df)
+    return df
+
+
+def owning(fn):
+    """fn, with all tables that it writes or holds listed in its result, so that release() can free them after use."""
+
+    @functools.wraps(fn)
+    def run(*args, **named):
+        _scopes.append([])
+        try:
+            out = fn(*args, **named)
+        finally:
+            made = _scopes.pop()
+            if _scopes:
+                _scopes[-1].extend(made)
+        out._made = made
+        return out
+
+    return run
+
+
+def release(df: DataFrame) -> None:
+    """Free the disk that the result of an owning function rests on; df can't be read any more."""
+    for table in getattr(df, "_made", ()):
+        forget(table)
+    df._made = []
+
+
 def stored(df: DataFrame, label: str = "table") -> DataFrame:
     """Write df to a shared folder and read it back, which cuts its lineage and survives lost executors."""
     path = shared_folder(df.sparkSession, label)
     df.write.parquet(path)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
     out._stored_path = path
-    return out
+    return noted(out)
 
 
 def forget(df: DataFrame | None) -> None:
-    """Delete what stored() wrote."""
+    """Delete what stored() wrote for df, and let go of what is held of it."""
+    if df is not None and df.is_cached:
+        df.unpersist()
     path = getattr(df, "_stored_path", None)
     if path:
+        df._stored_path = None
         spark = df.sparkSession
         target = spark._jvm.org.apache.hadoop.fs.Path(path)
         target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)

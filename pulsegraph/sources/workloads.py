@@ -29,11 +29,16 @@ def posts_events(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def comments_events(spark: SparkSession, sf_dir: str, target: str = "recent") -> DataFrame:
     """Comments on the user's latest post (recent) or on one of the user's earlier posts in turn (uniform)."""
+    if target == "recent":
+        so_far = W.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(W.unboundedPreceding, 0)
+        latest = F.last(F.when(F.col("event_type") == POST_TYPE, F.col("event_id")), ignorenulls=True).over(so_far)
+        events = load(spark, sf_dir, "events").where(F.col("event_type").isin(POST_TYPE, *COMMENT_TYPES)).select("event_id", "ts", "user_id", "event_type", latest.alias("post_id"))
+        said = events.where((F.col("event_type") != POST_TYPE) & F.col("post_id").isNotNull())
+        return said.select(micros("ts").alias("us"), "ts", F.col("event_id").alias("comment_id"), "post_id", "user_id")
     numbered = _numbered(spark, sf_dir)
     posts = numbered.where(F.col("event_type") == POST_TYPE).select(F.col("event_id").alias("post_id"), "user_id", "np")
     said = numbered.where((F.col("event_type") != POST_TYPE) & (F.col("np") > 0))
-    which = F.col("np") if target == "recent" else 1 + F.pmod("event_id", "np")
-    said = said.withColumn("np", which)
+    said = said.withColumn("np", 1 + F.pmod("event_id", "np"))
     return said.join(posts, ["user_id", "np"]).select("us", "ts", F.col("event_id").alias("comment_id"), "post_id", "user_id")
 
 
