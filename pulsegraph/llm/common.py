@@ -4,7 +4,6 @@ from __future__ import annotations
 
 import atexit
 import ctypes
-import functools
 import gc
 import shutil
 import tempfile
@@ -15,6 +14,11 @@ from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.tables import forget as drop_scratch
+from ..sources.tables import noted, owning, release
+
+__all__ = ["drop_scratch", "noted", "owning", "release"]
+
 _local_dirs: list[str] = []
 
 ASCII_UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
@@ -39,67 +43,20 @@ def scratch_dir(spark: SparkSession) -> str:
     return f"file://{_local_dirs[0]}"
 
 
-#: what hold() and materialize() made inside the calls of owning functions that are running
-_scopes: list[list[DataFrame]] = []
-
-
-def _noted(df: DataFrame) -> DataFrame:
-    if _scopes:
-        _scopes[-1].append(df)
-    return df
-
-
-def owning(fn):
-    """fn, with all tables that it holds or writes listed in its result, so that release() can free them after use."""
-
-    @functools.wraps(fn)
-    def run(*args, **named):
-        _scopes.append([])
-        try:
-            out = fn(*args, **named)
-        finally:
-            made = _scopes.pop()
-            if _scopes:
-                _scopes[-1].extend(made)
-        out._made = made
-        return out
-
-    return run
-
-
-def release(df: DataFrame) -> None:
-    """Free the disk that the result of an owning function rests on; df can't be read any more."""
-    for table in getattr(df, "_made", ()):
-        drop_scratch(table)
-    df._made = []
-
-
 def materialize(df: DataFrame, label: str) -> DataFrame:
     """Write df to the shared folder and read it back: lineage ends there and a lost executor loses nothing."""
     spark = df.sparkSession
     path = f"{scratch_dir(spark)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
-    out._scratch_path = path  # lets drop_scratch() free rounds that are no longer read
-    return _noted(out)
+    out._stored_path = path  # lets drop_scratch() free rounds that are no longer read
+    return noted(out)
 
 
 def hold(df: DataFrame) -> DataFrame:
     """Keep df on the executors' disks once it is computed, for tables that later steps read again. Its lineage stays, so
     parts that go with an executor are computed again."""
-    return _noted(df.persist(StorageLevel.DISK_ONLY))
-
-
-def drop_scratch(df: DataFrame | None) -> None:
-    """Let go of what materialize() wrote or hold() keeps for df."""
-    if df is not None and df.is_cached:
-        df.unpersist()
-    path = getattr(df, "_scratch_path", None)
-    if path:
-        df._scratch_path = None
-        spark = df.sparkSession
-        target = spark._jvm.org.apache.hadoop.fs.Path(path)
-        target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+    return noted(df.persist(StorageLevel.DISK_ONLY))
 
 
 #: rows of a few numbers that may be broadcast; longer tables are joined by shuffling
