@@ -13,6 +13,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions.expressions import DAY_US, floor_div
+from ..sources.tables import stored
 
 GAP_LOW, GAP_HIGH, STEP = 20, 40, 5
 
@@ -106,7 +107,8 @@ def adaptive_floors(scores: DataFrame, k: int, at: str = "at_us", value: str = "
 
 
 def topk_adaptive(df: DataFrame, k: int, order: list[Column], value: str = "score") -> DataFrame:
-    """topk_tiered at each time of a grid with the floors of adaptive_floors(); df holds at_us."""
+    """topk_tiered at each time of a grid with the floors of adaptive_floors(); df holds at_us, is read three times and so stored."""
+    df = stored(df, "scores")
     floors = adaptive_floors(df, k, "at_us", value).select("at_us", "floor")
     return topk_tiered(df.join(floors, "at_us"), k, order, ["at_us"], F.col("floor"), value).drop("floor")
 
