@@ -10,6 +10,7 @@ from __future__ import annotations
 import itertools
 from collections.abc import Callable
 from dataclasses import dataclass, field
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
@@ -228,17 +229,20 @@ def grow_clique_vertex(
     ego = stored(ego.join(seeds.select(*keys, "x").distinct(), [*keys, "x"], "left_semi"), "ego")
     spot = [*keys, "x", "u", "clique"]
     delta = stored(seeds.select(*keys, "x", F.col("x").alias("u"), F.array("x").alias("clique")).distinct(), "delta")
-    known = delta
+    found, size = [delta.select(*keys, "x", F.lit(1).cast("bigint").alias("size"))], 1
     for _ in rounds_up_to(max_rounds):
         sent = delta.withColumnRenamed("u", "v").join(adj, [*keys, "v"]).select(*spot)
         here = sent.join(ego, [*keys, "x", "u"], "left_semi").dropDuplicates(spot).join(nbrs, [*keys, "u"])
         fit = here.where(~F.array_contains("clique", F.col("u")) & (F.size(F.array_intersect("clique", "nbrs")) == F.size("clique")))
+        # a round's cliques have one member more than those of the round before, so none of them is known from earlier ones
         new = fit.select(*keys, "x", "u", F.array_sort(F.concat("clique", F.array("u"))).alias("clique")).dropDuplicates(spot)
-        new = stored(new.join(known, spot, "left_anti"), "delta")
+        new = stored(new, "delta")
         n = new.count()
         if stats is not None:
             stats.rounds.append({"active": delta.select(*keys, "x", "u").distinct().count(), "messages": sent.count(), "changed": n})
         if not n:
             break
-        known, delta = known.unionByName(new), new
-    return known.groupBy(*keys, "x").agg(F.max(F.size("clique")).cast("bigint").alias("size"))
+        size += 1
+        found.append(new.select(*keys, "x", F.lit(size).cast("bigint").alias("size")))
+        delta = new
+    return reduce(DataFrame.unionByName, found).groupBy(*keys, "x").agg(F.max("size").alias("size"))
