@@ -44,5 +44,9 @@ def test_components_write_no_edges(spark, orders, no_edges):
     assert asked(spark, "network_components", orders(CHAIN)) == CHAIN_LABELS
 
 
+def test_labels_program_writes_no_edges(spark, orders, no_edges):
+    assert asked(spark, "network_labels_program", orders(CHAIN)) == CHAIN_LABELS
+
+
 #: more customers of one date and priority than LARGE_BLOCK, of two statuses
 WIDE = [(c, 0, "OF"[c % 2]) for c in range(catalog.LARGE_BLOCK + 2)]
