@@ -50,3 +50,7 @@ def test_labels_program_writes_no_edges(spark, orders, no_edges):
 
 #: more customers of one date and priority than LARGE_BLOCK, of two statuses
 WIDE = [(c, 0, "OF"[c % 2]) for c in range(catalog.LARGE_BLOCK + 2)]
+
+
+def test_components_of_large_blocks(spark, orders):
+    assert asked(spark, "network_components", orders(WIDE)) == {(c, 0) for c, _, _ in WIDE}
