@@ -54,3 +54,7 @@ WIDE = [(c, 0, "OF"[c % 2]) for c in range(catalog.LARGE_BLOCK + 2)]
 
 def test_components_of_large_blocks(spark, orders):
     assert asked(spark, "network_components", orders(WIDE)) == {(c, 0) for c, _, _ in WIDE}
+
+
+def test_labels_program_over_large_blocks(spark, orders):
+    assert asked(spark, "network_labels_program", orders(WIDE)) == {(c, 0) for c, _, _ in WIDE}
