@@ -1,9 +1,14 @@
 """Graphs given by blocks: their edges are never written, and no block is cut."""
 
 import datetime
+import itertools
+import math
+from collections import Counter
 
 import pytest
 
+from pulsegraph.operators import cliques as Q
+from pulsegraph.operators import vertex as V
 from pulsegraph.plans import catalog
 from pulsegraph.sources import workloads
 
@@ -58,3 +63,34 @@ def test_components_of_large_blocks(spark, orders):
 
 def test_labels_program_over_large_blocks(spark, orders):
     assert asked(spark, "network_labels_program", orders(WIDE)) == {(c, 0) for c, _, _ in WIDE}
+
+
+#: blocks that overlap in part, so that cliques lie across blocks, and customers that are alike
+MIXED = [(c, day, "O") for day in range(14) for c in range(24) if (c * 7 + day * day) % 5 < 2 or (c // 6 + day) % 9 == 0] + [(c, 30, "O") for c in range(50, 60)]
+
+
+def plain_graph(rows):
+    days = {}
+    for c, day, _ in rows:
+        days.setdefault(day, set()).add(c)
+    return Q.adjacency(pair for own in days.values() for pair in itertools.combinations(sorted(own), 2))
+
+
+def plain_cliques(adj):
+    """All cliques of two or more, by growing each by later vertices."""
+    out, level = [], [((v,), {u for u in adj[v] if u > v}) for v in adj]
+    while level:
+        level = [((*m, v), {u for u in left & adj[v] if u > v}) for m, left in level for v in left]
+        out += [m for m, _ in level]
+    return out
+
+
+def test_triangles_write_no_edges(spark, orders, no_edges):
+    adj = plain_graph(MIXED)
+    found = Counter(v for m in plain_cliques(adj) if len(m) == 3 for v in m)
+    assert asked(spark, "network_triangles", orders(MIXED)) == {(v, found[v]) for v in adj}
+
+
+@pytest.mark.parametrize("name", ["network_triangles", "network_components", "network_labels_program"])
+def test_no_ties_no_rows(spark, orders, no_edges, name):
+    assert asked(spark, name, orders([(1, 0, "O"), (1, 0, "O"), (2, 1, "O"), (None, 1, "O")])) == set()
