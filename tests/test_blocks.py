@@ -94,3 +94,8 @@ def test_triangles_write_no_edges(spark, orders, no_edges):
 @pytest.mark.parametrize("name", ["network_triangles", "network_components", "network_labels_program"])
 def test_no_ties_no_rows(spark, orders, no_edges, name):
     assert asked(spark, name, orders([(1, 0, "O"), (1, 0, "O"), (2, 1, "O"), (None, 1, "O")])) == set()
+
+
+def test_triangles_of_large_blocks(spark, orders):
+    n = len(WIDE)
+    assert asked(spark, "network_triangles", orders(WIDE)) == {(c, (n - 1) * (n - 2) // 2) for c, _, _ in WIDE}
