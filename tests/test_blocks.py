@@ -99,3 +99,10 @@ def test_no_ties_no_rows(spark, orders, no_edges, name):
 def test_triangles_of_large_blocks(spark, orders):
     n = len(WIDE)
     assert asked(spark, "network_triangles", orders(WIDE)) == {(c, (n - 1) * (n - 2) // 2) for c, _, _ in WIDE}
+
+
+def test_core_numbers_write_no_edges(spark, orders, no_edges):
+    edges = {(min(a, b), max(a, b)) for a, near in plain_graph(MIXED).items() for b in near}
+    df = spark.createDataFrame(sorted(edges), "src long, dst long")
+    vertices = spark.createDataFrame([(v,) for v in plain_graph(MIXED)], "id long")
+    assert asked(spark, "network_core_number", orders(MIXED)) == {tuple(r) for r in V.core_numbers(vertices, df).collect()}
