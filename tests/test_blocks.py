@@ -106,3 +106,10 @@ def test_core_numbers_write_no_edges(spark, orders, no_edges):
     df = spark.createDataFrame(sorted(edges), "src long, dst long")
     vertices = spark.createDataFrame([(v,) for v in plain_graph(MIXED)], "id long")
     assert asked(spark, "network_core_number", orders(MIXED)) == {tuple(r) for r in V.core_numbers(vertices, df).collect()}
+
+
+def test_largest_cliques_write_no_edges(spark, orders, no_edges):
+    best = {}
+    for m in plain_cliques(plain_graph(MIXED)):
+        best |= {v: max(len(m), best.get(v, 0)) for v in m}
+    assert asked(spark, "network_max_clique_of", orders(MIXED)) == set(best.items())
