@@ -113,3 +113,18 @@ def test_largest_cliques_write_no_edges(spark, orders, no_edges):
     for m in plain_cliques(plain_graph(MIXED)):
         best |= {v: max(len(m), best.get(v, 0)) for v in m}
     assert asked(spark, "network_max_clique_of", orders(MIXED)) == set(best.items())
+
+
+def test_cliques_are_counted_unlisted(spark, orders, no_edges):
+    counts = Counter(len(m) for m in plain_cliques(plain_graph(MIXED)))
+    assert asked(spark, "network_cliques", orders(MIXED)) == set(counts.items())
+
+
+def test_a_block_of_60_is_counted(spark, orders):
+    wide = [(c, c // 60, "O") for c in range(61)]
+    assert asked(spark, "network_cliques", orders(wide)) == {(k, math.comb(60, k)) for k in range(2, 61)}
+
+
+def test_counts_beyond_a_bigint_are_no_result(spark, orders):
+    with pytest.raises(Exception, match="than a bigint holds"):
+        asked(spark, "network_cliques", orders([(c, 0, "O") for c in range(80)]))
