@@ -128,3 +128,7 @@ def test_a_block_of_60_is_counted(spark, orders):
 def test_counts_beyond_a_bigint_are_no_result(spark, orders):
     with pytest.raises(Exception, match="than a bigint holds"):
         asked(spark, "network_cliques", orders([(c, 0, "O") for c in range(80)]))
+
+
+def test_largest_cliques_of_large_blocks(spark, orders):
+    assert asked(spark, "network_max_clique_of", orders(WIDE)) == {(c, len(WIDE)) for c, _, _ in WIDE}
