@@ -132,3 +132,8 @@ def test_counts_beyond_a_bigint_are_no_result(spark, orders):
 
 def test_largest_cliques_of_large_blocks(spark, orders):
     assert asked(spark, "network_max_clique_of", orders(WIDE)) == {(c, len(WIDE)) for c, _, _ in WIDE}
+
+
+def test_cliques_of_large_blocks(spark, orders):
+    n = len(WIDE)
+    assert asked(spark, "network_cliques", orders(WIDE)) == {(k, math.comb(n, k)) for k in range(2, n + 1)}
