@@ -6,8 +6,10 @@ import math
 from collections import Counter
 
 import pytest
+from pyspark.sql import functions as F
 
 from pulsegraph.operators import cliques as Q
+from pulsegraph.operators import community as C
 from pulsegraph.operators import vertex as V
 from pulsegraph.plans import catalog
 from pulsegraph.sources import workloads
@@ -137,3 +139,19 @@ def test_largest_cliques_of_large_blocks(spark, orders):
 def test_cliques_of_large_blocks(spark, orders):
     n = len(WIDE)
     assert asked(spark, "network_cliques", orders(WIDE)) == {(k, math.comb(n, k)) for k in range(2, n + 1)}
+
+
+def test_friends_by_group_are_not_paired(spark, monkeypatch):
+    likes = spark.createDataFrame([(10 + u, u, c) for u in range(12) for c in range(4) if (u * 5 + c) % 3], "us long, user_id long, comment_id long")
+    members = spark.createDataFrame([(u, 15 + u % 2, u % 4 if u else None) for u in range(12)], "user_id long, us long, team long")
+    two = members.select(F.col("user_id").alias("dst"), F.col("us").alias("us2"), "team")
+    friends = members.withColumnRenamed("user_id", "src").join(two, "team").where("src < dst").select("src", "dst", F.greatest("us", "us2").alias("us"))
+    want = {tuple(r) for r in C.induced_edges(likes, friends).select("comment_id", "src", "dst", "us").collect()}
+    got = [tuple(r) for r in C.induced_in_groups(likes, members).select("comment_id", "src", "dst", "us").collect()]
+    assert want and set(got) == want and len(got) == len(want)
+
+    def fail(*_, **__):
+        raise AssertionError("all friends were paired")
+
+    monkeypatch.setattr(workloads, "friendships_segments", fail)
+    assert len(asked(spark, "community_topk_blocks", "/root/testdata/sf0.001")) == catalog.K
